@@ -51,5 +51,5 @@ def parts_for(df: DataFrame, mb: int) -> int:
     """How many partitions of about ``mb`` MB the plan's size statistics ask for; at least the session's shuffle setting."""
     spark = df.sparkSession
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     return max(least, min(size // (mb << 20), 100_000))

@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from . import mixing, simhash
+from . import decontam, mixing, simhash, tokenstore
 
 QUERIES = {
+    "op2_decontamination": decontam.op2_decontamination,
+    "op3_token_store": tokenstore.op3_token_store,
     "op6_mixing": mixing.op6_mixing,
     "op7_simhash": simhash.op7_simhash,
 }
