@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import decontam, mixing, simhash, tokenstore
+from . import decontam, langid, mixing, simhash, tokencount, tokenstore
 
 QUERIES = {
     "op2_decontamination": decontam.op2_decontamination,
     "op3_token_store": tokenstore.op3_token_store,
     "op6_mixing": mixing.op6_mixing,
     "op7_simhash": simhash.op7_simhash,
+    "op8_token_counts": tokencount.op8_token_counts,
+    "op9_language_id": langid.op9_language_id,
 }
 SQL = {"op6_mixing": mixing.MIX_SQL}
