@@ -40,20 +40,31 @@ END_ID = 2
 SHARD_MB = 32
 BLOCK_BYTES, RESTART = 64 << 10, 16
 BLOOM_BITS, BLOOM_HASHES = 10, 7
-#: Units of text whose ids a worker remembers at a time.
-MEMO = 200_000
+#: Units of text whose ids a worker remembers in one generation.
+MEMO = 300_000
 #: Shards up to this number have their offsets broadcast.
 SHARDS_BROADCAST = 500_000
 FOOTER = struct.Struct("<QQQQQQB7s")
 MAGIC = b"SSTDOC1"
 _GAP = re.compile(r"(?<=\S) (?=\S)")
+_LATIN = "A-Za-z\\u00aa\\u00b5\\u00ba\\u00c0-\\u00d6\\u00d8-\\u00f6\\u00f8-\\u024f"
+_UNIT = re.compile(f" ?[{_LATIN}]+(?:'[{_LATIN}]+)*| ?[^{_LATIN} ]+(?: [^{_LATIN} ]+)*| ")
+#: Texts that are cut at spaces only: other scripts, odd or doubled white space, apostrophes that don't stand after a letter.
+_ODD = re.compile("[^\\x00-\\u024f]|[\\t\\r\\x0b\\x0c\\x1c-\\x1f\\x85\\xa0]")
+_LOOSE = re.compile(f"(?<![{_LATIN}])'|'(?![{_LATIN}])")
+_DOUBLED = ("  ", "\n\n", " \n", "\n ")
+#: Characters encoded at a time.
+GROUP = 400_000
 
 
 class Encoder:
-    """Ids of whole texts by the tokenizers library.
+    """Ids of whole texts by the tokenizers library, unit by unit.
 
-    A single space between two non-space characters always begins a new piece in byte-level
-    vocabularies, so a text is encoded unit by unit and units are remembered; the memory is bounded.
+    Byte-level vocabularies always begin a new piece at a single space between two non-space
+    characters. In Latin text without doubled white space they also do where a run of letters ends
+    (``_UNIT``; an apostrophe stays with the letters around it), and such units recur far more often.
+    Units are remembered in two generations of ``MEMO`` each; new ones are encoded together, words of
+    letters as one line of text whose pieces the library numbers.
     """
 
     def __init__(self, path: str):
@@ -62,27 +73,71 @@ class Encoder:
         self.tok = Tokenizer.from_file(path)
         self.width = 2 if self.tok.get_vocab_size() <= 1 << 16 else 4
         self.kind = np.dtype("<u2" if self.width == 2 else "<u4")
+        self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
         self.memo: dict[str, bytes] = {}
-
-    def ids(self, text: str | None) -> bytes:
-        """The ids as little-endian integers of ``width`` bytes."""
-        if not text:
-            return b""
-        head, *units = _GAP.split(text)
-        memo = self.memo
-        try:
-            return b"".join([memo[head], *[memo[u] for u in map(" ".__add__, units)]])
-        except KeyError:
-            units = [head, *map(" ".__add__, units)]
-        new = list({u for u in units if u not in memo})
-        own = dict(zip(new, (np.array(e.ids, self.kind).tobytes() for e in self.tok.encode_batch_fast(new, add_special_tokens=False)), strict=True))
-        out = b"".join([own[u] if u in own else memo[u] for u in units])
-        if len(memo) + len(own) > MEMO:
-            memo.clear()
-        if len(own) <= MEMO:
-            memo.update({u: v for u, v in own.items() if len(u) <= 64})
+        self.older: dict[str, bytes] = {}
+
+    def _units(self, text: str) -> list[str]:
+        odd = any(x in text for x in _DOUBLED) or _ODD.search(text) or ("'" in text and _LOOSE.search(text))
+        if odd or any(x in text for x in self.special):
+            head, *rest = _GAP.split(text)
+            return [head, *(" " + x for x in rest)]
+        return _UNIT.findall(text)
+
+    def _plain(self, lines: list[str]) -> list[bytes]:
+        return [np.array(e.ids, self.kind).tobytes() for e in self.tok.encode_batch_fast(lines, add_special_tokens=False)] if lines else []
+
+    def _words(self, words: list[str], between: str) -> list[bytes]:
+        """Ids of words of letters, all with a leading space, or none and ``between`` set apart by the splitter."""
+        out, every = [], 1 + len(between)
+        for at in range(0, len(words), 20_000):
+            part = words[at : at + 20_000]
+            whole = self.tok.encode(between.join(part), add_special_tokens=False)
+            piece = np.array(whole.word_ids, np.int64)
+            start = np.flatnonzero(np.concatenate([[True], piece[1:] != piece[:-1]]))
+            if len(start) != every * len(part) - len(between):
+                out += self._plain(part)
+                continue
+            data, cut = np.array(whole.ids, self.kind).tobytes(), [*(start * self.width).tolist(), len(piece) * self.width]
+            out += [data[cut[k] : cut[k + 1]] for k in range(0, len(start), every)]
         return out
 
+    def _learn(self, units: set[str]) -> dict[str, bytes]:
+        spaced, bare, other = [], [], []
+        for u in units:
+            (spaced if u[0] == " " and u[1:].isalpha() else bare if u.isalpha() else other).append(u)
+        own = dict(zip(spaced, self._words(spaced, ""), strict=True))
+        own.update(zip(bare, self._words(bare, "\n"), strict=True))
+        own.update(zip(other, self._plain(other), strict=True))
+        return own
+
+    def encode(self, texts: list[str | None]) -> list[bytes]:
+        """Each text's ids as little-endian integers of ``width`` bytes. Long texts are taken in parts."""
+        out, held, size = [[] for _ in texts], [], 0
+        for i, text in enumerate(texts):
+            at = 0
+            while text and at < len(text):
+                m = _GAP.search(text, at + GROUP) if len(text) - at > GROUP else None
+                stop = m.start() if m else len(text)
+                held.append((i, self._units(text[at:stop])))
+                size, at = size + stop - at, stop
+                if size >= GROUP:
+                    self._flush(held, out)
+                    held, size = [], 0
+        self._flush(held, out)
+        return [x[0] if len(x) == 1 else b"".join(x) for x in out]
+
+    def _flush(self, held: list[tuple[int, list[str]]], out: list[list[bytes]]) -> None:
+        if len(self.memo) > MEMO:
+            self.memo, self.older = {}, self.memo
+        memo, older = self.memo, self.older
+        new = set().union(*(u for _, u in held)).difference(memo)
+        known = [u for u in new if u in older] if older else []
+        memo.update([(u, older[u]) for u in known])
+        memo.update(self._learn(new.difference(known)))
+        for i, units in held:
+            out[i].append(b"".join(map(memo.__getitem__, units)))
+
 
 _ENCODERS: dict[str, Encoder] = {}
 
@@ -266,10 +321,15 @@ def _shard_writer(vocabulary: str, end_id: int):
         enc = encoder(vocabulary)
         out, end = Writer(enc.width), np.array([end_id], enc.kind).tobytes()
         for batch in batches:
-            ids, texts = batch.column(0), batch.column(1)
+            ids, texts, held, size = batch.column(0), batch.column(1), [], 0
             for i in range(batch.num_rows):
-                if block := out.add(key_bytes(ids[i].as_py()), enc.ids(texts[i].as_py()) + end):
-                    yield pa.RecordBatch.from_arrays([pa.array([block], pa.binary())], ["record"])
+                held.append(texts[i].as_py())
+                size += len(held[-1] or "")
+                if size >= GROUP or i == batch.num_rows - 1:
+                    for k, value in enumerate(enc.encode(held), i + 1 - len(held)):
+                        if block := out.add(key_bytes(ids[k].as_py()), value + end):
+                            yield pa.RecordBatch.from_arrays([pa.array([block], pa.binary())], ["record"])
+                    held, size = [], 0
         if out.docs:
             for record in filter(None, [out.flush(), *out.close()]):
                 yield pa.RecordBatch.from_arrays([pa.array([record], pa.binary())], ["record"])
