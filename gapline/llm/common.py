@@ -53,3 +53,20 @@ def parts_for(df: DataFrame, mb: int) -> int:
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     return max(least, min(size // (mb << 20), 100_000))
+
+
+def kept_rows(docs: DataFrame, keep_texts) -> DataFrame:
+    """The rows whose text ``keep_texts`` keeps, with all their columns.
+
+    keep_texts: made on the driver; takes an Arrow column of texts on a worker, gives a list of truth values.
+    """
+    import pyarrow as pa
+
+    at = docs.columns.index("text")
+    bare = docs.toDF(*(f"_{i}" for i in range(len(docs.columns))))
+
+    def run(batches):
+        for batch in batches:
+            yield batch.filter(pa.array(keep_texts(batch.column(at)), pa.bool_()))
+
+    return bare.mapInArrow(run, bare.schema).toDF(*docs.columns)

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import pick
+from .common import kept_rows, pick
 
 WINDOW = 13
 #: A document is contaminated if hit words times this reach its words.
@@ -252,5 +252,16 @@ def scan(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     return rows.mapInArrow(scanner(phrase_table(benchmark)), f"doc_id {kind}, {SCHEMA}")
 
 
+def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """The documents that aren't contaminated, with all their columns."""
+    judge = scanner(phrase_table(benchmark))
+
+    def keep(texts):
+        found = judge([pa.RecordBatch.from_arrays([texts], ["text"])])
+        return [not x for part in found for x in part.column("contaminated").to_pylist()]
+
+    return kept_rows(docs, keep)
+
+
 def op2_decontamination(spark, sf_dir):
     return scan(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import pick
+from .common import kept_rows, pick
 
 VOCABULARY = "piece_bpe_32k.model"
 UNKNOWN = "und"
@@ -329,6 +329,20 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     return rows.mapInArrow(_kernel(model_in), f"doc_id {kind}, held_out boolean, lang_pred string, score double")
 
 
+def accepted(docs: DataFrame, model: Model, least: float = 0.5) -> DataFrame:
+    """Documents in a known language: all but ``und`` ones and those whose best language has a share below ``least``."""
+    model_in = docs.sparkSession.sparkContext.broadcast(model)
+
+    def keep(texts):
+        judge, out = scorer(model_in), []
+        for k in range(0, len(texts), 256):
+            langs, scores = judge.predict(texts.slice(k, 256).to_pylist())
+            out += [lang != UNKNOWN and score >= least for lang, score in zip(langs, scores, strict=True)]
+        return out
+
+    return kept_rows(docs, keep)
+
+
 def op9_language_id(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return predict(docs, fit(docs))

@@ -26,6 +26,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import pick, stored
 
@@ -195,15 +196,38 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, fp, node, component_id for every row; component_id is the least doc_id reachable."""
+    """doc_id, fp, node, component_id, root for every row; component_id is the least doc_id reachable, root a node of the component."""
     marks = stored(fingerprints(docs), "fingerprints")
     nodes = stored(marks.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("fp").alias("fp")), "nodes")
     roots = components(links(nodes))
     rooted = nodes.join(roots, "node", "left").select("node", F.coalesce("root", "node").alias("root"), "least")
     rooted = stored(rooted, "rooted")
     named = stored(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "named")
-    of_node = stored(rooted.join(named, "root").select(F.col("node").alias("at"), "component_id"), "named-nodes")
-    return marks.join(of_node, F.col("node") == F.col("at")).select("doc_id", "fp", "node", "component_id")
+    of_node = stored(rooted.join(named, "root").select(F.col("node").alias("at"), "component_id", "root"), "named-nodes")
+    return marks.join(of_node, F.col("node") == F.col("at")).select("doc_id", "fp", "node", "component_id", "root")
+
+
+def one_of_each(docs: DataFrame) -> DataFrame:
+    """One document of each group, with all its columns: that of least doc_id, null last.
+
+    Among rows with the same doc_id and fingerprint any one stays.
+    """
+    at = docs.columns
+    bare = docs.toDF(*(f"_{i}" for i in range(len(at))))
+    id_ = f"_{at.index('doc_id')}"
+    order = F.struct(F.col("doc_id").isNull(), F.col("doc_id").alias("id"), F.col("node").alias("at"))
+    keep = stored(near_duplicates(docs).groupBy("root").agg(F.min(order).alias("keep")).select("keep.id", "keep.at"), "kept")
+    place = at.index("text")
+
+    def run(batches):
+        for batch in batches:
+            fp = np.fromiter((fingerprint(t.as_py()) for t in batch.column(place)), np.uint64, batch.num_rows)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(mix(fp).view(np.int64))], [*batch.schema.names, "node"])
+
+    marked = bare.mapInArrow(run, T.StructType([*bare.schema.fields, T.StructField("node", T.LongType())]))
+    chosen = marked.join(keep, (F.col("node") == F.col("at")) & F.col(id_).eqNullSafe(F.col("id")))
+    chosen = chosen.dropDuplicates([id_, "node"])
+    return chosen.select(*(F.col(f"_{i}").alias(c) for i, c in enumerate(at)))
 
 
 def op7_simhash(spark, sf_dir):
