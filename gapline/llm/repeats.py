@@ -42,7 +42,7 @@ def word_hashes(text: str | None) -> np.ndarray:
     if len(_WORDS) > MEMO:
         _WORDS.clear()
     get, digest = _WORDS.get, xxhash.xxh64_intdigest
-    out = [get(w) for w in words]
+    out = [*map(get, words)]
     if None in out:
         for i, h in enumerate(out):
             if h is None:
@@ -165,51 +165,57 @@ def _mend(matches: DataFrame) -> DataFrame:
     return matches.where("edge = 0").unionByName(mended).where("matched").select("key", "who", "pos", "wide", "lead")
 
 
+def _lists(column) -> tuple[np.ndarray, dict[str, np.ndarray]]:
+    """Row offsets and the fields of an array-of-structs column."""
+    offsets, flat = column.offsets.to_numpy(), column.flatten()
+    return offsets - offsets[0], {flat.type[i].name: x.to_numpy(zero_copy_only=False) for i, x in enumerate(flat.flatten())}
+
+
 def _extend(batches):
     """Documents with their matched places: stretches that repeat (hash null), and windows to be counted."""
     for batch in batches:
-        whos, starts, sizes, hashes, leads = [], [], [], [], []
-        for who, text, marks in zip(*(batch.column(i) for i in range(3)), strict=True):
-            who, marks = who.as_py(), {m["pos"]: m for m in marks.as_py()}
+        cols: list[list] = [[], [], [], [], []]
+        offsets, marks = _lists(batch.column(2))
+        for k, (who, text) in enumerate(zip(batch.column(0).to_numpy(zero_copy_only=False), batch.column(1), strict=True)):
             h = word_hashes(text.as_py())
             if len(h) < LEAST:
                 continue
+            own = {n: x[offsets[k] : offsets[k + 1]] for n, x in marks.items()}
+            shut, open_ = ~own["open"].astype(bool), own["pos"][own["open"].astype(bool)]
             roll = Rolling(h)
-            at = places(roll, len(h))[: len(h) - LEAST + 1]
-            for p in sorted(marks):
-                if not marks[p]["open"]:
-                    whos.append(np.array([who])), starts.append(np.array([p - HEAD])), sizes.append(np.array([HEAD + LEAST])), hashes.append([None])
-                    leads.append(np.array([marks[p]["lead"]]))
-                    continue
-                a = np.arange(np.searchsorted(at, p, "left"), np.searchsorted(at, p, "right"))  # windows that keep this place
-                if len(a):
-                    whos.append(np.full(len(a), who)), starts.append(a), sizes.append(np.full(len(a), LEAST)), hashes.append(roll.of(a, LEAST).view(np.int64).tolist())
-                    leads.append(np.zeros(len(a), bool))
-        if whos:
-            cat = np.concatenate
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(cat(whos)), pa.array(cat(starts).astype(np.int64)), pa.array(cat(sizes).astype(np.int64)), pa.array([x for h in hashes for x in h], pa.int64()), pa.array(cat(leads))],
-                ["who", "start", "size", "window", "lead"],
-            )
+            start = np.flatnonzero(np.isin(places(roll, len(h))[: len(h) - LEAST + 1], open_))  # windows that keep an open place
+            n = int(shut.sum())
+            cols[0].append(np.full(n + len(start), who))
+            cols[1].append(np.concatenate([own["pos"][shut].astype(np.int64) - HEAD, start]))
+            cols[2].append(np.concatenate([np.full(n, HEAD + LEAST), np.full(len(start), LEAST)]))
+            cols[3].append(np.concatenate([np.zeros(n, np.int64), roll.of(start, LEAST).view(np.int64)]))
+            cols[4].append(np.concatenate([own["lead"][shut].astype(bool), np.zeros(len(start), bool)]))
+        if cols[0]:
+            who, start, size, window, lead = map(np.concatenate, cols)
+            window = pa.array(window, mask=size != LEAST)
+            yield pa.RecordBatch.from_arrays([pa.array(who), pa.array(start), pa.array(size), window, pa.array(lead)], ["who", "start", "size", "window", "lead"])
+
+
+def _union(start: np.ndarray, stop: np.ndarray) -> tuple[str, int]:
+    """Spans merged where they touch, as text, and the words they hold."""
+    if not len(start):
+        return "", 0
+    order = np.argsort(start, kind="stable")
+    start, reach = start[order], np.maximum.accumulate(stop[order])
+    new = np.concatenate([[True], start[1:] > reach[:-1]])
+    a, b = start[new], reach[np.concatenate([np.flatnonzero(new)[1:] - 1, [len(reach) - 1]])]
+    return ",".join(f"{x}:{y}" for x, y in zip(a.tolist(), b.tolist(), strict=True)), int((b - a).sum())
 
 
 def _merge(batches):
     """who and its spans (start, stop, first) to merged lists."""
     for batch in batches:
-        cols: list[list] = [[], [], []]
-        for spans in batch.column(1):
-            spans = sorted((s["start"], s["stop"], s["first"]) for s in spans.as_py())
-            texts, words = [], 0
-            for some in (spans, [s for s in spans if not s[2]]):
-                out: list[list[int]] = []
-                for a, b, _ in some:
-                    if out and a <= out[-1][1]:
-                        out[-1][1] = max(out[-1][1], b)
-                    else:
-                        out.append([a, b])
-                texts.append(",".join(f"{a}:{b}" for a, b in out))
-                words = words or sum(b - a for a, b in out)
-            for c, v in zip(cols, (words, *texts), strict=True):
+        offsets, spans = _lists(batch.column(1))
+        later, cols = ~spans["first"].astype(bool), [[], [], []]
+        for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True):
+            start, stop, drop = spans["start"][a:b], spans["stop"][a:b], later[a:b]
+            every, n = _union(start, stop)
+            for c, v in zip(cols, (n, every, _union(start[drop], stop[drop])[0]), strict=True):
                 c.append(v)
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.string()), pa.array(cols[2], pa.string())], ["of", "n_repeated", "repeat_spans", "drop_spans"])
 
@@ -232,7 +238,7 @@ def passages(docs: DataFrame) -> DataFrame:
     counted = stored(counted.select(F.col("window").alias("w"), "least"), "repeated-windows")
     found = windows.join(counted, F.col("window") == F.col("w")).select("who", "start", (F.col("start") + F.col("size")).alias("stop"), (F.struct("who", "start") == F.col("least")).alias("first"))
     sure = windows.where("window is null").select("who", "start", (F.col("start") + F.col("size")).alias("stop"), F.col("lead").alias("first"))
-    spans = found.unionByName(sure).groupBy("who").agg(F.collect_set(F.struct("start", "stop", "first")).alias("spans"))
+    spans = found.unionByName(sure).groupBy("who").agg(F.collect_list(F.struct("start", "stop", "first")).alias("spans"))
     lists = stored(spans.mapInArrow(_merge, "of bigint, n_repeated bigint, repeat_spans string, drop_spans string"), "passages")
     out = rows.select("doc_id", "who").join(lists, F.col("who") == F.col("of"), "left")
     return out.select("doc_id", F.coalesce("n_repeated", F.lit(0)).alias("n_repeated"), F.coalesce("repeat_spans", F.lit("")).alias("repeat_spans"), F.coalesce("drop_spans", F.lit("")).alias("drop_spans"))
