@@ -55,6 +55,17 @@ def parts_for(df: DataFrame, mb: int) -> int:
     return max(least, min(size // (mb << 20), 100_000))
 
 
+_RESIDENT: list = [None, None]
+
+
+def resident(key, make):
+    """What a worker process keeps from task to task: one heavy object at a time, so that stages don't pile up."""
+    if _RESIDENT[0] != key:
+        _RESIDENT[:] = [None, None]
+        _RESIDENT[:] = [key, make()]
+    return _RESIDENT[1]
+
+
 def kept_rows(docs: DataFrame, keep_texts) -> DataFrame:
     """The rows whose text ``keep_texts`` keeps, with all their columns.
 

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import kept_rows, pick
+from .common import kept_rows, pick, resident
 
 VOCABULARY = "piece_bpe_32k.model"
 UNKNOWN = "und"
@@ -296,15 +296,10 @@ def fit(docs: DataFrame, vocabulary: str = VOCABULARY, sample: int = SAMPLE, kee
     return Model.fit(public_pieces(vocabulary), samples)
 
 
-_SCORERS: dict[int, Scorer] = {}
-
-
 def scorer(model_in) -> Scorer:
     """One scorer for each worker and broadcast model."""
-    if id(model_in.value) not in _SCORERS:
-        _SCORERS.clear()
-        _SCORERS[id(model_in.value)] = Scorer(model_in.value)
-    return _SCORERS[id(model_in.value)]
+    model = model_in.value
+    return resident(("languages", id(model)), lambda: Scorer(model))
 
 
 def _kernel(model_in):

@@ -22,18 +22,22 @@ doc_id are all stored, those with equal ids in the order of their texts; an empt
 
 from __future__ import annotations
 
+import json
 import re
 import struct
 import zlib
+from array import array
 from bisect import bisect_left
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bounded, parts_for, pick, scratch, stored
+from .common import bounded, parts_for, pick, resident, scratch, stored
+from .tokencount import byte_letters
 
 VOCABULARY = "byte_bpe_50k.json"
 END_ID = 2
@@ -41,30 +45,30 @@ SHARD_MB = 32
 BLOCK_BYTES, RESTART = 64 << 10, 16
 BLOOM_BITS, BLOOM_HASHES = 10, 7
 #: Units of text whose ids a worker remembers in one generation.
-MEMO = 300_000
+MEMO = 250_000
 #: Shards up to this number have their offsets broadcast.
 SHARDS_BROADCAST = 500_000
 FOOTER = struct.Struct("<QQQQQQB7s")
 MAGIC = b"SSTDOC1"
 _GAP = re.compile(r"(?<=\S) (?=\S)")
 _LATIN = "A-Za-z\\u00aa\\u00b5\\u00ba\\u00c0-\\u00d6\\u00d8-\\u00f6\\u00f8-\\u024f"
-_UNIT = re.compile(f" ?[{_LATIN}]+(?:'[{_LATIN}]+)*| ?[^{_LATIN} ]+(?: [^{_LATIN} ]+)*| ")
-#: Texts that are cut at spaces only: other scripts, odd or doubled white space, apostrophes that don't stand after a letter.
-_ODD = re.compile("[^\\x00-\\u024f]|[\\t\\r\\x0b\\x0c\\x1c-\\x1f\\x85\\xa0]")
-_LOOSE = re.compile(f"(?<![{_LATIN}])'|'(?![{_LATIN}])")
+#: Texts with these are cut at spaces only: other scripts, odd or doubled white space, stops that follow another sign.
+_ODD = re.compile("[^\\x01-\\u024f]|[\\t\\r\\x0b\\x0c\\x1c-\\x1f\\x85\\xa0]")
+_GLUED = re.compile(f"[.,](?<![{_LATIN}0-9][.,])")
 _DOUBLED = ("  ", "\n\n", " \n", "\n ")
 #: Characters encoded at a time.
-GROUP = 400_000
+GROUP = 6_000_000
 
 
 class Encoder:
     """Ids of whole texts by the tokenizers library, unit by unit.
 
     Byte-level vocabularies always begin a new piece at a single space between two non-space
-    characters. In Latin text without doubled white space they also do where a run of letters ends
-    (``_UNIT``; an apostrophe stays with the letters around it), and such units recur far more often.
-    Units are remembered in two generations of ``MEMO`` each; new ones are encoded together, words of
-    letters as one line of text whose pieces the library numbers.
+    characters. In Latin text without doubled white space they also do before a full stop or comma
+    that follows a letter or digit, and on both sides of a line end; such units recur far more often.
+    Units of a group of texts are told apart in one columnar pass and remembered in two generations of
+    ``MEMO`` each; a new unit goes through the library, words of letters straight to its merge model,
+    since each is one piece.
     """
 
     def __init__(self, path: str):
@@ -74,84 +78,98 @@ class Encoder:
         self.width = 2 if self.tok.get_vocab_size() <= 1 << 16 else 4
         self.kind = np.dtype("<u2" if self.width == 2 else "<u4")
         self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
+        spec = json.loads(self.tok.to_str())
+        self.byte_level = spec["pre_tokenizer"]["type"] == "ByteLevel" and not spec["pre_tokenizer"]["add_prefix_space"] and not spec["normalizer"]
+        self.letters = dict(enumerate(byte_letters()))
         self.memo: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
 
-    def _units(self, text: str) -> list[str]:
-        odd = any(x in text for x in _DOUBLED) or _ODD.search(text) or ("'" in text and _LOOSE.search(text))
-        if odd or any(x in text for x in self.special):
-            head, *rest = _GAP.split(text)
-            return [head, *(" " + x for x in rest)]
-        return _UNIT.findall(text)
+    def _marked(self, text: str) -> str | None:
+        """The text with a zero character wherever a unit begins; None if that isn't known to be right."""
+        if any(x in text for x in (*_DOUBLED, *self.special)) or _ODD.search(text) or _GLUED.search(text):
+            return None
+        return text.replace(" ", "\0 ").replace(",", "\0,").replace(".", "\0.").replace("\n", "\0\n\0")
 
     def _plain(self, lines: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.kind).tobytes() for e in self.tok.encode_batch_fast(lines, add_special_tokens=False)] if lines else []
 
-    def _words(self, words: list[str], between: str) -> list[bytes]:
-        """Ids of words of letters, all with a leading space, or none and ``between`` set apart by the splitter."""
-        out, every = [], 1 + len(between)
-        for at in range(0, len(words), 20_000):
-            part = words[at : at + 20_000]
-            whole = self.tok.encode(between.join(part), add_special_tokens=False)
-            piece = np.array(whole.word_ids, np.int64)
-            start = np.flatnonzero(np.concatenate([[True], piece[1:] != piece[:-1]]))
-            if len(start) != every * len(part) - len(between):
-                out += self._plain(part)
-                continue
-            data, cut = np.array(whole.ids, self.kind).tobytes(), [*(start * self.width).tolist(), len(piece) * self.width]
-            out += [data[cut[k] : cut[k + 1]] for k in range(0, len(start), every)]
-        return out
-
-    def _learn(self, units: set[str]) -> dict[str, bytes]:
-        spaced, bare, other = [], [], []
+    def _learn(self, units: list[str]) -> None:
+        memo, older, letters, pack, merge = self.memo, self.older, self.letters, "H" if self.width == 2 else "I", self.tok.model.tokenize
+        other = []
         for u in units:
-            (spaced if u[0] == " " and u[1:].isalpha() else bare if u.isalpha() else other).append(u)
-        own = dict(zip(spaced, self._words(spaced, ""), strict=True))
-        own.update(zip(bare, self._words(bare, "\n"), strict=True))
-        own.update(zip(other, self._plain(other), strict=True))
-        return own
+            if u in older:
+                memo[u] = older[u]
+            elif (u[1:] if u[:1] == " " else u).isalpha() and len(u) < 64:
+                piece = ("Ġ" + u[1:] if u[0] == " " else u) if u.isascii() else u.encode().decode("latin-1").translate(letters)
+                memo[u] = array(pack, [t.id for t in merge(piece)]).tobytes()
+            else:
+                other.append(u)
+        memo.update(zip(other, self._plain(other), strict=True))
+
+    def _values(self, units: list[str]) -> list[bytes]:
+        """Ids of the units, all of them remembered from here on."""
+        if len(self.memo) > MEMO:
+            self.memo, self.older = {}, self.memo
+        found = [*map(self.memo.get, units)]
+        if None in found:
+            self._learn([u for u, v in zip(units, found, strict=True) if v is None])
+            found = [*map(self.memo.__getitem__, units)]
+        return found
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Each text's ids as little-endian integers of ``width`` bytes. Long texts are taken in parts."""
-        out, held, size = [[] for _ in texts], [], 0
+        out, marked, owner, size = [[] for _ in texts], [], [], 0
         for i, text in enumerate(texts):
             at = 0
             while text and at < len(text):
                 m = _GAP.search(text, at + GROUP) if len(text) - at > GROUP else None
                 stop = m.start() if m else len(text)
-                held.append((i, self._units(text[at:stop])))
-                size, at = size + stop - at, stop
-                if size >= GROUP:
-                    self._flush(held, out)
-                    held, size = [], 0
-        self._flush(held, out)
+                part, at = text[at:stop], stop
+                if not self.byte_level:
+                    out[i] += self._plain([part])
+                elif (line := self._marked(part)) is None:
+                    head, *rest = _GAP.split(part)
+                    out[i] += self._values([head, *(" " + x for x in rest)])
+                else:
+                    if size >= GROUP or (out[i] and owner[-1:] != [i]):
+                        self._flush(marked, owner, out)
+                        marked, owner, size = [], [], 0
+                    marked.append(line), owner.append(i)
+                    size += len(part)
+                    continue
+                self._flush(marked, owner, out) if owner[-1:] == [i] else None
+                if owner[-1:] == [i]:
+                    marked, owner, size = [], [], 0
+        self._flush(marked, owner, out)
         return [x[0] if len(x) == 1 else b"".join(x) for x in out]
 
-    def _flush(self, held: list[tuple[int, list[str]]], out: list[list[bytes]]) -> None:
-        if len(self.memo) > MEMO:
-            self.memo, self.older = {}, self.memo
-        memo, older = self.memo, self.older
-        new = set().union(*(u for _, u in held)).difference(memo)
-        known = [u for u in new if u in older] if older else []
-        memo.update([(u, older[u]) for u in known])
-        memo.update(self._learn(new.difference(known)))
-        for i, units in held:
-            out[i].append(b"".join(map(memo.__getitem__, units)))
-
-
-_ENCODERS: dict[str, Encoder] = {}
+    def _flush(self, marked: list[str], owner: list[int], out: list[list[bytes]]) -> None:
+        if not marked:
+            return
+        coded = pc.split_pattern(pa.array(["\0".join(marked)]), "\0").flatten().dictionary_encode()
+        units = np.cumsum([x.count("\0") + 1 for x in marked]) - 1
+        marked.clear()
+        values = self._values(coded.dictionary.to_pylist())
+        of, length = coded.indices.to_numpy(), np.fromiter(map(len, values), np.int64, len(values)) // self.width
+        ids, first = np.frombuffer(b"".join(values), self.kind), np.cumsum(length) - length
+        n = length[of]
+        ends = np.cumsum(n)
+        every = ids[np.repeat(first[of] - ends + n, n) + np.arange(ends[-1])]
+        cut = [0, *ends[units].tolist()]
+        for i, a, b in zip(owner, cut, cut[1:]):
+            out[i].append(every[a:b].tobytes())
+        del coded, of, n, ends, every
+        pa.default_memory_pool().release_unused()
 
 
 def encoder(name: str) -> Encoder:
     """One encoder for each worker process and vocabulary; name: of a public vocabulary file, or a path."""
-    if name not in _ENCODERS:
-        import os
+    import os
 
-        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        from gapline import _tokenizer_assets
+    from gapline import _tokenizer_assets
 
-        _ENCODERS[name] = Encoder(name if "/" in name else _tokenizer_assets.path(name))
-    return _ENCODERS[name]
+    os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+    return resident(("encoder", name), lambda: Encoder(name if "/" in name else _tokenizer_assets.path(name)))
 
 
 def key_bytes(doc_id) -> bytes:
@@ -330,6 +348,7 @@ def _shard_writer(vocabulary: str, end_id: int):
                         if block := out.add(key_bytes(ids[k].as_py()), value + end):
                             yield pa.RecordBatch.from_arrays([pa.array([block], pa.binary())], ["record"])
                     held, size = [], 0
+            del ids, texts
         if out.docs:
             for record in filter(None, [out.flush(), *out.close()]):
                 yield pa.RecordBatch.from_arrays([pa.array([record], pa.binary())], ["record"])
