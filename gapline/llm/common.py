@@ -55,6 +55,15 @@ def parts_for(df: DataFrame, mb: int) -> int:
     return max(least, min(size // (mb << 20), 100_000))
 
 
+def trim() -> None:
+    """Give freed memory back to the system; workers outlive their tasks, and other stages need the room."""
+    import contextlib
+    import ctypes
+
+    with contextlib.suppress(AttributeError, OSError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 _RESIDENT: list = [None, None]
 
 
@@ -62,6 +71,7 @@ def resident(key, make):
     """What a worker process keeps from task to task: one heavy object at a time, so that stages don't pile up."""
     if _RESIDENT[0] != key:
         _RESIDENT[:] = [None, None]
+        trim()
         _RESIDENT[:] = [key, make()]
     return _RESIDENT[1]
 
@@ -77,7 +87,10 @@ def kept_rows(docs: DataFrame, keep_texts) -> DataFrame:
     bare = docs.toDF(*(f"_{i}" for i in range(len(docs.columns))))
 
     def run(batches):
+        batch = None
         for batch in batches:
             yield batch.filter(pa.array(keep_texts(batch.column(at)), pa.bool_()))
+        del batch
+        trim()
 
     return bare.mapInArrow(run, bare.schema).toDF(*docs.columns)

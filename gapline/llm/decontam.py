@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import kept_rows, pick
+from .common import kept_rows, pick, resident
 
 WINDOW = 13
 #: A document is contaminated if hit words times this reach its words.
@@ -212,6 +212,7 @@ def scanner(phrases_in):
 
     def scan(batches):
         phrases = phrases_in.value
+        resident("phrases", dict)
         for batch in batches:
             text = batch.column(batch.num_columns - 1)
             words, docs, kept, start = [], [], 0, 0

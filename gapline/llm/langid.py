@@ -35,7 +35,7 @@ ROUNDS, SMOOTHING, FLOOR = 3, 0.05, 1e-8
 SPAN = 32
 MARK = "▁"
 #: Words a worker remembers at a time; characters scored at a time.
-MEMO, BLOCK = 120_000, 500_000
+MEMO, BLOCK = 120_000, 300_000
 _RUN = re.compile(r"[^\W\d_]+")
 _SPACE = re.compile(r"\s")
 

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import pick, stored
+from .common import pick, resident, stored, trim
 
 SHINGLE = 3
 MAX_BITS = 3
@@ -81,9 +81,11 @@ def unary(x: np.ndarray) -> np.ndarray:
 
 
 def _fingerprints(batches):
+    resident("fingerprints", dict)
     for batch in batches:
         fp = np.fromiter((fingerprint(t.as_py()) for t in batch.column(1)), np.uint64, batch.num_rows)
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp.view(np.int64)), pa.array(mix(fp).view(np.int64))], ["doc_id", "fp", "node"])
+    trim()
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
@@ -220,9 +222,11 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     place = at.index("text")
 
     def run(batches):
+        resident("fingerprints", dict)
         for batch in batches:
             fp = np.fromiter((fingerprint(t.as_py()) for t in batch.column(place)), np.uint64, batch.num_rows)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(mix(fp).view(np.int64))], [*batch.schema.names, "node"])
+        trim()
 
     marked = bare.mapInArrow(run, T.StructType([*bare.schema.fields, T.StructField("node", T.LongType())]))
     chosen = marked.join(keep, (F.col("node") == F.col("at")) & F.col(id_).eqNullSafe(F.col("id")))

@@ -36,7 +36,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bounded, parts_for, pick, resident, scratch, stored
+from .common import bounded, parts_for, pick, resident, scratch, stored, trim
 from .tokencount import byte_letters
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -160,6 +160,7 @@ class Encoder:
             out[i].append(every[a:b].tobytes())
         del coded, of, n, ends, every
         pa.default_memory_pool().release_unused()
+        trim()
 
 
 def encoder(name: str) -> Encoder:
@@ -349,6 +350,7 @@ def _shard_writer(vocabulary: str, end_id: int):
                             yield pa.RecordBatch.from_arrays([pa.array([block], pa.binary())], ["record"])
                     held, size = [], 0
             del ids, texts
+        trim()
         if out.docs:
             for record in filter(None, [out.flush(), *out.close()]):
                 yield pa.RecordBatch.from_arrays([pa.array([record], pa.binary())], ["record"])
