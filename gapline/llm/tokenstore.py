@@ -53,11 +53,11 @@ MAGIC = b"SSTDOC1"
 _GAP = re.compile(r"(?<=\S) (?=\S)")
 _LATIN = "A-Za-z\\u00aa\\u00b5\\u00ba\\u00c0-\\u00d6\\u00d8-\\u00f6\\u00f8-\\u024f"
 #: Texts with these are cut at spaces only: other scripts, odd or doubled white space, stops that follow another sign.
-_ODD = re.compile("[^\\x01-\\u024f]|[\\t\\r\\x0b\\x0c\\x1c-\\x1f\\x85\\xa0]")
+_ODD = bytes([*range(9), 9, *range(11, 32), 0xC2, *range(0xC9, 0x100)])  # bytes of UTF-8 outside plain Latin text
 _GLUED = re.compile(f"[.,](?<![{_LATIN}0-9][.,])")
 _DOUBLED = ("  ", "\n\n", " \n", "\n ")
 #: Characters encoded at a time.
-GROUP = 6_000_000
+GROUP = 4_000_000
 
 
 class Encoder:
@@ -86,7 +86,8 @@ class Encoder:
 
     def _marked(self, text: str) -> str | None:
         """The text with a zero character wherever a unit begins; None if that isn't known to be right."""
-        if any(x in text for x in (*_DOUBLED, *self.special)) or _ODD.search(text) or _GLUED.search(text):
+        raw = text.encode()
+        if len(raw.translate(None, _ODD)) < len(raw) or any(x in text for x in (*_DOUBLED, *self.special)) or _GLUED.search(text):
             return None
         return text.replace(" ", "\0 ").replace(",", "\0,").replace(".", "\0.").replace("\n", "\0\n\0")
 
