@@ -82,7 +82,7 @@ def sliding_kernel(gaps: DataFrame, lengths: list[int], chunk: int = 20_000) ->
         own = (pdf["home"] == pdf["chunk"]).to_numpy()
         cut, m, n, score = scan(pdf["pos"].to_numpy(), pdf["gap"].to_numpy(), own, lengths)
         mine = pdf.loc[own, ["sensor", "pos", "gap"]].reset_index(drop=True)
-        return mine.assign(cut=cut, m=m, n=n, score=score)
+        return mine.assign(**{c: pd.Series(v, dtype=object) for c, v in (("cut", cut), ("m", m), ("n", n), ("score", score))})
 
     kind = "sensor string, pos bigint, gap bigint, cut array<bigint>, m array<bigint>, n array<bigint>, score array<double>"
     out = rows.groupBy("sensor", "chunk").applyInPandas(run, kind)

@@ -102,9 +102,9 @@ query("labels_agree", with_sql(*TWO) + " " + PAIR.format("INTERSECT"))(lambda s,
 query("labels_disagree", with_sql(*TWO) + " " + PAIR.format("EXCEPT ALL"))(lambda s, d: (lambda a, b: a.exceptAll(b))(*both(s, d)))
 query("full_join_labellers", with_sql(*TWO) + " SELECT s.label AS simple, l.label AS ladder, count(*) AS n FROM simple s FULL JOIN ladder l USING (sensor, pos) GROUP BY ALL")(
     lambda s, d: (lambda a, b: a.withColumnRenamed("label", "simple").join(b.withColumnRenamed("label", "ladder"), ["sensor", "pos"], "full").groupBy("simple", "ladder").agg(F.count(F.lit(1)).alias("n")))(*both(s, d)))
-BY_GAP = Window.partitionBy("sensor").orderBy("gap", "pos")
+by_gap = lambda: Window.partitionBy("sensor").orderBy("gap", "pos")
 query("gap_rank", with_sql(*BY_TYPE) + " SELECT sensor, pos, CAST(row_number() OVER (PARTITION BY sensor ORDER BY gap, pos) AS INTEGER) AS place, CAST(dense_rank() OVER (PARTITION BY sensor ORDER BY gap) AS INTEGER) AS dense, CAST(ntile(10) OVER (PARTITION BY sensor ORDER BY gap, pos) AS INTEGER) AS tenth, round(percent_rank() OVER (PARTITION BY sensor ORDER BY gap, pos), 6) AS share, round(cume_dist() OVER (PARTITION BY sensor ORDER BY gap, pos), 6) AS cume FROM gaps")(
-    lambda s, d: by_type(s, d).select("sensor", "pos", F.row_number().over(BY_GAP).alias("place"), F.dense_rank().over(Window.partitionBy("sensor").orderBy("gap")).alias("dense"), F.ntile(10).over(BY_GAP).alias("tenth"), F.round(F.percent_rank().over(BY_GAP), 6).alias("share"), F.round(F.cume_dist().over(BY_GAP), 6).alias("cume")))
+    lambda s, d: by_type(s, d).select("sensor", "pos", F.row_number().over(by_gap()).alias("place"), F.dense_rank().over(Window.partitionBy("sensor").orderBy("gap")).alias("dense"), F.ntile(10).over(by_gap()).alias("tenth"), F.round(F.percent_rank().over(by_gap()), 6).alias("share"), F.round(F.cume_dist().over(by_gap()), 6).alias("cume")))
 query("topk_gaps_per_sensor", with_sql(*BY_TYPE) + " SELECT sensor, pos, gap FROM gaps QUALIFY row_number() OVER (PARTITION BY sensor ORDER BY gap DESC, pos) <= 5")(
     lambda s, d: by_type(s, d).withColumn("r", F.row_number().over(Window.partitionBy("sensor").orderBy(F.desc("gap"), "pos"))).where("r <= 5").select("sensor", "pos", "gap"))
 query("rolling_mean_rows", with_sql(*BY_TYPE) + " SELECT sensor, pos, round(avg(gap) OVER (PARTITION BY sensor ORDER BY pos ROWS BETWEEN 9 PRECEDING AND CURRENT ROW), 3) AS mean10 FROM gaps")(
