@@ -58,7 +58,7 @@ FLAGS = """logs AS (SELECT *, ln(moving_us + 1) AS x FROM facts), mids AS (SELEC
   offs AS (SELECT l.*, m.mid, abs(l.x - m.mid) AS off FROM logs l JOIN mids m USING (sensor)), mads AS (SELECT sensor, quantile_cont(off, 0.5) AS mad FROM offs GROUP BY sensor),
   flagged AS (SELECT o.*, o.x > o.mid + 0.5 * 1.4826 * m.mad AS flagged FROM offs o JOIN mads m USING (sensor))"""
 query("moving_time_anomalies", with_sql(*GROUPS, FLAGS) + " SELECT sensor, group_id, size, moving_us FROM flagged WHERE flagged")(lambda s, d: corridor.moving_time_anomalies(facts(s, d), z=0.5).where("flagged").select("sensor", "group_id", "size", "moving_us"))
-LIMIT_US = 6 * HOUR
+LIMIT_US = 2 * HOUR
 query("moving_time_limit", with_sql(*GROUPS) + f" SELECT sensor, group_id, moving_us FROM facts WHERE moving_us > {LIMIT_US} AND size <= 40")(lambda s, d: corridor.moving_time_anomalies(facts(s, d), "limit", limit_us=LIMIT_US, max_size=40).where("flagged").select("sensor", "group_id", "moving_us"))
 
 
@@ -147,7 +147,7 @@ def udtf_label_gaps(s, d):
 
     register(s)
     by_type(s, d).select("sensor", "pos", "gap").createOrReplaceTempView("gapline_gaps")
-    return s.sql(f"SELECT * FROM label_gaps(TABLE(gapline_gaps) PARTITION BY sensor ORDER BY pos, {W})")
+    return s.sql(f"SELECT * FROM label_gaps(w => {W}, row => TABLE(gapline_gaps) PARTITION BY sensor ORDER BY pos)")
 
 
 def _folder(s) -> str:
@@ -158,7 +158,7 @@ def _folder(s) -> str:
 
 
 def _stream(s, d):
-    return live.prepare(live.stream_events(s, f"{d}/events.parquet"), delay="0 seconds")
+    return live.prepare(live.stream_events(s, f"{d}/event[s].parquet"), delay="0 seconds")
 
 
 @query("stream_labels")
@@ -174,7 +174,7 @@ def stream_counts(s, d):
 
 @query("stream_corridor")
 def stream_corridor(s, d):
-    e = live.stream_events(s, f"{d}/events.parquet")
+    e = live.stream_events(s, f"{d}/event[s].parquet")
     a, b = (live.prepare(e.where(F.col("event_type") == t)) for t in ("view", "purchase"))
     return live.replay(s, live.together(a, b), "gapline_stream_corridor", _folder(s))
 

@@ -81,10 +81,11 @@ def tumbling(prepared: DataFrame, every: str = "1 hour") -> DataFrame:
 
 
 def together(a: DataFrame, b: DataFrame, within: str = "10 minutes") -> DataFrame:
-    """Pairs of events of two streams that begin within a time of each other: state of both sides is bounded by it."""
-    left = a.select(F.col("seq").alias("a_seq"), F.col("at").alias("a_at"))
-    right = b.select(F.col("seq").alias("b_seq"), F.col("at").alias("b_at"))
-    return left.join(right, F.expr(f"b_at >= a_at - interval {within} and b_at <= a_at + interval {within}"))
+    """Pairs of events of two streams that begin within a time of each other, by the sensors' ``pair`` where both have one; state of both sides is bounded by the time."""
+    key = lambda df: F.col("pair") if "pair" in df.columns else F.lit("all")
+    left = a.select(key(a).alias("pair"), F.col("seq").alias("a_seq"), F.col("at").alias("a_at"))
+    right = b.select(key(b).alias("b_pair"), F.col("seq").alias("b_seq"), F.col("at").alias("b_at"))
+    return left.join(right, F.expr(f"pair = b_pair and b_at >= a_at - interval {within} and b_at <= a_at + interval {within}")).drop("b_pair")
 
 
 def late_rows(frames: list[DataFrame], delay_us: int) -> DataFrame:
