@@ -156,17 +156,13 @@ query("static_labels", with_sql(*BY_TYPE, STATIC_SQL) + " SELECT g.sensor, g.pos
 
 
 def sliding_sql(w: int) -> str:
-    return with_sql(*BY_TYPE, cuts_sql([w])) + f""" SELECT g.sensor, g.pos, g.gap, c.cut, coalesce(c.m, 0) AS m, least(g.pos, {w}) AS n, round(coalesce(c.score, 0), 3) AS score FROM gaps g LEFT JOIN cuts c USING (sensor, pos)"""
-
-
-def rounded(df: DataFrame) -> DataFrame:
-    return df.withColumn("score", F.round("score", 3))
+    return with_sql(*BY_TYPE, cuts_sql([w])) + f""" SELECT g.sensor, g.pos, g.gap, c.cut, coalesce(c.m, 0) AS m, least(g.pos, {w}) AS n, coalesce(c.score, CAST(0 AS DOUBLE)) AS score FROM gaps g LEFT JOIN cuts c USING (sensor, pos)"""
 
 
 for w_ in (8, 16, 64):
-    query(f"sliding_split_w{w_}", sliding_sql(w_))(lambda s, d, w=w_: rounded(split.sliding_split(by_type(s, d), w)))
-query("sliding_kernel_w64", sliding_sql(64))(lambda s, d: rounded(split.sliding_split(by_type(s, d), 64, "kernel", 500)))
-query("sliding_join_w8", sliding_sql(8))(lambda s, d: rounded(split.sliding_split(by_type(s, d), 8, "join")))
+    query(f"sliding_split_w{w_}", sliding_sql(w_))(lambda s, d, w=w_: split.sliding_split(by_type(s, d), w))
+query("sliding_kernel_w64", sliding_sql(64))(lambda s, d: split.sliding_split(by_type(s, d), 64, "kernel", 500))
+query("sliding_join_w8", sliding_sql(8))(lambda s, d: split.sliding_split(by_type(s, d), 8, "join"))
 query("simple_labels", with_sql(*BY_TYPE, cuts_sql([W]), SIMPLE.format(src="gaps")) + " SELECT * FROM simple")(lambda s, d: labels.simple(by_type(s, d), W))
 LADDER_OUT = " SELECT sensor, pos, gap, label, votes_s, votes_n FROM ladder"
 query("ladder_labels", with_sql(*LADDER16) + LADDER_OUT)(lambda s, d: labels.ladder(by_type(s, d), W))
