@@ -29,9 +29,11 @@ def majority(votes: list[Column], tie: str = "connector") -> tuple[Column, Colum
     return F.when(2 * s > n, "S").when(2 * s < n, "C").otherwise(even), s, n
 
 
-def ladder(gaps: DataFrame, w: int, min_window: int = 2, tie: str = "connector", warmup: str = "truncate", engine: str = "array", chunk: int = 20_000) -> DataFrame:
-    """sensor, pos, gap, label, votes_s, votes_n. One window exchange serves all lengths."""
+def ladder(gaps: DataFrame, w: int, min_window: int = 2, tie: str = "connector", warmup: str = "truncate", engine: str = "auto", chunk: int = 20_000) -> DataFrame:
+    """sensor, pos, gap, label, votes_s, votes_n. One exchange serves all lengths. auto: arrays up to 8 gaps, else the kernel, which measured faster."""
     lengths = ladder_lengths(w, min_window)
+    if engine == "auto":
+        engine = "array" if w <= 8 else "kernel"
     if engine == "kernel":
         from gapline.operators.kernels import sliding_kernel
 

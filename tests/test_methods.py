@@ -55,7 +55,7 @@ def test_engines_and_chunks_agree(spark):
     want = split.sliding_split(g, 20).orderBy("pos").collect()
     for other in (split.sliding_split(g, 20, "kernel", 7), split.sliding_split(g, 20, "kernel", 100), split.sliding_split(g, 20, "join")):
         assert other.orderBy("pos").collect() == want
-    assert labels.ladder(g, 20, engine="kernel", chunk=50).orderBy("pos").collect() == labels.ladder(g, 20).orderBy("pos").collect()
+    assert labels.ladder(g, 20, engine="kernel", chunk=50).orderBy("pos").collect() == labels.ladder(g, 20, engine="array").orderBy("pos").collect()
 
 
 def test_ring_expires_in_order():
