@@ -1,9 +1,10 @@
 """The sliding split as a vectorised kernel over time chunks.
 
 A sensor's series is cut into chunks of places; rows also go to the chunks whose first windows reach
-back to them (a halo of w - 1 rows), so one hot sensor becomes many equal tasks. Within a task the
-window is a sorted array: the expired value leaves and the new one enters by binary search, and one
-prefix sum scores all cuts.
+back to them (a halo of w - 1 rows), so one hot sensor becomes many equal tasks. Within a task short
+windows are sorted and scored many at a time, as a matrix with a row for each; a long window is a
+sorted array that the expired value leaves and the new one enters by binary search, and one prefix sum
+scores all its cuts.
 """
 
 from __future__ import annotations
@@ -11,13 +12,12 @@ from __future__ import annotations
 from collections import deque
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-
-#: Stands for no cut where Arrow wants whole numbers.
-NO_CUT = -(1 << 62)
+#: Longest window that is scored as a row of a matrix, and the values a matrix holds.
+MATRIX_WINDOW, MATRIX_VALUES = 512, 1 << 18
 
 
 class SortedRing:
@@ -58,17 +58,48 @@ class SortedRing:
         return int(v[k]), k + 1, n, float(d[k])
 
 
-def scan(pos: np.ndarray, gap: np.ndarray, own: np.ndarray, lengths: list[int]) -> list[list]:
-    """For the own rows of one chunk: lists (one entry a length) of cut, m, n, score."""
-    rings = [SortedRing(k) for k in lengths]
-    out: list[list] = [[], [], [], []]
-    for g, mine in zip(gap.tolist(), own.tolist(), strict=True):
-        for r in rings:
-            r.push(g)
-        if mine:
-            for c, v in zip(out, zip(*(r.best() for r in rings), strict=True), strict=True):
-                c.append([NO_CUT if x is None else x for x in v])
-    return out
+def rolled(gap: np.ndarray, first: int, size: int) -> tuple[np.ndarray, ...]:
+    """cut, m, n, score of the windows that end at ``first`` and later, by matrices of sorted windows; m is 0 where there is no cut."""
+    top, rows = np.iinfo(np.int64).max, len(gap) - first
+    padded = np.concatenate([np.full(size - 1, top), gap])
+    view = np.lib.stride_tricks.sliding_window_view(padded, size)[first:]
+    n = np.minimum(np.arange(first + 1, len(gap) + 1), size)
+    cut, m, score = np.zeros(rows, np.int64), np.zeros(rows, np.int64), np.zeros(rows)
+    places = np.arange(1, size)
+    step = max(1, MATRIX_VALUES // size)
+    for a in range(0, rows, step):
+        v, k = np.sort(view[a : a + step], axis=1), n[a : a + step, None]
+        x = np.cumsum(v, axis=1)
+        y = np.take_along_axis(x, k - 1, axis=1)
+        d = (k * x[:, :-1] - places * y).astype(np.float64)
+        left = places * (k - places)
+        d *= d
+        d /= np.where(left > 0, left, 1)
+        d[left <= 0] = -1.0
+        best = d.argmax(axis=1)[:, None]
+        at = slice(a, a + len(v))
+        found = (k[:, 0] > 1) & (v[:, 0] != np.take_along_axis(v, k - 1, axis=1)[:, 0])
+        cut[at] = np.where(found, np.take_along_axis(v, best, axis=1)[:, 0], 0)
+        m[at] = np.where(found, best[:, 0] + 1, 0)
+        score[at] = np.where(found, np.take_along_axis(d, best, axis=1)[:, 0], 0.0)
+    return cut, m, n, score
+
+
+def pushed(gap: np.ndarray, first: int, size: int) -> tuple[np.ndarray, ...]:
+    """What ``rolled`` gives, by one sorted ring."""
+    ring, out = SortedRing(size), []
+    for i, g in enumerate(gap.tolist()):
+        ring.push(g)
+        if i >= first:
+            c, m, n, score = ring.best()
+            out.append((0 if c is None else c, m, n, score))
+    return tuple(np.array([r[k] for r in out], np.float64 if k == 3 else np.int64) for k in range(4))
+
+
+def scan(gap: np.ndarray, first: int, lengths: list[int]) -> list[np.ndarray]:
+    """cut, m, n, score of the rows from ``first`` on, each a matrix with a column a length."""
+    each = [(rolled if k <= MATRIX_WINDOW else pushed)(gap, first, k) for k in lengths]
+    return [np.stack([e[c] for e in each], axis=1) for c in range(4)]
 
 
 def sliding_kernel(gaps: DataFrame, lengths: list[int], chunk: int = 20_000) -> DataFrame:
@@ -77,13 +108,19 @@ def sliding_kernel(gaps: DataFrame, lengths: list[int], chunk: int = 20_000) ->
     first, last = F.expr(f"(pos - 1) div {chunk}"), F.expr(f"(pos - 1 + {w - 1}) div {chunk}")
     rows = gaps.select("sensor", "pos", "gap", first.alias("home"), F.explode(F.sequence(first, last)).alias("chunk"))
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("pos")
-        own = (pdf["home"] == pdf["chunk"]).to_numpy()
-        cut, m, n, score = scan(pdf["pos"].to_numpy(), pdf["gap"].to_numpy(), own, lengths)
-        mine = pdf.loc[own, ["sensor", "pos", "gap"]].reset_index(drop=True)
-        return mine.assign(**{c: pd.Series(v, dtype=object) for c, v in (("cut", cut), ("m", m), ("n", n), ("score", score))})
-
-    kind = "sensor string, pos bigint, gap bigint, cut array<bigint>, m array<bigint>, n array<bigint>, score array<double>"
-    out = rows.groupBy("sensor", "chunk").applyInPandas(run, kind)
-    return out.withColumn("cut", F.transform("cut", lambda c: F.when(c != NO_CUT, c)))
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("pos")
+        home, part = table["home"].to_numpy(), table["chunk"][0].as_py()
+        ahead = int(np.searchsorted(home, part))
+        mine = table.slice(ahead).select(["sensor", "pos", "gap"])
+        if not mine.num_rows:
+            return kind.empty_table()
+        columns = scan(table["gap"].to_numpy(), ahead, lengths)
+        ends = pa.array(np.arange(mine.num_rows + 1, dtype=np.int32) * len(lengths))
+        none = columns[1].ravel() == 0
+        lists = [pa.ListArray.from_arrays(ends, pa.array(c.ravel(), mask=none if i == 0 else None)) for i, c in enumerate(columns)]
+        return pa.table([*(c.combine_chunks() for c in mine.columns), *lists], schema=kind)
+
+    longs, doubles = pa.list_(pa.int64()), pa.list_(pa.float64())
+    kind = pa.schema([("sensor", pa.string()), ("pos", pa.int64()), ("gap", pa.int64()), ("cut", longs), ("m", longs), ("n", longs), ("score", doubles)])
+    return rows.groupBy("sensor", "chunk").applyInArrow(run, "sensor string, pos bigint, gap bigint, cut array<bigint>, m array<bigint>, n array<bigint>, score array<double>")

@@ -16,7 +16,7 @@ from gapline.functions.arrays import best_cut, label, ladder_lengths, suffix
 from gapline.operators.split import sliding_split, static_split, window_arrays
 
 
-def simple(gaps: DataFrame, w: int, engine: str = "array") -> DataFrame:
+def simple(gaps: DataFrame, w: int, engine: str = "auto") -> DataFrame:
     """sensor, pos, gap, label: each gap by the window it is the latest of."""
     return sliding_split(gaps, w, engine).select("sensor", "pos", "gap", label(F.col("gap"), F.col("cut")).alias("label"))
 
@@ -67,7 +67,7 @@ def deferred(gaps: DataFrame, w: int, d: int) -> DataFrame:
 def containing(gaps: DataFrame, w: int) -> DataFrame:
     """Each gap by the vote of every window of w that holds it; an even vote is C."""
     ahead = Window.partitionBy("sensor").orderBy("pos").rowsBetween(0, w - 1)
-    cuts = sliding_split(gaps, w)
+    cuts = sliding_split(gaps, w, "auto")
     s = F.size(F.filter(F.col("cuts"), lambda c: F.col("gap") > c))
     rows = cuts.select("sensor", "pos", "gap", F.collect_list(F.coalesce("cut", F.lit(2**62))).over(ahead).alias("cuts"))
     return rows.select("sensor", "pos", "gap", F.when(2 * s > F.size("cuts"), "S").otherwise("C").alias("label"))

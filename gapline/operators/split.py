@@ -67,11 +67,11 @@ def window_arrays(gaps: DataFrame, w: int, ahead: int = 0) -> DataFrame:
 def sliding_split(gaps: DataFrame, w: int, engine: str = "array", chunk: int = 20_000) -> DataFrame:
     """sensor, pos, gap, cut, m, n, score of the window that ends at each gap.
 
-    array: sorted array and a fold, inside the JVM. kernel: a sorted ring and prefix sums over time
-    chunks. join: a self join over the last w places, for checks. auto: array up to 64 gaps, else kernel.
+    array: sorted array and a fold, inside the JVM. kernel: matrices of sorted windows, or a sorted ring,
+    over time chunks. join: a self join over the last w places, for checks. auto: array up to 8 gaps, else kernel.
     """
     if engine == "auto":
-        engine = "array" if w <= 64 else "kernel"
+        engine = "array" if w <= 8 else "kernel"
     if engine == "array":
         cut = best_cut(F.col("win"))
         return window_arrays(gaps, w).withColumn("b", cut).select("sensor", "pos", "gap", "b.cut", "b.m", "b.n", "b.score")
