@@ -197,92 +197,102 @@ class MicroClusters:
 
 
 class Node:
-    """A tree node: decayed (weight, sum, squares), last update and child of each entry."""
+    """A tree node. An inner node holds (weight, centre, mean square, last update) and a child for each entry; a leaf holds places in the tree's pool of entries."""
 
-    __slots__ = ("f", "at", "child")
+    __slots__ = ("child", "f", "rows")
 
-    def __init__(self):
-        self.f, self.at, self.child = np.zeros((0, 3)), np.zeros(0), []
+    def __init__(self, rows: list[int] | None = None):
+        self.rows, self.f, self.child = rows, np.zeros((0, 4)), []
 
 
 class ClusterTree:
-    """A height-bounded index of decayed micro-clusters. decay: weight halves every 1/decay gaps; by default a gap of age h weighs 0.05."""
+    """A height-bounded index of decayed micro-clusters. decay: weight halves every 1/decay gaps; by default a gap of age h weighs 0.05.
 
-    FANOUT = 3
+    Centres are kept beside weights, so a weight that has all but vanished does no harm. The leaves'
+    entries lie in one array, so the macro step doesn't walk the tree.
+    """
+
+    FANOUT, LIGHT, LEAST = 3, 0.05, 1e-300
 
     def __init__(self, h: int, height: int = 8, decay: float | None = None):
         self.height, self.decay = height, decay if decay is not None else math.log2(20) / h
-        self.root, self.now = Node(), 0
-
-    def _age(self, node: Node) -> None:
-        node.f *= 2.0 ** (-self.decay * (self.now - node.at))[:, None]
-        node.at[:] = self.now
-
-    def _append(self, node: Node, f: np.ndarray, child: Node | None) -> None:
-        node.f, node.at = np.concatenate([node.f, f[None]]), np.append(node.at, float(self.now))
-        node.child.append(child)
-
-    def _split(self, node: Node) -> tuple[Node, Node]:
-        order = np.argsort(node.f[:, 1] / node.f[:, 0])
-        parts = []
+        self.root, self.now, self.used = Node([]), 0, 0
+        self.pool = np.zeros((64, 4))
+
+    def _aged(self, f: np.ndarray) -> np.ndarray:
+        out = f.copy()
+        out[:, 0] = np.maximum(f[:, 0] * 2.0 ** (-self.decay * (self.now - f[:, 3])), self.LEAST)
+        out[:, 3] = self.now
+        return out
+
+    @staticmethod
+    def _joined(f: np.ndarray) -> np.ndarray:
+        """One entry for several of the same age."""
+        n = f[:, 0].sum()
+        return np.array([n, (f[:, 0] * f[:, 1]).sum() / n, (f[:, 0] * f[:, 2]).sum() / n, f[0, 3]])
+
+    def _row(self, f: np.ndarray) -> int:
+        if self.used == len(self.pool):
+            self.pool = np.concatenate([self.pool, np.zeros_like(self.pool)])
+        self.pool[self.used] = f
+        self.used += 1
+        return self.used - 1
+
+    def _entries(self, node: Node) -> np.ndarray:
+        return self.pool[node.rows] if node.rows is not None else node.f
+
+    def _settle(self, leaf: Node, f: np.ndarray, depth: int) -> None:
+        """Take an entry into a leaf: in place of a light one, as one more, or at full height by joining the closest two."""
+        held = self._aged(self.pool[leaf.rows])
+        self.pool[leaf.rows] = held
+        light = np.flatnonzero(held[:, 0] < self.LIGHT)
+        if len(held) < self.FANOUT or (depth < self.height and not len(light)):
+            leaf.rows = [*leaf.rows, self._row(f)]
+        elif len(light):
+            self.pool[leaf.rows[light[0]]] = f
+        else:
+            both = np.concatenate([held, f[None]])
+            both = both[np.argsort(both[:, 1])]
+            j = int(np.argmin(np.diff(both[:, 1])))
+            both[j] = self._joined(both[j : j + 2])
+            self.pool[leaf.rows] = np.delete(both, j + 1, 0)
+
+    def _halves(self, node: Node) -> list[Node]:
+        order, parts = np.argsort(self._entries(node)[:, 1]), []
         for half in (order[: len(order) // 2], order[len(order) // 2 :]):
-            part = Node()
-            part.f, part.at, part.child = node.f[half], node.at[half], [node.child[i] for i in half]
+            part = Node([node.rows[i] for i in half] if node.rows is not None else None)
+            if node.rows is None:
+                part.f, part.child = node.f[half], [node.child[i] for i in half]
             parts.append(part)
-        return parts[0], parts[1]
-
-    def _insert(self, node: Node, f: np.ndarray, depth: int) -> tuple[Node, Node] | None:
-        if len(node.f):
-            self._age(node)
-        if node.child and node.child[0] is not None:
-            i = int(np.argmin(np.abs(node.f[:, 1] / node.f[:, 0] - f[1])))
-            node.f[i] += f
+        return parts
+
+    def _insert(self, node: Node, f: np.ndarray, depth: int) -> list[Node] | None:
+        if node.rows is not None:
+            self._settle(node, f, depth)
+        else:
+            node.f = self._aged(node.f)
+            i = int(np.argmin(np.abs(node.f[:, 1] - f[1])))
+            node.f[i] = self._joined(np.stack([node.f[i], f]))
             pair = self._insert(node.child[i], f, depth + 1)
             if pair:
-                for part, place in zip(pair, (i, None), strict=True):
-                    self._age(part)
-                    total = part.f.sum(0)
-                    if place is None:
-                        self._append(node, total, part)
-                    else:
-                        node.f[place], node.child[place] = total, part
-        else:
-            light = np.flatnonzero(node.f[:, 0] < 0.05) if len(node.f) else []
-            if len(node.f) >= self.FANOUT and len(light):
-                node.f[light[0]], node.at[light[0]] = f, self.now
-            elif len(node.f) >= self.FANOUT and depth >= self.height:
-                both = np.concatenate([node.f, f[None]])
-                order = np.argsort(both[:, 1] / both[:, 0])
-                j = int(np.argmin(np.diff((both[:, 1] / both[:, 0])[order])))
-                both[order[j]] += both[order[j + 1]]
-                node.f = np.delete(both, order[j + 1], 0)
-            else:
-                self._append(node, f, None)
-        return self._split(node) if len(node.f) > self.FANOUT else None
+                totals = [self._joined(self._aged(self._entries(p))) for p in pair]
+                node.f[i], node.child[i] = totals[0], pair[0]
+                node.f = np.concatenate([node.f, totals[1][None]])
+                node.child.append(pair[1])
+        return self._halves(node) if len(self._entries(node)) > self.FANOUT else None
 
     def push(self, g: float, now: int) -> None:
         self.now = now
-        pair = self._insert(self.root, np.array([1.0, g, g * g]), 1)
+        pair = self._insert(self.root, np.array([1.0, g, g * g, now]), 1)
         if pair:
             self.root = Node()
-            for part in pair:
-                self._age(part)
-                self._append(self.root, part.f.sum(0), part)
-
-    def leaves(self) -> np.ndarray:
-        out, queue = [], [self.root]
-        for node in queue:
-            self._age(node)
-            if node.child and node.child[0] is not None:
-                queue += node.child
-            else:
-                out.append(node.f)
-        return np.concatenate(out)
+            self.root.f = np.stack([self._joined(self._aged(self._entries(p))) for p in pair])
+            self.root.child = pair
 
     def bar(self, macro: str) -> float:
-        f = self.leaves()
+        f = self._aged(self.pool[: self.used])
         f = f[f[:, 0] > 1e-9]
-        return macro_bar(f[:, 1] / f[:, 0], f[:, 0], macro)
+        return macro_bar(f[:, 1], f[:, 0], macro)
 
 
 def _sequential(gaps: DataFrame, make, macro: str) -> DataFrame:
