@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from gapline.operators.slices import sliced_gaps
+
 
 def reads_to_events(bits: DataFrame, step: int = 1, bridge: int = 0) -> DataFrame:
     """Maximal runs of set reads. bits: (sensor, at) of the set reads on a grid of ``step``; up to ``bridge`` missing grid points don't end a run.
@@ -42,11 +44,15 @@ def settle(events: DataFrame, overlap: str = "error") -> DataFrame:
     raise ValueError(f"no such overlap policy: {overlap}")
 
 
-def events_to_gaps(events: DataFrame, overlap: str = "error", unit: int = 1) -> DataFrame:
+def events_to_gaps(events: DataFrame, overlap: str = "error", unit: int = 1, slice_us: int | None = None) -> DataFrame:
     """sensor, pos (from 1), prev_seq, next_seq, gap, at_us: next start minus this finish, in ``unit`` microseconds.
 
-    One exchange by sensor serves every window, here and in what follows by sensor.
+    One exchange by sensor serves every window, here and in what follows by sensor. With ``slice_us`` a
+    sensor is dealt out by time slices of that length, for sensors too long for a task.
     """
+    if slice_us:
+        pairs = sliced_gaps(events, overlap, slice_us)
+        return pairs if unit == 1 else pairs.withColumn("gap", F.expr(f"gap div {unit}"))
     w = Window.partitionBy("sensor").orderBy("start_us", "seq")
     e = settle(events, overlap)
     pairs = e.select(

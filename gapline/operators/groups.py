@@ -5,9 +5,19 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from gapline.operators.slices import running_sum
 
-def assign_groups(events: DataFrame, labels: DataFrame) -> DataFrame:
-    """Adds group_id: the number of separators before an event. Events are numbered as their gaps are: gap pos ends at event pos."""
+
+def assign_groups(events: DataFrame, labels: DataFrame, slice_us: int | None = None) -> DataFrame:
+    """Adds group_id: the number of separators before an event. Events are numbered as their gaps are: gap pos ends at event pos.
+
+    With ``slice_us`` a sensor is dealt out by time slices of that length.
+    """
+    if slice_us:
+        part, order = F.floor(F.col("start_us") / F.lit(slice_us)), ["start_us", "seq"]
+        numbered = running_sum(events, F.lit(1), "pos", order, part).withColumn("pos", F.col("pos") - 1)
+        marked = numbered.join(labels.where("label = 'S'").select("sensor", "pos", F.lit(1).alias("s")), ["sensor", "pos"], "left")
+        return running_sum(marked, F.coalesce("s", F.lit(0)), "group_id", order, part).drop("s")
     w = Window.partitionBy("sensor").orderBy("start_us", "seq")
     numbered = events.withColumn("pos", (F.row_number().over(w) - 1).cast("bigint"))
     cut = labels.where("label = 'S'").select("sensor", "pos", F.lit(1).alias("s"))
