@@ -4,25 +4,28 @@ from __future__ import annotations
 
 import os
 import tempfile
+import threading
 import zipfile
 from pathlib import Path
 
 from pyspark.sql import SparkSession
 
 _SHIPPED: dict[str, str] = {}
+_SHIPPING = threading.Lock()
 
 
 def ship(spark: SparkSession) -> SparkSession:
     """Send this package to the executors once per application, as ``--py-files`` would."""
     context = spark.sparkContext
-    if context.applicationId not in _SHIPPED:
-        root = Path(__file__).resolve().parent
-        target = os.path.join(tempfile.mkdtemp(prefix="gapline-"), "gapline_package.zip")
-        with zipfile.ZipFile(target, "w") as z:
-            for p in sorted(root.rglob("*.py")):
-                z.write(p, f"{root.name}/{p.relative_to(root)}")
-        context.addPyFile(target)
-        _SHIPPED[context.applicationId] = target
+    with _SHIPPING:
+        if context.applicationId not in _SHIPPED:
+            root = Path(__file__).resolve().parent
+            target = os.path.join(tempfile.mkdtemp(prefix="gapline-"), "gapline_package.zip")
+            with zipfile.ZipFile(target, "w") as z:
+                for p in sorted(root.rglob("*.py")):
+                    z.write(p, f"{root.name}/{p.relative_to(root)}")
+            context.addPyFile(target)
+            _SHIPPED[context.applicationId] = target
     return spark
 
 

@@ -9,7 +9,7 @@ restarts from the query's checkpoint.
 from __future__ import annotations
 
 import pickle
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -22,6 +22,7 @@ from gapline.operators.kernels import SortedRing
 from gapline.sources.tables import EVENTS, micros
 
 LABELS = "sensor string, pos bigint, gap bigint, at_us bigint, label string, votes_s int, votes_n int"
+GROUPS = "sensor string, group_id bigint, size bigint, first_start bigint, last_finish bigint, moving_us bigint"
 
 
 def stream_events(spark: SparkSession, path: str, files_per_trigger: int = 1) -> DataFrame:
@@ -49,13 +50,13 @@ def step(state: tuple, start_us: int, w: int, lengths: list[int], unit: int) ->
     return (start_us, pos + 1, rings), (pos + 1, gap, start_us, "S" if 2 * s > len(cuts) else "C", s, len(cuts))
 
 
-def labels(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000) -> DataFrame:
-    """Ladder labels of each sensor's gaps, as the watermark permits."""
-    lengths = ladder_lengths(w, min_window)
+def _in_order(prepared: DataFrame, fresh: tuple, fold: Callable, schema: str) -> DataFrame:
+    """Each sensor's events in order of time, as the watermark permits, folded into (state, row or None)."""
+    names = [c.split()[0] for c in schema.split(", ")]
 
     def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         blob = state.get[0] if state.exists else None
-        inner, waiting = pickle.loads(blob) if blob else ((None, 0, None), [])
+        inner, waiting = pickle.loads(blob) if blob else (fresh, [])
         for pdf in frames:
             waiting += list(zip(pdf["start_us"].tolist(), pdf["seq"].tolist(), strict=True))
         mark = state.getCurrentWatermarkMs() * 1000
@@ -64,15 +65,39 @@ def labels(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000) -
         waiting = waiting[len(ready) :]
         rows = []
         for start, _ in ready:
-            inner, row = step(inner, start, w, lengths, unit)
+            inner, row = fold(inner, start)
             if row:
                 rows.append((key[0], *row))
         state.update((pickle.dumps((inner, waiting)),))
         if waiting:
             state.setTimeoutTimestamp(max(waiting[0][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
-        yield pd.DataFrame(rows, columns=["sensor", "pos", "gap", "at_us", "label", "votes_s", "votes_n"])
+        yield pd.DataFrame(rows, columns=names)
+
+    return prepared.groupBy("sensor").applyInPandasWithState(run, schema, T.StructType([T.StructField("blob", T.BinaryType())]), "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def labels(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000) -> DataFrame:
+    """Ladder labels of each sensor's gaps, as the watermark permits."""
+    lengths = ladder_lengths(w, min_window)
+    return _in_order(prepared, (None, 0, None), lambda state, start: step(state, start, w, lengths, unit), LABELS)
+
+
+def groups(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000, limit_us: int | None = None) -> DataFrame:
+    """Groups that a separator has closed, by ladder labels. A gap above ``limit_us`` separates by rule and stays out of the windows."""
+    lengths = ladder_lengths(w, min_window)
+
+    def fold(state: tuple, start: int) -> tuple[tuple, tuple | None]:
+        inner, number, size, first, last = state
+        if inner[0] is not None and limit_us is not None and start - inner[0] > limit_us:
+            inner, cut = (start, inner[1], inner[2]), True
+        else:
+            inner, row = step(inner, start, w, lengths, unit)
+            cut = row is not None and row[3] == "S"
+        if cut:
+            return (inner, number + 1, 1, start, start), (number, size, first, last, last - first)
+        return (inner, number, size + 1, start if first is None else first, start), None
 
-    return prepared.groupBy("sensor").applyInPandasWithState(run, LABELS, T.StructType([T.StructField("blob", T.BinaryType())]), "append", GroupStateTimeout.EventTimeTimeout)
+    return _in_order(prepared, ((None, 0, None), 0, 0, None, None), fold, GROUPS)
 
 
 def tumbling(prepared: DataFrame, every: str = "1 hour") -> DataFrame:
