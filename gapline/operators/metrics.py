@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
@@ -18,9 +18,12 @@ def accuracy(pred: DataFrame, truth: DataFrame, by: list | None = None) -> DataF
     return judged(pred, truth).groupBy(*(by or [])).agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("ok"), 6).alias("accuracy"))
 
 
-def compare(methods: dict[str, DataFrame], truth: DataFrame) -> DataFrame:
-    each = [accuracy(df, truth).select(F.lit(name).alias("method"), "n", "accuracy") for name, df in methods.items()]
-    return reduce(DataFrame.unionByName, each)
+def compare(methods: dict[str, DataFrame], truth: DataFrame, **within: Column) -> DataFrame:
+    """method, n, accuracy, and accuracy within each named part of the truth's rows; the truth is met once by all methods."""
+    each = reduce(DataFrame.unionByName, [df.select(F.lit(name).alias("method"), "sensor", "pos", "label") for name, df in methods.items()])
+    met = each.join(truth.select("sensor", "pos", "truth", *(c.alias(name) for name, c in within.items())), ["sensor", "pos"])
+    ok = (F.col("label") == F.col("truth")).cast("int")
+    return met.groupBy("method").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(ok), 6).alias("accuracy"), *(F.round(F.avg(F.when(F.col(name), ok)), 6).alias(name) for name in within))
 
 
 def stability(curve: DataFrame) -> DataFrame:
@@ -40,6 +43,12 @@ def scores(pred: DataFrame, truth: DataFrame) -> DataFrame:
     return c.select(F.round(F.col("ss") / (F.col("ss") + F.col("cs")), 6).alias("precision"), F.round(F.col("ss") / (F.col("ss") + F.col("sc")), 6).alias("recall"), F.round((F.col("ss") / (F.col("ss") + F.col("sc")) + F.col("cc") / (F.col("cc") + F.col("cs"))) / 2, 6).alias("balanced"))
 
 
+def scan_cost(gaps: DataFrame, w: int, lengths: list[int]) -> DataFrame:
+    """Values scanned for a gap, on average: by one window of w, and by all windows of a ladder."""
+    ladder = sum((F.least("pos", F.lit(k)) for k in lengths), F.lit(0))
+    return gaps.groupBy("sensor").agg(F.round(F.avg(F.least("pos", F.lit(w))), 6).alias("simple"), F.round(F.avg(ladder), 6).alias("ladder"))
+
+
 def class_balance(truth: DataFrame) -> DataFrame:
     return truth.agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("truth") == "S").cast("int")).alias("separators"), F.round(F.avg((F.col("truth") == "C").cast("int")), 6).alias("constant_accuracy"))
 

@@ -181,9 +181,9 @@ query("vote_map", with_sql(*LADDER16) + " SELECT sensor, CAST(len AS INTEGER) AS
     lambda s, d: labels.votes(by_type(s, d), W).groupBy("sensor", "pos").agg(F.map_from_entries(F.collect_list(F.struct("len", "label"))).alias("votes")).select("sensor", F.explode("votes").alias("len", "label")).groupBy("sensor", "len", "label").agg(F.count(F.lit(1)).alias("n")))
 
 
-def ruled_sql(forced: str, w: int, simple: bool = False) -> str:
+def ruled_sql(forced: str, w: int, base: tuple = (EV_USER, gaps_sql())) -> str:
     own = ladder_sql(ladder_lengths(w), src="kept")
-    return with_sql(EV_USER, gaps_sql(), f"settled AS (SELECT sensor, pos, gap, {forced} AS settled FROM gaps)", "kept AS (SELECT sensor, pos AS at, row_number() OVER (PARTITION BY sensor ORDER BY pos) AS pos, gap FROM settled WHERE settled IS NULL)", cuts_sql(ladder_lengths(w), "kept"), own) + """
+    return with_sql(*base, f"settled AS (SELECT sensor, pos, gap, {forced} AS settled FROM gaps)", "kept AS (SELECT sensor, pos AS at, row_number() OVER (PARTITION BY sensor ORDER BY pos) AS pos, gap FROM settled WHERE settled IS NULL)", cuts_sql(ladder_lengths(w), "kept"), own) + """
     SELECT k.sensor, k.at AS pos, k.pos AS kpos, k.gap, false AS forced, l.label FROM kept k JOIN ladder l USING (sensor, pos)
     UNION ALL SELECT sensor, pos, NULL, gap, true, settled FROM settled WHERE settled IS NOT NULL"""
 
@@ -224,12 +224,12 @@ query("clustream_labels")(lambda s, d: baselines.clustream(by_type(s, d), 64))
 query("clustree_labels")(lambda s, d: baselines.clustree(by_type(s, d), 64))
 
 
-def shift_sql(w: int, alpha: float, p: str) -> str:
+def shift_sql(w: int, alpha: float, p: str, base: tuple = tuple(BY_TYPE)) -> str:
     frame = f"(PARTITION BY sensor ORDER BY pos ROWS BETWEEN {w - 1} PRECEDING AND CURRENT ROW)"
     if p == "rank":
-        return with_sql(*BY_TYPE, f"wins AS (SELECT sensor, pos, gap, list(gap) OVER {frame} AS win FROM gaps)") + f" SELECT sensor, pos, gap, CASE WHEN CAST(len(list_filter(win, lambda x: x >= gap)) AS DOUBLE) / len(win) < CAST({alpha} AS DOUBLE) AND gap > CAST(list_sum(win) AS DOUBLE) / len(win) THEN 'S' ELSE 'C' END AS label FROM wins"
+        return with_sql(*base, f"wins AS (SELECT sensor, pos, gap, list(gap) OVER {frame} AS win FROM gaps)") + f" SELECT sensor, pos, gap, CASE WHEN CAST(len(list_filter(win, lambda x: x >= gap)) AS DOUBLE) / len(win) < CAST({alpha} AS DOUBLE) AND gap > CAST(list_sum(win) AS DOUBLE) / len(win) THEN 'S' ELSE 'C' END AS label FROM wins"
     z = "off / n / " + ("dev" if p == "normal" else "(dev / sqrt(n))")
-    return with_sql(*BY_TYPE, f"sums AS (SELECT sensor, pos, gap, CAST(count(*) OVER f AS DOUBLE) AS n, sum(gap) OVER f AS x, sum(CAST(gap AS HUGEINT) * gap) OVER f AS xx, count(*) OVER f AS k FROM gaps WINDOW f AS {frame})",
+    return with_sql(*base, f"sums AS (SELECT sensor, pos, gap, CAST(count(*) OVER f AS DOUBLE) AS n, sum(gap) OVER f AS x, sum(CAST(gap AS HUGEINT) * gap) OVER f AS xx, count(*) OVER f AS k FROM gaps WINDOW f AS {frame})",
         "parts AS (SELECT *, CAST(k * xx - x * x AS DOUBLE) AS spread, CAST(k * gap - x AS DOUBLE) AS off FROM sums)", "devs AS (SELECT *, CASE WHEN k > 1 THEN sqrt(spread / (n * (n - 1))) END AS dev FROM parts)") + f" SELECT sensor, pos, gap, CASE WHEN k > 1 AND spread > 0 AND {z} > CAST({baselines.QUANTILES[alpha]} AS DOUBLE) THEN 'S' ELSE 'C' END AS label FROM devs"
 
 
@@ -247,7 +247,7 @@ SYN = [synth.SYNTH_SQL.format(n=N), "gaps AS (SELECT sensor, pos, gap FROM synth
 query("synth_gaps", with_sql(*SYN, recursive=True) + " SELECT sensor, pos, gap, truth, phase FROM synth")(lambda s, d: synth.synth(s, N))
 query("always_connector", with_sql(*SYN, recursive=True) + " SELECT count(*) AS n, round(avg(CAST(truth = 'C' AS INT)), 6) AS accuracy FROM synth")(lambda s, d: metrics.accuracy(labels.constant(synth.synth(s, N)), synth.synth(s, N)))
 query("class_balance", with_sql(*SYN, recursive=True) + " SELECT count(*) AS n, CAST(sum(CAST(truth = 'S' AS INT)) AS BIGINT) AS separators, round(avg(CAST(truth = 'C' AS INT)), 6) AS constant_accuracy FROM synth")(lambda s, d: metrics.class_balance(synth.synth(s, N)))
-for w_ in (16, 64):
+for w_ in (16, 64, 256):
     query(f"synth_accuracy_w{w_}", with_sql(*SYN, cuts_sql(ladder_lengths(w_)), ladder_sql(ladder_lengths(w_)), recursive=True) + " SELECT count(*) AS n, round(avg(CAST(l.label = s.truth AS INT)), 6) AS accuracy FROM ladder l JOIN synth s USING (sensor, pos)")(
         lambda s, d, w=w_: metrics.accuracy(labels.ladder(synth.synth(s, N), w), synth.synth(s, N)))
 PHASED = with_sql(*SYN, cuts_sql([32]), SIMPLE.format(src="gaps"), recursive=True)
@@ -259,31 +259,63 @@ query("accuracy_after_change", PHASED + f" SELECT count(*) AS n, round(avg(CAST(
 query("confusion", PHASED + " SELECT s.truth, count(*) FILTER (l.label = 'C') AS as_c, count(*) FILTER (l.label = 'S') AS as_s FROM simple l JOIN synth s USING (sensor, pos) GROUP BY s.truth")(lambda s, d: metrics.confusion(labels.simple(synth.synth(s, N), 32), synth.synth(s, N)))
 
 
+METHODS = with_sql(*SYN, cuts_sql(ladder_lengths(64)), ladder_sql(ladder_lengths(64)), "cut64 AS (SELECT * FROM cuts WHERE len = 64)", SIMPLE.format(src="gaps").replace("cuts c", "cut64 c"), recursive=True)
+JUDGED = " SELECT '{name}' AS method, count(*) AS n, round(avg(CAST(l.label = s.truth AS INT)), 6) AS accuracy FROM {src} l JOIN synth s USING (sensor, pos)"
+SHIFTS = {f"mvcd_{p}_{a}": (p, a) for p in ("rank", "normal", "mean_se") for a in baselines.QUANTILES}
+
+
+def synth_labels(s: SparkSession) -> dict[str, DataFrame]:
+    """Labels of the generated stream by every method that SQL can follow, window 64."""
+    g = synth.synth(s, N)
+    by = {"ladder": labels.ladder(g, 64), "simple": labels.simple(g, 64), "constant": labels.constant(g)}
+    return by | {name: baselines.mean_shift(g, 64, a, p) for name, (p, a) in SHIFTS.items()}
+
+
+query("synth_accuracy_methods", METHODS + " UNION ALL ".join([JUDGED.format(name="ladder", src="ladder"), JUDGED.format(name="simple", src="simple"), JUDGED.format(name="constant", src="(SELECT sensor, pos, 'C' AS label FROM gaps)"),
+    *(JUDGED.format(name=name, src=f"({shift_sql(64, a, p, ())})") for name, (p, a) in SHIFTS.items())]))(lambda s, d: metrics.compare(synth_labels(s), synth.synth(s, N)))
+
+
 @query("accuracy_all")
 def accuracy_all(s, d):
-    """Every method on the generated stream, one row each."""
+    """Every method on the generated stream, one row each, and the micro-cluster methods at three horizons; after_change: the 256 gaps from each change on."""
     g = synth.synth(s, N)
-    by = {"ladder": labels.ladder(g, 64), "ladder_min16": labels.ladder(g, 64, 16), "simple": labels.simple(g, 64), "constant": labels.constant(g), "clustream": baselines.clustream(g, 64), "clustree": baselines.clustree(g, 64)}
-    by |= {f"mvcd_{p}_{a}": baselines.mean_shift(g, 64, a, p) for p in ("rank", "normal", "mean_se") for a in baselines.QUANTILES}
-    return metrics.compare(by, g)
+    by = synth_labels(s) | {"ladder_min16": labels.ladder(g, 64, 16), "containing": labels.containing(g, 64), "deferred": labels.deferred(g, 64, 5), "running_mean": baselines.running_mean(g), "cusum": baselines.cusum(g)}
+    for h in (64, 256, 1024):
+        by |= {f"clustream_h{h}": baselines.clustream(g, h), f"clustree_h{h}": baselines.clustree(g, h)}
+    return metrics.compare(by, g, after_change=F.expr(f"phase > 0 and (pos - 1) % {N // 3} < 256"))
+
+
+CURVE = (8, 16, 32, 64)
+EACH = ladder_sql(ladder_lengths(64)).split("ladder AS")[0].rstrip().rstrip(",")
+CURVE_SQL = with_sql(*SYN, cuts_sql(ladder_lengths(64)), EACH, f"ws(w) AS (VALUES {', '.join(f'({w})' for w in CURVE)})",
+    "voted AS (SELECT w, sensor, pos, CASE WHEN 2 * sum(CAST(v = 'S' AS INT)) > count(*) THEN 'S' ELSE 'C' END AS ladder, max(CASE WHEN len = w THEN v END) AS simple FROM each JOIN ws ON len <= w GROUP BY w, sensor, pos)",
+    "curve AS (SELECT m.method, CAST(v.w AS INTEGER) AS w, count(*) AS n, round(avg(CAST(CASE WHEN m.method = 'ladder' THEN v.ladder ELSE v.simple END = s.truth AS INT)), 6) AS accuracy FROM voted v JOIN synth s USING (sensor, pos), (VALUES ('simple'), ('ladder')) m(method) GROUP BY ALL)", recursive=True)
 
 
-@query("accuracy_curve")
+@query("accuracy_curve", CURVE_SQL + " SELECT * FROM curve")
 def accuracy_curve(s, d):
-    """Accuracy of simple and ladder labels over windows, and its spread."""
-    g, out = synth.synth(s, N), None
-    for w in (8, 16, 32, 64):
-        one = metrics.compare({"simple": labels.simple(g, w), "ladder": labels.ladder(g, w)}, g).withColumn("w", F.lit(w))
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Accuracy of simple and ladder labels over windows."""
+    g = synth.synth(s, N)
+    got = metrics.compare({f"{name} {w}": f(g, w) for w in CURVE for name, f in (("simple", labels.simple), ("ladder", labels.ladder))}, g)
+    parts = F.split("method", " ")
+    return got.select(parts[0].alias("method"), parts[1].cast("int").alias("w"), "n", "accuracy")
+
+
+query("accuracy_stability", CURVE_SQL + " SELECT method, min(accuracy) AS least, max(accuracy) AS most, round(stddev_pop(accuracy), 5) AS deviation FROM curve GROUP BY method")(
+    lambda s, d: metrics.stability(accuracy_curve(s, d)).withColumn("deviation", F.round("deviation", 5)))
+SCORES = PHASED + """, hits AS (SELECT CAST(count(*) FILTER (s.truth = 'S' AND l.label = 'S') AS DOUBLE) AS ss, count(*) FILTER (s.truth = 'S' AND l.label = 'C') AS sc, count(*) FILTER (s.truth = 'C' AND l.label = 'S') AS cs, CAST(count(*) FILTER (s.truth = 'C' AND l.label = 'C') AS DOUBLE) AS cc FROM simple l JOIN synth s USING (sensor, pos))
+  SELECT round(ss / (ss + cs), 6) AS "precision", round(ss / (ss + sc), 6) AS recall, round((ss / (ss + sc) + cc / (cc + cs)) / 2, 6) AS balanced FROM hits"""
+query("separator_scores", SCORES)(lambda s, d: metrics.scores(labels.simple(synth.synth(s, N), 32), synth.synth(s, N)))
+DAY = [synth.SYNTH_SQL.format(n=12_305).replace("synth AS", "unused AS"), """day AS (SELECT 'day' AS sensor, pos, CASE WHEN (pos - 1) * 20 // 12305 = 19 OR pos % 8 = 0 THEN 'S' ELSE 'C' END AS truth, (pos - 1) * 20 // 12305 = 19 AS night, (pos - 1) * 60 // 12305 // 19 AS shift, s - 6000 AS noise FROM chain WHERE k = 15)""",
+    """gaps AS (SELECT sensor, pos, CAST(floor(greatest(CAST(100 AS DOUBLE), CASE WHEN night THEN 90000 + CAST(12 AS DOUBLE) * noise WHEN truth = 'S' THEN 14000 + 3000 * shift + CAST(noise AS DOUBLE) ELSE 2000 + 700 * shift + CAST(0.4 AS DOUBLE) * noise END)) AS BIGINT) AS gap FROM day)"""]
 
 
-@query("day_accuracy_rule")
+@query("day_accuracy_rule", with_sql(*DAY, f"labelled AS ({ruled_sql('CASE WHEN gap > 30000 THEN ' + chr(39) + 'S' + chr(39) + ' END', 64, ())})", recursive=True) + " SELECT l.forced, count(*) AS n, round(avg(CAST(l.label = d.truth AS INT)), 6) AS accuracy FROM labelled l JOIN day d USING (sensor, pos) GROUP BY l.forced")
 def day_accuracy_rule(s, d):
-    """The generated day with the 30 s rule: all gaps, and without the forced ones."""
+    """The generated day with the 30 s rule: the forced gaps, and the others."""
     g = synth.synth_day(s)
     got = rules.apply_rules(g, [rules.Rule(F.col("gap") > 30_000)], lambda k: labels.ladder(k, 64))
-    return metrics.judged(got, g).join(got.select("sensor", "pos", "forced"), ["sensor", "pos"]).groupBy("forced").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("ok"), 6).alias("accuracy"))
+    return got.join(g.select("sensor", "pos", "truth"), ["sensor", "pos"]).groupBy("forced").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg((F.col("label") == F.col("truth")).cast("int")), 6).alias("accuracy"))
 
 
 query("doc_split_accuracy", with_sql("gaps AS (SELECT source AS sensor, doc_id AS pos, n_chars AS gap FROM documents)", STATIC_SQL) + """ SELECT count(*) AS n, round(avg(CAST((CASE WHEN g.gap > b.gap THEN 1 ELSE 0 END) = l.quality AS INT)), 6) AS accuracy FROM gaps g LEFT JOIN best b USING (sensor) JOIN labels l ON l.doc_id = g.pos""")(
@@ -298,7 +330,7 @@ def doc_truth(s, d):
     return tables.table(s, d, "labels").select(F.col("doc_id").alias("pos"), F.when(F.col("quality") == 1, "S").otherwise("C").alias("truth"))
 
 
-from gapline.plans import use_case  # noqa: E402, F401
+from gapline.plans import around, use_case  # noqa: E402, F401
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

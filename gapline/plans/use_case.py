@@ -150,33 +150,33 @@ def udtf_label_gaps(s, d):
     return s.sql(f"SELECT * FROM label_gaps(w => {W}, row => TABLE(gapline_gaps) PARTITION BY sensor ORDER BY pos)")
 
 
-def _folder(s) -> str:
+def folder(s) -> str:
     import tempfile
 
     root = s.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="gapline-stream-")
     return os.path.join(root, f"stream-{uuid.uuid4().hex}")
 
 
-def _stream(s, d):
+def replayed(s, d):
     return live.prepare(live.stream_events(s, f"{d}/event[s].parquet"), delay="0 seconds")
 
 
 @query("stream_labels")
 def stream_labels(s, d):
     """Ladder labels of the replayed events; all but what waits for the watermark."""
-    return live.replay(s, live.labels(_stream(s, d), W), "gapline_stream_labels", _folder(s))
+    return live.replay(s, live.labels(replayed(s, d), W), "gapline_stream_labels", folder(s))
 
 
 @query("stream_counts")
 def stream_counts(s, d):
-    return live.replay(s, live.tumbling(_stream(s, d)), "gapline_stream_counts", _folder(s))
+    return live.replay(s, live.tumbling(replayed(s, d)), "gapline_stream_counts", folder(s))
 
 
 @query("stream_corridor")
 def stream_corridor(s, d):
     e = live.stream_events(s, f"{d}/event[s].parquet")
     a, b = (live.prepare(e.where(F.col("event_type") == t)) for t in ("view", "purchase"))
-    return live.replay(s, live.together(a, b), "gapline_stream_corridor", _folder(s))
+    return live.replay(s, live.together(a, b), "gapline_stream_corridor", folder(s))
 
 
 @query("late_rows")
