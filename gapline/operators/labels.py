@@ -30,11 +30,9 @@ def majority(votes: list[Column], tie: str = "connector") -> tuple[Column, Colum
 
 
 def ladder(gaps: DataFrame, w: int, min_window: int = 2, tie: str = "connector", warmup: str = "truncate", engine: str = "auto", chunk: int = 20_000) -> DataFrame:
-    """sensor, pos, gap, label, votes_s, votes_n. One exchange serves all lengths. auto: arrays up to 8 gaps, else the kernel, which measured faster."""
+    """sensor, pos, gap, label, votes_s, votes_n. One exchange serves all lengths. auto: the kernel, which measured faster from windows of 8 on."""
     lengths = ladder_lengths(w, min_window)
-    if engine == "auto":
-        engine = "array" if w <= 8 else "kernel"
-    if engine == "kernel":
+    if engine in ("auto", "kernel"):
         from gapline.operators.kernels import sliding_kernel
 
         cuts = sliding_kernel(gaps, lengths, chunk)

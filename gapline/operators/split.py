@@ -68,14 +68,12 @@ def sliding_split(gaps: DataFrame, w: int, engine: str = "array", chunk: int = 2
     """sensor, pos, gap, cut, m, n, score of the window that ends at each gap.
 
     array: sorted array and a fold, inside the JVM. kernel: matrices of sorted windows, or a sorted ring,
-    over time chunks. join: a self join over the last w places, for checks. auto: array up to 8 gaps, else kernel.
+    over time chunks. join: a self join over the last w places, for checks. auto: the kernel, which measured faster from windows of 8 on.
     """
-    if engine == "auto":
-        engine = "array" if w <= 8 else "kernel"
     if engine == "array":
         cut = best_cut(F.col("win"))
         return window_arrays(gaps, w).withColumn("b", cut).select("sensor", "pos", "gap", "b.cut", "b.m", "b.n", "b.score")
-    if engine == "kernel":
+    if engine in ("auto", "kernel"):
         from gapline.operators.kernels import sliding_kernel
 
         return sliding_kernel(gaps, [w], chunk).select("sensor", "pos", "gap", *(F.col(c)[0].alias(c) for c in ("cut", "m", "n", "score")))

@@ -186,4 +186,6 @@ def late_rows(s, d):
     return live.late_rows([e.where("seq % 7 != 0"), e.where("seq % 7 = 0")], HOUR)
 
 
+from gapline.plans import around  # noqa: E402, F401
+
 __all__ = ["facts", "metrics", "MS", "EV"]
