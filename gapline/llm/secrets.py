@@ -1,14 +1,14 @@
 """Secret scans: fixed patterns, and a randomness test battery with false-discovery control.
 
 Patterns give the base spans. Beside them every run of at least ``LEAST`` signs of the usual key
-alphabets is a candidate. Its encoding is inferred (hexadecimal, base 32, letters and digits, base 64
-or its URL form), and three tests ask whether its signs could be uniform draws from that alphabet:
+alphabets is a candidate. Its encoding is inferred (hexadecimal, base 32 in its usual forms, base 36,
+base 58, letters and digits, base 64 or its URL form), the smallest that holds it, and three tests ask whether its signs could be uniform draws from that alphabet:
 chi-squared uniformity, runs above and below the middle, and serial correlation. A candidate that one
 of them rejects is no secret.
 
 What passes is weighed against ordinary text: the ratio of its probability under uniform draws to that
 under the corpus' own sign frequencies, counted over all texts, is an e-value whose mean under ordinary
-text is at most one. Candidates are split into length classes with a share of the level each, and in a
+text is at most one, after division by the number of alphabets it is chosen from. Candidates are split into length classes with a share of the level each, and in a
 class the largest set is kept whose least ratio reaches tests / (level * size): the false-discovery
 rate stays below the level whatever the dependence between candidates. Ratios are counted in bins of
 fixed width and rounded down, so what goes to the driver is a table of bounded size.
@@ -38,10 +38,19 @@ _HEX = re.compile(r"[0-9a-f]{24,}")
 LEAST, LEVEL, REJECT = 20, 0.01, 0.003
 _CANDIDATE = re.compile(r"[A-Za-z0-9+/_-]{%d,}=*" % LEAST)
 SIGNS = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_-"
+#: Smallest first.
 ALPHABETS = (
     ("hex", "0123456789abcdef"),
     ("HEX", "0123456789ABCDEF"),
     ("base32", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"),
+    ("lower base32", "abcdefghijklmnopqrstuvwxyz234567"),
+    ("base32hex", "0123456789ABCDEFGHIJKLMNOPQRSTUV"),
+    ("lower base32hex", "0123456789abcdefghijklmnopqrstuv"),
+    ("plain base32", "0123456789ABCDEFGHJKMNPQRSTVWXYZ"),
+    ("lower plain base32", "0123456789abcdefghjkmnpqrstvwxyz"),
+    ("base36", "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ"),
+    ("lower base36", "0123456789abcdefghijklmnopqrstuvwxyz"),
+    ("base58", "123456789ABCDEFGHJKLMNPQRSTUVWXYZabcdefghijkmnopqrstuvwxyz"),
     ("alnum", SIGNS[:62]),
     ("base64", SIGNS[:64]),
     ("base64url", SIGNS[:62] + "-_"),
@@ -168,7 +177,7 @@ def scan(docs: DataFrame, level: float = LEVEL) -> DataFrame:
     price = F.create_map(*(F.lit(x) for kv in cost.items() for x in kv))
     length = lambda x: F.length(x["token"])
     ordinary = lambda x: F.aggregate(F.split(x["token"], ""), F.lit(0.0), lambda s, c: s + F.coalesce(F.try_element_at(price, c), F.lit(0.0)))
-    ratio = lambda x: ordinary(x) - length(x) * F.log(x["size"].cast("double"))
+    ratio = lambda x: ordinary(x) - length(x) * F.log(x["size"].cast("double")) - math.log(len(ALPHABETS))
     of_class = lambda x: sum(((length(x) >= c).cast("int") for c in CLASSES), F.lit(0))
     weigh = lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"), of_class(x).alias("class"), ratio(x).alias("ratio"))
     weighed = scanned.where(F.size("found") > 0).select(F.explode(F.transform("found", weigh)).alias("w")).select("w.*")
