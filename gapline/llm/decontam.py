@@ -134,7 +134,7 @@ class FMIndex:
     def search(self, patterns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Suffix array interval of each pattern (rows of ids, one length), by backward search."""
         lo, hi = np.zeros(len(patterns), np.int64), np.full(len(patterns), self.n, np.int64)
-        live = (patterns < len(self.first) - 1).all(1)
+        live = (patterns < len(self.first) - 2).all(1)  # ids up to the text's largest; the wavelet matrix has no bits for more
         hi[~live] = 0
         for k in reversed(range(patterns.shape[1])):
             at = np.flatnonzero(lo < hi)
