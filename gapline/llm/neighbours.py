@@ -50,18 +50,27 @@ def pack(ids: np.ndarray, x: np.ndarray) -> tuple:
     return tuple(v.tobytes() for v in (ids.astype(np.int64), codes, scale, norm(wide), norm(back), norm(wide - back), x))
 
 
-def fewest(ids: np.ndarray, x: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
-    """Of equal vectors, the ``most`` of least id: no list of fewer can hold another."""
+def fewest(ids: np.ndarray, x: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Of equal vectors, the rows that some list of ``k`` can hold.
+
+    Rows stand in order of id. A query skips the rows of its own id only, so at least as many stand before a
+    row as come earlier less the longest run of one earlier id; fewer than ``k`` leave it a place.
+    """
     row = np.ascontiguousarray(x).view(np.dtype((np.void, x.dtype.itemsize * x.shape[1]))).reshape(-1)
     same = np.unique(row, return_inverse=True)[1]
     order = np.lexsort((ids, same))
-    start = np.concatenate([[True], same[order][1:] != same[order][:-1]])
-    place = np.arange(len(order)) - np.maximum.accumulate(np.where(start, np.arange(len(order)), 0))
-    keep = np.sort(order[place < most])
+    group, own = same[order], ids[order]
+    new = np.concatenate([[True], group[1:] != group[:-1]])
+    start = np.flatnonzero(new | np.concatenate([[True], own[1:] != own[:-1]]))
+    size = np.diff(np.append(start, len(own)))
+    most = np.maximum.accumulate(group[start] * (len(own) + 1) + size) - group[start] * (len(own) + 1)
+    skipped = np.where(new[start], 0, np.concatenate([[0], most[:-1]]))
+    place = np.arange(len(own)) - np.maximum.accumulate(np.where(new, np.arange(len(own)), 0))
+    keep = np.sort(order[place - np.repeat(skipped, size) < k])
     return ids[keep], x[keep]
 
 
-def _packer(kind: str, size: int, most: int | None):
+def _packer(kind: str, size: int, k_best: int | None):
     def run(batches):
         for batch in batches:
             ids = batch.column(0).to_numpy(zero_copy_only=False)
@@ -75,8 +84,8 @@ def _packer(kind: str, size: int, most: int | None):
                     part = at[k : k + size]
                     x = flat[first[part][:, None] + np.arange(d)]
                     own = ids[part]
-                    if most:
-                        own, x = fewest(own, x, most)
+                    if k_best:
+                        own, x = fewest(own, x, k_best)
                     cols = [pa.array([d], pa.int32()), *(pa.array([v], pa.binary()) for v in pack(own, x))]
                     yield pa.RecordBatch.from_arrays(cols, [c.split()[0] for c in PACKED.split(", ")])
 
@@ -166,7 +175,7 @@ def nearest(df: DataFrame, k: int = K, every: int = EVERY) -> DataFrame:
     if not names:
         return spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
     deals = math.ceil(TASKS / len(names))
-    b = rows.mapInArrow(_packer(kind, BLOCK, k + 1), PACKED)
+    b = rows.mapInArrow(_packer(kind, BLOCK, k), PACKED)
     b = b.select("dim", F.pmod(F.xxhash64("ids"), F.lit(deals)).alias("deal"), *(F.col(c.split()[0]).alias("c_" + c.split()[0]) for c in PACKED.split(", ")[1:]))
     b = b.withColumn("block", F.explode(F.array(*(F.lit(n) for n in names))))
     a = a.withColumn("deal", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(deals - 1).cast("bigint"))))
