@@ -30,6 +30,8 @@ EVERY = 20
 QUERY_BLOCK, BLOCK, SUB = 4096, 2048, 512
 #: Query blocks are dealt to at least so many tasks.
 TASKS = 8
+#: Components of which a product of codes stays below 2^24, exact in single precision.
+EXACT = 1024
 PACKED = "dim int, ids binary, codes binary, scale binary, norm binary, coded_norm binary, lost binary, vectors binary"
 
 
@@ -124,8 +126,9 @@ class Heaps:
 
 def tile(a: Block, lo: int, hi: int, b: Block, heaps: Heaps) -> None:
     """Queries lo..hi of block a against block b."""
-    code = (a.codes[lo:hi] @ b.codes.T).astype(np.float64) * a.scale[lo:hi, None] * b.scale
-    slack = (a.coded[lo:hi, None] * b.lost + a.lost[lo:hi, None] * b.norm) * (1 + 1e-9) + 1e-12 * a.norm[lo:hi, None] * b.norm
+    dim = a.x.shape[1]
+    code = sum((a.codes[lo:hi, d : d + EXACT] @ b.codes[:, d : d + EXACT].T).astype(np.float64) for d in range(0, dim, EXACT)) * a.scale[lo:hi, None] * b.scale
+    slack = (a.coded[lo:hi, None] * b.lost + a.lost[lo:hi, None] * b.norm) * (1 + 1e-9) + (1e-12 + dim * 2.0**-52) * a.norm[lo:hi, None] * b.norm
     own = a.ids[lo:hi, None] == b.ids
     low = np.where(own, -np.inf, code - slack)
     floor = heaps.kth[lo:hi]
@@ -133,7 +136,7 @@ def tile(a: Block, lo: int, hi: int, b: Block, heaps: Heaps) -> None:
         floor = np.maximum(floor, np.partition(low, low.shape[1] - heaps.k, axis=1)[:, low.shape[1] - heaps.k])
     i, j = np.nonzero((code + slack >= floor[:, None]) & ~own)
     score = np.zeros(len(i))
-    for d in range(a.x.shape[1]):
+    for d in range(dim):
         score += a.x[lo + i, d].astype(np.float64) * b.x[j, d].astype(np.float64)
     heaps.push(lo + i, score, b.ids[j])
 

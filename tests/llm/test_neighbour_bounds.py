@@ -34,3 +34,22 @@ def test_kept_rows_hold_every_list(seed):
                 best = lambda i, y: sorted(i[(y[:, 0] == v) & (i != q)].tolist())[:k]
                 assert best(kept, vectors) == best(ids, x)
         assert len(kept) <= 2 * 2 * k
+
+
+@pytest.mark.parametrize("dim", [5, 1024, 1025, 5000])
+def test_long_vectors_keep_ties(dim):
+    rng = np.random.default_rng(dim)
+    q = rng.choice([-1.0, 1.0], dim)
+    x = np.repeat(q[None], 200, axis=0)
+    for row in x:
+        row[rng.choice(dim, 2, replace=False)] *= -1
+    names = [c.split()[0] for c in neighbours.PACKED.split(", ")[1:]]
+
+    def block(ids, vectors):
+        packed = neighbours.pack(np.array(ids), vectors.astype(np.float32))
+        return neighbours.Block({"dim": dim} | {f"c_{n}": v for n, v in zip(names, packed, strict=True)}, "c", "float32")
+
+    heaps = neighbours.Heaps(1, 20)
+    for first in (100, 0):
+        neighbours.tile(block([1000], q[None]), 0, 1, block(range(first, first + 100), x[first : first + 100]), heaps)
+    assert heaps.id.tolist() == list(range(20))
