@@ -43,9 +43,10 @@ def corridor_anomalies(flagged: DataFrame, pairs: DataFrame, slack_us: int, buck
 
 def match_groups(up: DataFrame, down: DataFrame, max_lag_us: int) -> DataFrame:
     """For each downstream group the latest upstream group that finished no later, at most ``max_lag_us`` before: travel time. One sort, no join."""
-    a = up.select(F.col("last_finish").alias("t"), F.lit(0).alias("side"), F.struct(F.col("group_id").alias("g"), F.col("last_finish").alias("f"), F.col("size").alias("n")).alias("up"), F.lit(None).cast("bigint").alias("group_id"), F.lit(None).cast("bigint").alias("size"), F.expr("last_finish div 2592000000000").alias("slice"))
-    b = down.select(F.col("first_start").alias("t"), F.lit(1).alias("side"), F.lit(None).cast("struct<g:bigint,f:bigint,n:bigint>").alias("up"), "group_id", "size", F.expr("first_start div 2592000000000").alias("slice"))
-    late = a.where(F.expr(f"(t + {max_lag_us}) div 2592000000000") > F.col("slice")).withColumn("slice", F.col("slice") + 1)
+    span = max(max_lag_us, 2592000000000)  # a slice is at least as long as the lag, so a match is in its own slice or the one before
+    a = up.select(F.col("last_finish").alias("t"), F.lit(0).alias("side"), F.struct(F.col("group_id").alias("g"), F.col("last_finish").alias("f"), F.col("size").alias("n")).alias("up"), F.lit(None).cast("bigint").alias("group_id"), F.lit(None).cast("bigint").alias("size"), F.expr(f"last_finish div {span}").alias("slice"))
+    b = down.select(F.col("first_start").alias("t"), F.lit(1).alias("side"), F.lit(None).cast("struct<g:bigint,f:bigint,n:bigint>").alias("up"), "group_id", "size", F.expr(f"first_start div {span}").alias("slice"))
+    late = a.where(F.expr(f"(t + {max_lag_us}) div {span}") > F.col("slice")).withColumn("slice", F.col("slice") + 1)
     w = Window.partitionBy("slice").orderBy("t", "side", "up").rowsBetween(Window.unboundedPreceding, 0)
     seen = a.unionByName(late).unionByName(b).withColumn("last", F.last("up", True).over(w)).where("side = 1")
     near = F.col("t") - F.col("last.f") <= max_lag_us
