@@ -3,7 +3,7 @@
 Each stage takes (spark, docs, sf_dir) and works on all that the stage before it kept. All but the last
 return the columns of ``documents``.
 
-language      documents in no learned language go (no letters, or no language with half of the share)
+language      documents without letters and undecided ones (no language with half of the share) go; others stay, also in unlearned languages
 near_copies   of documents linked by fingerprints, the one of least doc_id stays
 benchmark     contaminated documents go
 mixture       every document is emitted as often as its source's target weight asks

@@ -325,7 +325,10 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
 
 
 def accepted(docs: DataFrame, model: Model, least: float = 0.5) -> DataFrame:
-    """Documents in a known language: all but ``und`` ones and those whose best language has a share below ``least``."""
+    """All documents but ``und`` ones and those whose best language has a share below ``least``.
+
+    The share is among the learned languages, so a long text in another language is kept under one of theirs.
+    """
     model_in = docs.sparkSession.sparkContext.broadcast(model)
 
     def keep(texts):
