@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -76,9 +77,16 @@ def resident(key, make):
     return _RESIDENT[1]
 
 
+#: Rows whose texts a worker judges at a time.
+SLICE = 256
+
+
 def kept_rows(docs: DataFrame, keep_texts) -> DataFrame:
     """The rows whose text ``keep_texts`` keeps, with all their columns.
 
+    Only texts go to the workers and only truth values come back; the rows wait in the executor, which
+    can spill them.
+
     keep_texts: made on the driver; takes an Arrow column of texts on a worker, gives a list of truth values.
     """
     import pyarrow as pa
@@ -86,11 +94,13 @@ def kept_rows(docs: DataFrame, keep_texts) -> DataFrame:
     at = docs.columns.index("text")
     bare = docs.toDF(*(f"_{i}" for i in range(len(docs.columns))))
 
-    def run(batches):
-        batch = None
-        for batch in batches:
-            yield batch.filter(pa.array(keep_texts(batch.column(at)), pa.bool_()))
-        del batch
+    def verdicts(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for texts in columns:
+            found: list[bool] = []
+            for k in range(0, len(texts), SLICE):
+                found += keep_texts(texts.slice(k, SLICE))
+            yield pa.array(found, pa.bool_())
         trim()
 
-    return bare.mapInArrow(run, bare.schema).toDF(*docs.columns)
+    keeps = F.arrow_udf(verdicts, "boolean", F.ArrowUDFType.SCALAR_ITER)
+    return bare.where(keeps(F.col(f"_{at}"))).toDF(*docs.columns)

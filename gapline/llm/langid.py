@@ -1,19 +1,22 @@
 """Language identification by unigrams summed over all segmentations.
 
-A word is a lower-cased run of letters with a leading word mark. It is written with pieces of a fixed
+A word is a lower-cased run of letters (Unicode) with a leading word mark. It is written with pieces of a fixed
 public vocabulary; a language gives each piece a probability, and a word's probability is the sum over
 all ways to cut it into pieces, by a forward pass along the word. A text's score in a language is the
 sum of its words' logarithms; the answer is the language with the largest, the score its share among
 the languages when each starts equal.
 
 Piece probabilities are learned by expectation steps of the same forward pass run in both directions,
-on a bounded sample of labelled rows: ``SAMPLE`` documents of each language, those with the least hash
-of doc_id, for the ``LANGUAGES`` most frequent labels. Runs of letters longer than ``SPAN`` are scored in
-stretches of that length, so that all of a text counts and nothing underflows.
+on a bounded sample of labelled rows: of every label the ``SAMPLE`` rows of least hash, as far as they
+stay within ``SAMPLE_CHARS`` characters (the first is cut there if it alone is longer). Languages are
+learned and scored ``GROUP`` at a time and words in lists whose lattices fit ``CELLS`` numbers, so memory
+depends neither on how many labels nor on how many words there are. Runs of letters longer than
+``SPAN`` are scored in stretches of that length, so that all of a text counts and nothing underflows.
 
 Edge cases: null texts and texts without a letter are ``und`` with score 0; without a usable label all
-texts are; rows with a null doc_id are never learned from and count as not held out; ties go to the
-language that sorts first; repeated rows get equal results; an empty table gives an empty result.
+texts are (and ``accepted`` then keeps every text with a letter); rows with a null doc_id are never
+learned from and count as not held out; ties go to the language that sorts first; repeated rows get
+equal results; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -22,21 +25,25 @@ import re
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import kept_rows, pick, resident
+from .common import kept_rows, pick, resident, stored
 
 VOCABULARY = "piece_bpe_32k.model"
 UNKNOWN = "und"
 FOLDS, HELD_OUT = 3, 1
-SAMPLE, LANGUAGES = 300, 512
+#: Rows and characters learned from at most, of each language.
+SAMPLE, SAMPLE_CHARS = 300, 1_000_000
 ROUNDS, SMOOTHING, FLOOR = 3, 0.05, 1e-8
 SPAN = 32
 MARK = "▁"
 #: Words a worker remembers at a time; characters scored at a time.
-MEMO, BLOCK = 120_000, 300_000
-_RUN = re.compile(r"[^\W\d_]+")
+MEMO, BLOCK = 400_000, 300_000
+#: Languages taken together, and numbers held by a lattice's or a table's array.
+GROUP, CELLS = 64, 4_000_000
+_APART = r"[^\p{L}]+"
 _SPACE = re.compile(r"\s")
 
 
@@ -117,7 +124,7 @@ class Lattice:
         word.append(lane[alone]), left.append(begin[alone]), right.append(begin[alone] + 1), piece.append(np.full(len(alone), pieces.n))
         cat = [np.concatenate(x) if x else np.empty(0, np.int64) for x in (word, left, right, piece)]
         order = np.argsort(cat[1] * 64 + (cat[2] - cat[1]), kind="stable")
-        self.word, self.left, self.right, self.piece = (x[order] for x in cat)
+        self.word, self.left, self.right, self.piece = (x[order].astype(np.int32) for x in cat)
         key = self.left * 64 + (self.right - self.left)
         self.cuts = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.empty(0, np.int64)
 
@@ -152,14 +159,20 @@ class Lattice:
         return out
 
 
-def words_in(token: str) -> list[str]:
-    """Marked words of a text without white space, in stretches of at most SPAN characters."""
-    out = []
-    for run in _RUN.findall(token.lower()):
-        if any(map(str.isalpha, run)):
-            run = MARK + run
-            out += [run[k : k + SPAN] for k in range(0, len(run), SPAN)]
-    return out
+def marked(run: str) -> list[str]:
+    """A run of letters with its word mark, in stretches of at most SPAN characters."""
+    run = MARK + run
+    return [run[k : k + SPAN] for k in range(0, len(run), SPAN)]
+
+
+def letter_runs(parts: list[str]) -> tuple[np.ndarray, list[str], np.ndarray]:
+    """Lower-cased runs of letters of some texts: ends of the texts' lists, the different runs, and which run stands where.
+
+    A list may begin or end with an empty run.
+    """
+    lists = pc.split_pattern_regex(pc.utf8_lower(pa.array(parts, pa.large_string())), _APART)
+    coded = lists.flatten().dictionary_encode()
+    return lists.offsets.to_numpy(), coded.dictionary.to_pylist(), coded.indices.to_numpy()
 
 
 def blocks(text: str, size: int = BLOCK):
@@ -174,91 +187,146 @@ def blocks(text: str, size: int = BLOCK):
     yield text[at:]
 
 
-class Model:
-    """Languages and the piece probabilities of each."""
+def slices(n: int, languages: int) -> list[slice]:
+    """Cuts of a list of words whose lattices stay within ``CELLS``."""
+    step = max(64, CELLS // ((SPAN + 1) * max(1, languages)))
+    return [slice(k, k + step) for k in range(0, n, step)]
 
-    def __init__(self, pieces: list[str], languages: list[str], p: np.ndarray):
-        self.pieces, self.languages, self.p = pieces, languages, p
 
-    @classmethod
-    def fit(cls, pieces: list[str], samples: dict[str, list[str]]) -> Model:
-        languages = sorted(samples)
-        trie = Pieces(pieces)
-        seen: dict[str, np.ndarray] = {}
-        for k, lang in enumerate(languages):
-            for text in samples[lang]:
-                for token in text.split():
-                    for w in words_in(token):
+class Model:
+    """Languages and the expected uses of the pieces in each; pieces without any have the smoothing share."""
+
+    def __init__(self, pieces: list[str], languages: list[str], uses: list[tuple[np.ndarray, np.ndarray]]):
+        self.pieces, self.languages, self.uses = pieces, languages, uses
+
+    def probabilities(self, low: int, high: int) -> np.ndarray:
+        """[piece, language] of a run of languages; the last row is the unknown character."""
+        p = np.full((len(self.pieces) + 1, high - low), SMOOTHING)
+        for k in range(low, high):
+            at, uses = self.uses[k]
+            p[at, k - low] += uses
+        p[:-1] /= p[:-1].sum(0)
+        p[-1] = FLOOR
+        return p
+
+    @staticmethod
+    def learned(trie: Pieces, samples: list[list[str]]) -> list[tuple[np.ndarray, np.ndarray]]:
+        """Piece uses of a few languages, by expectation steps over their words."""
+        n, seen = len(samples), {}
+        for k, texts in enumerate(samples):
+            for text in texts:
+                _, runs, at = letter_runs([text])
+                for run, count in zip(runs, np.bincount(at, minlength=len(runs)).tolist(), strict=True):
+                    for w in marked(run) if run else ():
                         if w not in seen:
-                            seen[w] = np.zeros(len(languages))
-                        seen[w][k] += 1
-        p = np.full((len(pieces) + 1, len(languages)), 1.0 / max(1, len(pieces)))
+                            seen[w] = np.zeros(n, np.float32)
+                        seen[w][k] += count
+        words, p, uses = list(seen), np.full((trie.n + 1, n), 1.0 / max(1, trie.n)), np.zeros((trie.n + 1, n))
         p[-1] = FLOOR
-        if seen:
-            weight, lattice = np.array(list(seen.values())), Lattice(trie, list(seen))
-            for _ in range(ROUNDS):
-                uses = lattice.expected(p, weight)[:-1] + SMOOTHING
-                p[:-1] = uses / uses.sum(0)
-        return cls(pieces, languages, p)
+        parts = [(Lattice(trie, words[s]), np.array([seen[w] for w in words[s]], np.float64)) for s in slices(len(words), n)]
+        for _ in range(ROUNDS if words else 0):
+            uses = sum(lattice.expected(p, weight) for lattice, weight in parts)
+            p[:-1] = uses[:-1] + SMOOTHING
+            p[:-1] /= p[:-1].sum(0)
+        return [((at := np.flatnonzero(uses[:-1, k] > 0)).astype(np.int32), uses[at, k]) for k in range(n)]
+
+    @classmethod
+    def fit(cls, pieces: list[str], samples: dict[str, list[str]]) -> Model:
+        return cls.fit_groups(pieces, sorted(samples), lambda some: {x: samples[x] for x in some})
+
+    @classmethod
+    def fit_groups(cls, pieces: list[str], languages: list[str], sample_of) -> Model:
+        """``sample_of`` gives the sampled texts of some languages; only ``GROUP`` languages' texts are held at a time."""
+        trie, uses = Pieces(pieces), []
+        for k in range(0, len(languages), GROUP):
+            some = languages[k : k + GROUP]
+            texts = sample_of(some)
+            uses += cls.learned(trie, [texts.get(x, []) for x in some])
+        return cls(pieces, languages, uses)
 
 
 class Scorer:
-    """Scores texts; remembers words up to a bound."""
+    """Scores texts; remembers tokens up to a bound."""
 
     def __init__(self, model: Model):
-        self.model, self.trie = model, Pieces(model.pieces)
+        self.model, self.trie, self.n = model, Pieces(model.pieces), len(model.languages)
+        self.whole = model.probabilities(0, self.n) if 0 < self.n <= GROUP else None
+        self.most = min(MEMO, max(1000, CELLS // (self.n + 1)))
         self._clear()
 
     def _clear(self):
         self.memo: dict[str, int] = {}
-        self.table = np.zeros((0, len(self.model.languages) + 1))
-
-    def rows(self, tokens: list[str]) -> np.ndarray:
-        """For each token: log probability in each language, and its number of letter runs."""
-        words = [words_in(t) for t in tokens]
-        flat = list({w for ws in words for w in ws})
-        out = np.zeros((len(tokens), len(self.model.languages) + 1))
-        if flat:
-            lattice = Lattice(self.trie, flat)
-            own = np.log(lattice.totals(lattice.forward(self.model.p)))
-            at = {w: i for i, w in enumerate(flat)}
-            of = np.repeat(np.arange(len(tokens)), [len(ws) for ws in words])
-            which = np.array([at[w] for ws in words for w in ws], np.int64)
-            np.add.at(out, of, np.concatenate([own[which], np.ones((len(which), 1))], 1))
+        self.table = np.zeros((0, self.n + 1))
+
+    def _logs(self, words: list[str]) -> np.ndarray:
+        """Log probability of each word in each language."""
+        out = np.empty((len(words), self.n))
+        for low in range(0, self.n, GROUP):
+            high = min(self.n, low + GROUP)
+            p = self.whole if self.whole is not None else self.model.probabilities(low, high)
+            for s in slices(len(words), high - low):
+                lattice = Lattice(self.trie, words[s])
+                out[s, low:high] = np.log(lattice.totals(lattice.forward(p)))
+        return out
+
+    def rows(self, runs: list[str]) -> np.ndarray:
+        """For each run of letters: log probability in each language, and 1; zeros for the empty run."""
+        words, of = [], []
+        for i, run in enumerate(runs):
+            for w in marked(run) if run else ():
+                words.append(w), of.append(i)
+        out, of, step = np.zeros((len(runs), self.n + 1)), np.array(of, np.int64), max(1, CELLS // (self.n + 1))
+        for k in range(0, len(words), step):
+            np.add.at(out[:, :-1], of[k : k + step], self._logs(words[k : k + step]))
+        out[of, -1] = 1.0
         return out
 
     def sums(self, texts: list[str]) -> np.ndarray:
         """Row sums over each text's tokens."""
-        out = np.zeros((len(texts), len(self.model.languages) + 1))
+        out = np.zeros((len(texts), self.n + 1))
         held, size, owner = [], 0, []
         for i, text in enumerate(texts):
             for part in blocks(text):
-                held.append(part.split())
+                held.append(part)
                 owner.append(i)
                 size += len(part)
                 if size >= BLOCK:
                     self._add(out, held, owner)
                     held, size, owner = [], 0, []
-        self._add(out, held, owner)
+        if held:
+            self._add(out, held, owner)
         return out
 
-    def _add(self, out: np.ndarray, held: list[list[str]], owner: list[int]) -> None:
-        if len(self.memo) > MEMO:
+    def _add(self, out: np.ndarray, held: list[str], owner: list[int]) -> None:
+        """Runs are told apart in one columnar pass, so that Python meets each of a block's runs once."""
+        ends, runs, at = letter_runs(held)
+        which, of = self._places(runs)[at], np.repeat(np.array(owner), np.diff(ends))
+        step = max(1, CELLS // (self.n + 1))
+        for k in range(0, len(which), step):
+            part = of[k : k + step]
+            first = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1]]))
+            np.add.at(out, part[first], np.add.reduceat(self.table[which[k : k + step]], first, axis=0))
+
+    def _places(self, runs: list[str]) -> np.ndarray:
+        """Table rows of the runs, all of them remembered from here on."""
+        if len(self.memo) > self.most:
             self._clear()
-        memo = self.memo
-        new = list({t for ts in held for t in ts if t not in memo})
-        if new:
-            self.table = np.concatenate([self.table, self.rows(new)])
-            memo.update(zip(new, range(len(memo), len(memo) + len(new)), strict=True))
-        for ts, i in zip(held, owner, strict=True):
-            if ts:
-                out[i] += self.table[[memo[t] for t in ts]].sum(0)
+        memo, n = self.memo, len(self.memo)
+        found = [*map(memo.get, runs)]
+        if None in found:
+            new = [r for r, f in zip(runs, found, strict=True) if f is None]
+            while len(self.table) < n + len(new):
+                self.table = np.concatenate([self.table, np.zeros((max(4096, len(self.table) // 2), self.n + 1))])
+            self.table[n : n + len(new)] = self.rows(new)
+            memo.update(zip(new, range(n, n + len(new)), strict=True))
+            found = [*map(memo.__getitem__, runs)]
+        return np.array(found, np.int64)
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         sums = self.sums([t or "" for t in texts])
         langs, scores = [], []
         for row in sums:
-            if not self.model.languages or not row[-1]:
+            if not self.n or not row[-1]:
                 langs.append(UNKNOWN), scores.append(0.0)
                 continue
             best = int(np.argmax(row[:-1]))
@@ -279,21 +347,29 @@ def public_pieces(vocabulary: str = VOCABULARY) -> list[str]:
     return [sp.id_to_piece(i) for i in range(sp.get_piece_size()) if not (sp.is_control(i) or sp.is_unknown(i) or sp.is_byte(i) or sp.is_unused(i))]
 
 
-def fit(docs: DataFrame, vocabulary: str = VOCABULARY, sample: int = SAMPLE, keep: Column | None = None) -> Model:
-    """Learn from a bounded sample: the ``sample`` rows of least hash of each of the most frequent languages."""
+def fit(docs: DataFrame, vocabulary: str = VOCABULARY, sample: int = SAMPLE, chars: int = SAMPLE_CHARS, keep: Column | None = None) -> Model:
+    """Learn every label from its rows of least hash: at most ``sample`` rows and ``chars`` characters of each."""
     rows = pick(docs, "doc_id", "text", "lang").where("lang is not null and text is not null and doc_id is not null")
     rows = rows.where(fold(F.col("doc_id")) != HELD_OUT if keep is None else keep)
-    known = rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(LANGUAGES).collect()
-    draw = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20))
-    below = {r["lang"]: int(min(1.0, 2 * sample / r["count"]) * (1 << 20)) + 1 for r in known}
-    samples: dict[str, list[str]] = {}
-    if below:
-        limit = F.element_at(F.create_map(*(F.lit(x) for kv in below.items() for x in kv)), F.col("lang"))
-        got = rows.where(draw < limit).select("lang", F.xxhash64("doc_id").alias("h"), draw.alias("d"), "text").collect()
-        for r in sorted(got, key=lambda r: (r["d"], r["h"], r["text"])):
-            if len(samples.setdefault(r["lang"], [])) < sample:
-                samples[r["lang"]].append(r["text"])
-    return Model.fit(public_pieces(vocabulary), samples)
+    known = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().collect()}
+    if not known:
+        return Model.fit(public_pieces(vocabulary), {})
+    draw = F.pmod(F.xxhash64("doc_id", "text"), F.lit(1 << 20))
+    # a first cut by a chance twice that needed, so that the windows below sort few rows
+    below = F.create_map(*(F.lit(x) for kv in known.items() for x in (kv[0], int(min(1.0, (2 * sample + 20) / kv[1]) * (1 << 20)) + 1)))
+    order = Window.partitionBy("lang").orderBy("draw", "doc_id", "text")
+    drawn = rows.withColumn("draw", draw).where(F.col("draw") < F.element_at(below, F.col("lang")))
+    drawn = drawn.select("lang", "text", F.row_number().over(order).alias("place"), F.sum(F.length("text")).over(order.rowsBetween(Window.unboundedPreceding, 0)).alias("size"))
+    drawn = drawn.where((F.col("place") <= sample) & ((F.col("size") <= chars) | (F.col("place") == 1)))
+    drawn = stored(drawn.select("lang", "place", F.substring("text", 1, chars).alias("text")), "language-sample")
+
+    def sample_of(some: list[str]) -> dict[str, list[str]]:
+        got: dict[str, list[str]] = {}
+        for r in drawn.where(F.col("lang").isin(some)).orderBy("lang", "place").toLocalIterator():
+            got.setdefault(r["lang"], []).append(r["text"])
+        return got
+
+    return Model.fit_groups(public_pieces(vocabulary), sorted(known), sample_of)
 
 
 def scorer(model_in) -> Scorer:
@@ -316,7 +392,7 @@ def _kernel(model_in):
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
-    """doc_id, held_out, lang_pred, score. The model is bounded by the vocabulary times ``LANGUAGES``."""
+    """doc_id, held_out, lang_pred, score. What is broadcast is the model: the pieces each language uses."""
     held_out = F.coalesce(fold(F.col("doc_id")) == HELD_OUT, F.lit(False))
     rows = pick(docs, "doc_id", "text").select("doc_id", held_out.alias("held_out"), "text")
     kind = rows.schema["doc_id"].dataType.simpleString()
@@ -325,18 +401,19 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
 
 
 def accepted(docs: DataFrame, model: Model, least: float = 0.5) -> DataFrame:
-    """All documents but ``und`` ones and those whose best language has a share below ``least``.
+    """All documents but those without a letter and those whose best language has a share below ``least``.
 
-    The share is among the learned languages, so a long text in another language is kept under one of theirs.
+    The share is among the learned languages, so a long text in another language is kept under one of
+    theirs; if no language was learned, every document with a letter is kept.
     """
     model_in = docs.sparkSession.sparkContext.broadcast(model)
 
     def keep(texts):
-        judge, out = scorer(model_in), []
-        for k in range(0, len(texts), 256):
-            langs, scores = judge.predict(texts.slice(k, 256).to_pylist())
-            out += [lang != UNKNOWN and score >= least for lang, score in zip(langs, scores, strict=True)]
-        return out
+        judge = scorer(model_in)
+        if not judge.n:
+            return [any(map(str.isalpha, t or "")) for t in texts.to_pylist()]
+        langs, scores = judge.predict(texts.to_pylist())
+        return [lang != UNKNOWN and score >= least for lang, score in zip(langs, scores, strict=True)]
 
     return kept_rows(docs, keep)
 
