@@ -26,7 +26,6 @@ import json
 import re
 import struct
 import zlib
-from array import array
 from bisect import bisect_left
 
 import numpy as np
@@ -44,8 +43,8 @@ END_ID = 2
 SHARD_MB = 32
 BLOCK_BYTES, RESTART = 64 << 10, 16
 BLOOM_BITS, BLOOM_HASHES = 10, 7
-#: Units of text whose ids a worker remembers in one generation.
-MEMO = 250_000
+#: Units of text whose ids a worker remembers.
+MEMO = 1_500_000
 #: Shards up to this number have their offsets broadcast.
 SHARDS_BROADCAST = 500_000
 FOOTER = struct.Struct("<QQQQQQB7s")
@@ -60,15 +59,37 @@ _DOUBLED = ("  ", "\n\n", " \n", "\n ")
 GROUP = 4_000_000
 
 
+class Units:
+    """Ids of units of text. Units lie in a column, their ids in one pool, so that a million take some tens of MB."""
+
+    def __init__(self, kind: np.dtype):
+        self.units, self.pool = pa.array([], pa.large_string()), np.zeros(0, kind)
+        self.first, self.size = np.zeros(0, np.int64), np.zeros(0, np.int32)
+
+    def places(self, units: pa.Array) -> np.ndarray:
+        """Where each unit stands; -1 if it doesn't."""
+        return pc.fill_null(pc.index_in(units, self.units), -1).to_numpy().astype(np.int64)
+
+    def add(self, units: pa.Array, ids: np.ndarray, size: np.ndarray) -> None:
+        self.first = np.concatenate([self.first, len(self.pool) + np.cumsum(size) - size])
+        self.size, self.pool = np.concatenate([self.size, size.astype(np.int32)]), np.concatenate([self.pool, ids])
+        self.units = pa.concat_arrays([self.units, units])
+
+    def ids(self, places: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of these places in turn, and where each place's end."""
+        n = self.size[places]
+        ends = np.cumsum(n, dtype=np.int64)
+        return self.pool[np.repeat(self.first[places] - ends + n, n) + np.arange(ends[-1] if len(ends) else 0)], ends
+
+
 class Encoder:
     """Ids of whole texts by the tokenizers library, unit by unit.
 
     Byte-level vocabularies always begin a new piece at a single space between two non-space
     characters. In Latin text without doubled white space they also do before a full stop or comma
     that follows a letter or digit, and on both sides of a line end; such units recur far more often.
-    Units of a group of texts are told apart in one columnar pass and remembered in two generations of
-    ``MEMO`` each; a new unit goes through the library, words of letters straight to its merge model,
-    since each is one piece.
+    Units of a group of texts are told apart in one columnar pass and remembered, up to ``MEMO``; a new
+    unit goes through the library, words of letters straight to its merge model, since each is one piece.
     """
 
     def __init__(self, path: str):
@@ -81,8 +102,7 @@ class Encoder:
         spec = json.loads(self.tok.to_str())
         self.byte_level = spec["pre_tokenizer"]["type"] == "ByteLevel" and not spec["pre_tokenizer"]["add_prefix_space"] and not spec["normalizer"]
         self.letters = dict(enumerate(byte_letters()))
-        self.memo: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
+        self.known = Units(self.kind)
 
     def _marked(self, text: str) -> str | None:
         """The text with a zero character wherever a unit begins; None if that isn't known to be right."""
@@ -91,32 +111,47 @@ class Encoder:
             return None
         return text.replace(" ", "\0 ").replace(",", "\0,").replace(".", "\0.").replace("\n", "\0\n\0")
 
-    def _plain(self, lines: list[str]) -> list[bytes]:
-        return [np.array(e.ids, self.kind).tobytes() for e in self.tok.encode_batch_fast(lines, add_special_tokens=False)] if lines else []
-
-    def _learn(self, units: list[str]) -> None:
-        memo, older, letters, pack, merge = self.memo, self.older, self.letters, "H" if self.width == 2 else "I", self.tok.model.tokenize
-        other = []
-        for u in units:
-            if u in older:
-                memo[u] = older[u]
-            elif (u[1:] if u[:1] == " " else u).isalpha() and len(u) < 64:
-                piece = ("Ġ" + u[1:] if u[0] == " " else u) if u.isascii() else u.encode().decode("latin-1").translate(letters)
-                memo[u] = array(pack, [t.id for t in merge(piece)]).tobytes()
+    def _plain(self, lines: list[str]) -> list[list[int]]:
+        return [e.ids for e in self.tok.encode_batch_fast(lines, add_special_tokens=False)] if lines else []
+
+    def _learn(self, units: pa.Array) -> None:
+        letters, merge, flat, size, other = self.letters, self.tok.model.tokenize, [], [], []
+        texts = units.to_pylist()
+        for i, u in enumerate(texts):
+            word = u[1:] if u[:1] == " " else u
+            if word.isalpha() and len(u) < 64:
+                got = merge("Ġ" + word if word is not u else u) if u.isascii() else merge(u.encode().decode("latin-1").translate(letters))
+                flat += [t.id for t in got]
+                size.append(len(got))
             else:
-                other.append(u)
-        memo.update(zip(other, self._plain(other), strict=True))
-
-    def _values(self, units: list[str]) -> list[bytes]:
-        """Ids of the units, all of them remembered from here on."""
-        if len(self.memo) > MEMO:
-            self.memo, self.older = {}, self.memo
-        found = [*map(self.memo.get, units)]
-        if None in found:
-            self._learn([u for u, v in zip(units, found, strict=True) if v is None])
-            found = [*map(self.memo.__getitem__, units)]
+                other.append(i)
+                size.append(0)
+        if other:
+            rest, each = iter(self._plain([texts[i] for i in other])), []
+            size, at = np.array(size, np.int64), np.concatenate([[0], np.cumsum(size)])
+            for i, a, b in zip(other, [0, *at[other].tolist()], [*at[other].tolist(), len(flat)]):
+                own = next(rest)
+                each += [flat[a:b], own]
+                size[i] = len(own)
+            each.append(flat[at[other[-1]] :])
+            flat = [x for part in each for x in part]
+        self.known.add(units, np.array(flat, self.kind), np.array(size, np.int64))
+
+    def _places(self, units: pa.Array) -> np.ndarray:
+        """Places of the units, all of them remembered from here on."""
+        if len(self.known.units) > MEMO:
+            self.known = Units(self.kind)
+        found = self.known.places(units)
+        if (new := found < 0).any():
+            n = len(self.known.units)
+            self._learn(units.filter(pa.array(new)))
+            found[new] = np.arange(n, len(self.known.units))
         return found
 
+    def _ids(self, units: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        coded = units.dictionary_encode()
+        return self.known.ids(self._places(coded.dictionary)[coded.indices.to_numpy()])
+
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Each text's ids as little-endian integers of ``width`` bytes. Long texts are taken in parts."""
         out, marked, owner, size = [[] for _ in texts], [], [], 0
@@ -127,10 +162,10 @@ class Encoder:
                 stop = m.start() if m else len(text)
                 part, at = text[at:stop], stop
                 if not self.byte_level:
-                    out[i] += self._plain([part])
+                    out[i].append(np.array(self._plain([part])[0], self.kind).tobytes())
                 elif (line := self._marked(part)) is None:
                     head, *rest = _GAP.split(part)
-                    out[i] += self._values([head, *(" " + x for x in rest)])
+                    out[i].append(self._ids(pa.array([head, *(" " + x for x in rest)], pa.large_string()))[0].tobytes())
                 else:
                     if size >= GROUP or (out[i] and owner[-1:] != [i]):
                         self._flush(marked, owner, out)
@@ -147,19 +182,13 @@ class Encoder:
     def _flush(self, marked: list[str], owner: list[int], out: list[list[bytes]]) -> None:
         if not marked:
             return
-        coded = pc.split_pattern(pa.array(["\0".join(marked)]), "\0").flatten().dictionary_encode()
         units = np.cumsum([x.count("\0") + 1 for x in marked]) - 1
+        every, ends = self._ids(pc.split_pattern(pa.array(["\0".join(marked)], pa.large_string()), "\0").flatten())
         marked.clear()
-        values = self._values(coded.dictionary.to_pylist())
-        of, length = coded.indices.to_numpy(), np.fromiter(map(len, values), np.int64, len(values)) // self.width
-        ids, first = np.frombuffer(b"".join(values), self.kind), np.cumsum(length) - length
-        n = length[of]
-        ends = np.cumsum(n)
-        every = ids[np.repeat(first[of] - ends + n, n) + np.arange(ends[-1])]
         cut = [0, *ends[units].tolist()]
         for i, a, b in zip(owner, cut, cut[1:]):
             out[i].append(every[a:b].tobytes())
-        del coded, of, n, ends, every
+        del ends, every
         pa.default_memory_pool().release_unused()
         trim()
 
