@@ -81,13 +81,13 @@ def resident(key, make):
 SLICE = 256
 
 
-def kept_rows(docs: DataFrame, keep_texts) -> DataFrame:
+def kept_rows(docs: DataFrame, keep_texts, rows: int = SLICE) -> DataFrame:
     """The rows whose text ``keep_texts`` keeps, with all their columns.
 
     Only texts go to the workers and only truth values come back; the rows wait in the executor, which
     can spill them.
 
-    keep_texts: made on the driver; takes an Arrow column of texts on a worker, gives a list of truth values.
+    keep_texts: made on the driver; takes an Arrow column of at most ``rows`` texts on a worker, gives a list of truth values.
     """
     import pyarrow as pa
 
@@ -97,8 +97,8 @@ def kept_rows(docs: DataFrame, keep_texts) -> DataFrame:
     def verdicts(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for texts in columns:
             found: list[bool] = []
-            for k in range(0, len(texts), SLICE):
-                found += keep_texts(texts.slice(k, SLICE))
+            for k in range(0, len(texts), rows):
+                found += keep_texts(texts.slice(k, rows))
             yield pa.array(found, pa.bool_())
         trim()
 
