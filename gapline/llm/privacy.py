@@ -7,9 +7,11 @@ and features see whole segments (how many digits, how they are grouped and joine
 rules, address shape, what stands at the ends and which words come before). Dynamic programming over
 segment ends and lengths finds the best boundaries and types together.
 
-Weights come from an averaged perceptron with that same decoder, trained on lines drawn by rule from a
-fixed seed: entities in many written forms, and dates, prices, versions, times, numbers and fractions
-that are none. Nothing is learned from the table, so results don't depend on it.
+The field gives every segmentation a probability. Weights maximise the penalised likelihood of lines
+drawn by rule from a fixed seed: entities in many written forms, and dates, prices, versions, times,
+numbers and fractions that are none. The gradient is observed less expected feature counts, the latter
+by forward and backward sums over all segmentations. Nothing is learned from the table, so results
+don't depend on it.
 
 Edge cases: null and empty texts have no spans; offsets are code points, ends exclusive; spans that the
 field adds never touch a base span, and base spans always stay; repeated rows give equal results; an
@@ -21,16 +23,21 @@ from __future__ import annotations
 import hashlib
 import random
 import re
-from collections import defaultdict
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import pick
 
 KINDS = ("email", "ip", "card", "phone")
-LONGEST = 16
-ROUNDS, LINES, SEED = 8, 2500, 7
+#: Tokens and characters of the longest entity.
+LONGEST, MOST_SIGNS = 16, 320
+LINES, SEED = 1800, 7
+#: Steps of the fit, their size, and the weight of the squared penalty.
+STEPS, RATE, PENALTY = 90, 0.15, 0.5
+#: Characters before an entity in which announcing words are looked for.
+LOOK_BACK = 40
 
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _LOCAL = re.compile(r"[A-Za-z0-9._%+-]+\Z")
@@ -111,20 +118,18 @@ class Line:
     def __init__(self, text: str, start: int, end: int):
         self.text, self.start = text[start:end], start
         self.tokens = [(m.start(), m.end()) for m in _TOKEN.finditer(self.text)]
-        self.before = text[max(0, start - 40) : start].lower().split()[-3:]
-        self.memo: dict[tuple[int, int], tuple[str, ...] | None] = {}
+        self.before = text[max(0, start - LOOK_BACK) : start].lower().split()[-3:]
 
     def features(self, i: int, j: int) -> tuple[str, ...] | None:
         """Features of tokens i..j as one entity; None if no entity can look so."""
-        if (i, j) in self.memo:
-            return self.memo[i, j]
         a, b = self.tokens[i][0], self.tokens[j - 1][1]
+        begin, end = self.text[a], self.text[b - 1]
+        if b - a > MOST_SIGNS or not end.isalnum() or not (begin.isalnum() or begin in "+("):
+            return None
         s = self.text[a:b]
-        out = None
-        if (s[0].isalnum() or s[0] in "+(") and s[-1].isalnum() and ("@" in s or s[-1].isdigit()) and s.count("@") < 2:
-            out = self._features(s, self.text[a - 1] if a else " ", self.text[b] if b < len(self.text) else " ", a)
-        self.memo[i, j] = out
-        return out
+        if ("@" not in s and not end.isdigit()) or s.count("@") > 1:
+            return None
+        return self._features(s, self.text[a - 1] if a else " ", self.text[b] if b < len(self.text) else " ", a)
 
     def _features(self, s: str, left: str, right: str, a: int) -> tuple[str, ...] | None:
         groups, signs = re.findall(r"[0-9]+", s), re.sub(r"[^\W_]+", "a", s)
@@ -149,7 +154,7 @@ class Line:
             f.append("unpaired")
         if "  " in s or any(c not in " ().+-" for c in seps):
             f.append("odd")
-        cue = [w.strip(".,:;()") for w in ([*self.before, *self.text[:a].lower().split()][-3:])]
+        cue = [w.strip(".,:;()") for w in ([*self.before, *self.text[max(0, a - LOOK_BACK) : a].lower().split()][-3:])]
         for kind, words in CUES.items():
             if any(w in words for w in cue):
                 f.append(f"cue={kind}")
@@ -164,26 +169,32 @@ CUES = {
 }
 
 
+def _kinds(features: tuple[str, ...]) -> tuple[str, ...]:
+    return KINDS[:1] if features[-1] == "address" else KINDS[1:]
+
+
 class Field:
     """Weights and the decoder."""
 
     def __init__(self, weights: dict[tuple[str, str], float] | None = None):
-        self.w = weights if weights is not None else defaultdict(float)
+        self.w = weights if weights is not None else {}
+
+    def segments(self, line: Line, j: int):
+        """(first token, kind, score) of the entities that may end with token j."""
+        for i in range(max(0, j - LONGEST), j):
+            if (f := line.features(i, j)) is not None:
+                for kind in _kinds(f):
+                    yield i, kind, sum([self.w.get((kind, x), 0.0) for x in f])
 
     def decode(self, line: Line) -> list[tuple[int, int, str]]:
         """Entities (first token, end token, kind) of the best segmentation."""
-        n, w = len(line.tokens), self.w
+        n = len(line.tokens)
         best, back = [0.0] + [float("-inf")] * n, [None] * (n + 1)
         for j in range(1, n + 1):
             best[j], back[j] = best[j - 1], (j - 1, None)
-            for i in range(max(0, j - LONGEST), j):
-                f = line.features(i, j)
-                if f is None:
-                    continue
-                for kind in KINDS[:1] if f[-1] == "address" else KINDS[1:]:
-                    score = best[i] + sum([w.get((kind, x), 0.0) for x in f])
-                    if score > best[j]:
-                        best[j], back[j] = score, (i, kind)
+            for i, kind, score in self.segments(line, j):
+                if best[i] + score > best[j]:
+                    best[j], back[j] = best[i] + score, (i, kind)
         out, j = [], n
         while j:
             i, kind = back[j]
@@ -193,27 +204,86 @@ class Field:
         return out[::-1]
 
     @classmethod
-    def train(cls, lines: list[tuple[str, list[tuple[int, int, str]]]], rounds: int = ROUNDS, seed: int = SEED) -> Field:
-        """Averaged perceptron: weights move from the segments found to those that are true."""
-        field, total, turn, rnd = cls(), defaultdict(float), 0, random.Random(seed)
-        data = []
+    def train(cls, lines: list[tuple[str, list[tuple[int, int, str]]]], steps: int = STEPS, rate: float = RATE, penalty: float = PENALTY) -> Field:
+        """Ascend the penalised likelihood, all lines at once, with running means of the gradient and its square."""
+        lattice = Lattices(lines)
+        w, mean, square = np.zeros(len(lattice.names)), np.zeros(len(lattice.names)), np.zeros(len(lattice.names))
+        for t in range(1, steps + 1):
+            g = lattice.likelihood(w)[1] - penalty * w
+            mean, square = 0.9 * mean + 0.1 * g, 0.99 * square + 0.01 * g * g
+            w += rate * (mean / (1 - 0.9**t)) / (np.sqrt(square / (1 - 0.99**t)) + 1e-8)
+        return cls(dict(zip(lattice.names, w.tolist(), strict=True)))
+
+
+class Lattices:
+    """All segments of labelled lines as edges between token borders, for sums over every segmentation.
+
+    A border is a node; an outside token and every possible entity is an edge. Edges of all lines are taken
+    together, end border by end border.
+    """
+
+    def __init__(self, lines: list[tuple[str, list[tuple[int, int, str]]]]):
+        ids: dict[tuple[str, str], int] = {}
+        source, target, place, gold_of, size, flat, last, begin = [], [], [], [], [], [], [], []
+        nodes = 0
         for text, spans in lines:
             for a, b in stretches(text):
                 line = Line(text, a, b)
                 starts, ends = {s + a: k for k, (s, _) in enumerate(line.tokens)}, {e + a: k + 1 for k, (_, e) in enumerate(line.tokens)}
-                gold = [(starts[s], ends[e], kind) for s, e, kind in spans if s in starts and e in ends]
-                data.append((line, [g for g in gold if line.features(g[0], g[1]) is not None]))
-        for _ in range(rounds):
-            rnd.shuffle(data)
-            for line, gold in data:
-                turn += 1
-                found = field.decode(line)
-                for segments, sign in ((set(gold) - set(found), 1.0), (set(found) - set(gold), -1.0)):
-                    for i, j, kind in segments:
-                        for x in line.features(i, j):
-                            field.w[kind, x] += sign
-                            total[kind, x] += sign * turn
-        return cls({k: v - total[k] / (turn + 1) for k, v in field.w.items()})
+                gold = {(starts[s], ends[e], kind) for s, e, kind in spans if s in starts and e in ends}
+                gold = {g for g in gold if line.features(g[0], g[1]) is not None}
+                inside = {k for i, j, _ in gold for k in range(i, j)}
+                begin.append(nodes)
+                for j in range(1, len(line.tokens) + 1):
+                    edges = [(j - 1, None, ())]
+                    for i in range(max(0, j - LONGEST), j):
+                        if (f := line.features(i, j)) is not None:
+                            edges += [(i, kind, f) for kind in _kinds(f)]
+                    for i, kind, f in edges:
+                        source.append(nodes + i), target.append(nodes + j), place.append(j), size.append(len(f))
+                        gold_of.append((i, j, kind) in gold if kind else (j - 1) not in inside)
+                        flat += [ids.setdefault((kind, x), len(ids)) for x in f]
+                nodes += len(line.tokens) + 1
+                last.append(nodes - 1)
+        self.names, self.nodes = list(ids), nodes
+        self.source, self.target, self.gold = np.array(source, np.int64), np.array(target, np.int64), np.array(gold_of, bool)
+        self.size, self.flat = np.array(size, np.int64), np.array(flat, np.int64)
+        self.edge, self.begin, self.last = np.repeat(np.arange(len(size)), self.size), np.array(begin, np.int64), np.array(last, np.int64)
+        place = np.array(place, np.int64)
+        self.ahead = self._layers(place, self.target)
+        self.behind = self._layers(place - (self.target - self.source), self.source)[::-1]
+
+    @staticmethod
+    def _layers(place: np.ndarray, node: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """For each place along the lines: its edges sorted by node, where each node's begin, and the nodes."""
+        out = []
+        for p in np.unique(place).tolist():
+            at = np.flatnonzero(place == p)
+            at = at[np.argsort(node[at], kind="stable")]
+            first = np.flatnonzero(np.concatenate([[True], node[at][1:] != node[at][:-1]]))
+            out.append((at, first, node[at][first]))
+        return out
+
+    def scores(self, w: np.ndarray) -> np.ndarray:
+        return np.bincount(self.edge, w[self.flat], len(self.size))
+
+    def sums(self, w: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Log sums over all ways to each border, over all ways from it, and the edges' scores."""
+        score, a, b = self.scores(w), np.zeros(self.nodes), np.zeros(self.nodes)
+        for at, first, node in self.ahead:
+            a[node] = np.logaddexp.reduceat(a[self.source[at]] + score[at], first)
+        for at, first, node in self.behind:
+            b[node] = np.logaddexp.reduceat(b[self.target[at]] + score[at], first)
+        return a, b, score
+
+    def likelihood(self, w: np.ndarray) -> tuple[float, np.ndarray]:
+        """Log probability of the labels, and its gradient: features of the labels less those expected."""
+        a, b, score = self.sums(w)
+        total = np.zeros(self.nodes)
+        total[self.begin] = a[self.last]
+        whole = total[self.begin[np.searchsorted(self.begin, self.source, "right") - 1]]
+        expected = np.exp(a[self.source] + score + b[self.target] - whole)
+        return float(score[self.gold].sum() - a[self.last].sum()), np.bincount(self.flat, (self.gold - expected)[self.edge], len(self.names))
 
 
 def training_lines(n: int = LINES, seed: int = SEED) -> list[tuple[str, list[tuple[int, int, str]]]]:
@@ -275,26 +345,31 @@ def trained() -> Field:
 
 def added_spans(text: str, base: list[list[tuple[int, int]]], field: Field) -> list[tuple[int, int, int]]:
     """(kind, start, end) of what the field finds beside the base spans."""
-    taken = sorted(s for spans in base for s in spans)
+    taken = _union([s for spans in base for s in spans])
     out, k = [], 0
     for a, b in stretches(text):
         while k < len(taken) and taken[k][1] <= a:
             k += 1
-        near = []
-        for s in taken[k:]:
-            if s[0] >= b:
-                break
-            near.append(s)
-        if near and len(_digits(text[a:b])) == sum(len(_digits(text[s:e])) for s, e in _union(near)) and text.count("@", a, b) == sum(text.count("@", s, e) for s, e in _union(near)):
+        near, m = [], k
+        while m < len(taken) and taken[m][0] < b:
+            near.append(taken[m])
+            m += 1
+        if near and _marks(text[a:b]) == sum(_marks(text[s:e]) for s, e in near):
             continue  # nothing is left to explain
-        line = Line(text, a, b)
+        line, m = Line(text, a, b), 0
         for i, j, kind in field.decode(line):
             s, e = a + line.tokens[i][0], a + line.tokens[j - 1][1]
-            if not any(x < e and s < y for x, y in near):
+            while m < len(near) and near[m][1] <= s:
+                m += 1
+            if m == len(near) or near[m][0] >= e:
                 out.append((KINDS.index(kind), s, e))
     return out
 
 
+def _marks(s: str) -> int:
+    return len(_digits(s)) + s.count("@")
+
+
 def _union(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     out: list[list[int]] = []
     for a, b in sorted(spans):
@@ -313,28 +388,28 @@ def _kernel(field_in):
     def run(batches):
         field = field_in.value
         for batch in batches:
-            cols: list[list] = [[] for _ in range(7)]
+            cols: list[list] = [[] for _ in range(8)]
             for text in batch.column(1):
                 text = text.as_py() or ""
                 base = base_spans(text)
                 own = [(k, s, e) for k, spans in enumerate(base) for s, e in spans]
                 more = added_spans(text, base, field) if _MARK.search(text) else []
-                row = (*map(len, base), hashlib.sha256(named(own).encode()).hexdigest(), named(own + more), len(more))
+                row = (*map(len, base), hashlib.sha256(named(own).encode()).hexdigest(), named(own + more), len(more), len(own) + len(more))
                 for c, v in zip(cols, row, strict=True):
                     c.append(v)
-            kinds = (pa.int64(),) * 4 + (pa.string(), pa.string(), pa.int64())
-            names = ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_added"]
+            kinds = (pa.int64(),) * 4 + (pa.string(), pa.string(), pa.int64(), pa.int64())
+            names = ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_added", "n_spans"]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in zip(cols, kinds, strict=True))], names)
 
     return run
 
 
 def scan(docs: DataFrame) -> DataFrame:
-    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_added."""
+    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_added (spans beside the patterns'), n_spans (all)."""
     rows = pick(docs, "doc_id", "text")
     kind = rows.schema["doc_id"].dataType.simpleString()
     field = docs.sparkSession.sparkContext.broadcast(trained())
-    return rows.mapInArrow(_kernel(field), f"doc_id {kind}, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, spans string, n_added bigint")
+    return rows.mapInArrow(_kernel(field), f"doc_id {kind}, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, spans string, n_added bigint, n_spans bigint")
 
 
 def op10_privacy(spark, sf_dir):
