@@ -25,8 +25,8 @@ KEYS = {
 def test_planted_keys_are_candidates(name, n):
     rnd = random.Random(f"{name} {n}")
     keys = ["".join(rnd.choice(KEYS[name]) for _ in range(n)) for _ in range(200)]
-    found = sum(len(secrets.candidates(f"see {k} there", [])[0]) for k in keys)
-    assert found >= 0.93 * len(keys)
+    found = [secrets.candidates(f"see {k} there", [])[0] for k in keys]
+    assert sum(len(f) == 1 and f[0][4] > secrets.REJECT for f in found) >= 0.96 * len(keys)
 
 
 def test_planted_keys_are_found(spark):
