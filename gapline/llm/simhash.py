@@ -24,9 +24,8 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from .common import pick, resident, stored, trim
 
@@ -80,19 +79,27 @@ def unary(x: np.ndarray) -> np.ndarray:
     return (a | b) | ((a & b) << np.uint64(1))
 
 
-def _fingerprints(batches):
-    resident("fingerprints", dict)
+def fingerprint_column(text: Column) -> Column:
+    """The fingerprint as a signed long. Only texts go to the workers; other columns wait in the executor."""
+
+    def run(columns):
+        resident("fingerprints", dict)
+        for texts in columns:
+            yield pa.array(np.fromiter((fingerprint(t.as_py()) for t in texts), np.uint64, len(texts)).view(np.int64))
+        trim()
+
+    return F.arrow_udf(run, "bigint", F.ArrowUDFType.SCALAR_ITER)(text)
+
+
+def _nodes(batches):
     for batch in batches:
-        fp = np.fromiter((fingerprint(t.as_py()) for t in batch.column(1)), np.uint64, batch.num_rows)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp.view(np.int64)), pa.array(mix(fp).view(np.int64))], ["doc_id", "fp", "node"])
-    trim()
+        fp = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(mix(fp).view(np.int64)), batch.column(1)], ["fp", "node", "least"])
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
-    """doc_id, fp (the fingerprint as a signed long), node (its scattered form)."""
-    rows = pick(docs, "doc_id", "text")
-    kind = rows.schema["doc_id"].dataType.simpleString()
-    return rows.mapInArrow(_fingerprints, f"doc_id {kind}, fp bigint, node bigint")
+    """doc_id, fp (the fingerprint as a signed long)."""
+    return pick(docs, "doc_id", "text").select("doc_id", fingerprint_column(F.col("text")).alias("fp"))
 
 
 def cells(distinct: DataFrame) -> DataFrame:
@@ -197,41 +204,40 @@ def components(edges: DataFrame) -> DataFrame:
     return label
 
 
+def grouped(marks: DataFrame) -> DataFrame:
+    """fp, component_id, root for every different fingerprint of ``marks`` (doc_id, fp); component_id is the least doc_id reachable."""
+    distinct = marks.groupBy("fp").agg(F.min("doc_id").alias("least"))
+    kind = marks.schema["doc_id"].dataType.simpleString()
+    nodes = stored(distinct.mapInArrow(_nodes, f"fp bigint, node bigint, least {kind}"), "nodes")
+    roots = components(links(nodes))
+    rooted = stored(nodes.join(roots, "node", "left").select("fp", F.coalesce("root", "node").alias("root"), "least"), "rooted")
+    named = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
+    return stored(rooted.join(named, "root").select(F.col("fp").alias("at"), "component_id", "root"), "named-fingerprints")
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, fp, node, component_id, root for every row; component_id is the least doc_id reachable, root a node of the component."""
+    """doc_id, fp, component_id, root for every row; component_id is the least doc_id reachable, root a node of the component."""
     marks = stored(fingerprints(docs), "fingerprints")
-    nodes = stored(marks.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("fp").alias("fp")), "nodes")
-    roots = components(links(nodes))
-    rooted = nodes.join(roots, "node", "left").select("node", F.coalesce("root", "node").alias("root"), "least")
-    rooted = stored(rooted, "rooted")
-    named = stored(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "named")
-    of_node = stored(rooted.join(named, "root").select(F.col("node").alias("at"), "component_id", "root"), "named-nodes")
-    return marks.join(of_node, F.col("node") == F.col("at")).select("doc_id", "fp", "node", "component_id", "root")
+    return marks.join(grouped(marks), F.col("fp") == F.col("at")).select("doc_id", "fp", "component_id", "root")
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
     """One document of each group, with all its columns: that of least doc_id, null last.
 
-    Among rows with the same doc_id and fingerprint any one stays.
+    Rows are written once with their fingerprint and a number; what to keep is decided on those alone, and
+    texts move once, to the numbers that stay. Among rows with the same doc_id and fingerprint the one of
+    least number stays.
     """
     at = docs.columns
     bare = docs.toDF(*(f"_{i}" for i in range(len(at))))
-    id_ = f"_{at.index('doc_id')}"
-    order = F.struct(F.col("doc_id").isNull(), F.col("doc_id").alias("id"), F.col("node").alias("at"))
-    keep = stored(near_duplicates(docs).groupBy("root").agg(F.min(order).alias("keep")).select("keep.id", "keep.at"), "kept")
-    place = at.index("text")
-
-    def run(batches):
-        resident("fingerprints", dict)
-        for batch in batches:
-            fp = np.fromiter((fingerprint(t.as_py()) for t in batch.column(place)), np.uint64, batch.num_rows)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(mix(fp).view(np.int64))], [*batch.schema.names, "node"])
-        trim()
-
-    marked = bare.mapInArrow(run, T.StructType([*bare.schema.fields, T.StructField("node", T.LongType())]))
-    chosen = marked.join(keep, (F.col("node") == F.col("at")) & F.col(id_).eqNullSafe(F.col("id")))
-    chosen = chosen.dropDuplicates([id_, "node"])
-    return chosen.select(*(F.col(f"_{i}").alias(c) for i, c in enumerate(at)))
+    marked = stored(bare.withColumns({"fp": fingerprint_column(F.col(f"_{at.index('text')}")), "row": F.monotonically_increasing_id()}), "marked")
+    marks = marked.select(F.col(f"_{at.index('doc_id')}").alias("doc_id"), "fp", "row")
+    order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
+    chosen = marks.join(grouped(marks), F.col("fp") == F.col("at")).groupBy("root").agg(F.min(order).alias("keep"))
+    keep = stored(chosen.select(F.col("keep.row").alias("kept")), "kept")
+    # numbers are unique, so a hash of one side's is of even parts, and texts needn't be sorted
+    here = marked.join(keep.hint("shuffle_hash"), F.col("row") == F.col("kept"), "left_semi")
+    return here.select(*(F.col(f"_{i}").alias(c) for i, c in enumerate(at)))
 
 
 def op7_simhash(spark, sf_dir):
