@@ -42,10 +42,12 @@ def usable(df: DataFrame) -> DataFrame:
     return rows.where(F.col("vec_id").isNotNull() & e.isNotNull() & fine & F.exists(e, lambda x: x != 0))
 
 
+@np.errstate(over="ignore", invalid="ignore")
 def pack(ids: np.ndarray, x: np.ndarray) -> tuple:
     """One block's columns after ``dim``."""
     wide = x.astype(np.float64)
     scale = np.abs(wide).max(1) / 127.0
+    scale = np.where(scale > 0, scale, 1.0)  # the least doubles over 127 are zero; such rows get codes of zero
     codes = np.rint(wide / scale[:, None]).astype(np.int8)
     back = codes * scale[:, None]
     norm = lambda v: np.sqrt((v * v).sum(1))
@@ -124,17 +126,18 @@ class Heaps:
         self.kth[self.q[last]] = self.score[last]
 
 
+@np.errstate(over="ignore", invalid="ignore")
 def tile(a: Block, lo: int, hi: int, b: Block, heaps: Heaps) -> None:
     """Queries lo..hi of block a against block b."""
     dim = a.x.shape[1]
     code = sum((a.codes[lo:hi, d : d + EXACT] @ b.codes[:, d : d + EXACT].T).astype(np.float64) for d in range(0, dim, EXACT)) * a.scale[lo:hi, None] * b.scale
     slack = (a.coded[lo:hi, None] * b.lost + a.lost[lo:hi, None] * b.norm) * (1 + 1e-9) + (1e-12 + dim * 2.0**-52) * a.norm[lo:hi, None] * b.norm
     own = a.ids[lo:hi, None] == b.ids
-    low = np.where(own, -np.inf, code - slack)
+    low = np.where(own | np.isnan(code - slack), -np.inf, code - slack)  # bounds of very large values may overflow; they then drop nothing
     floor = heaps.kth[lo:hi]
     if low.shape[1] >= heaps.k:
         floor = np.maximum(floor, np.partition(low, low.shape[1] - heaps.k, axis=1)[:, low.shape[1] - heaps.k])
-    i, j = np.nonzero((code + slack >= floor[:, None]) & ~own)
+    i, j = np.nonzero(~(code + slack < floor[:, None]) & ~own)
     score = np.zeros(len(i))
     for d in range(dim):
         score += a.x[lo + i, d].astype(np.float64) * b.x[j, d].astype(np.float64)

@@ -12,12 +12,12 @@ A shard is one file. Its records, each followed by one newline byte, are
 so a reader goes from the footer to the index, asks the filter, finds the block by binary search in
 the index and the key by binary search over the block's restarts.
 
-Documents are dealt by ranges of doc_id, so shard order is key order. Files are written by Spark's own
+Documents are dealt by ranges of doc_id (and of a hash within one), so shard order is key order. Files are written by Spark's own
 text writer, record by record, and so by its commit protocol: a lost task leaves nothing behind. They
 are read whole as binary files; shards are sized (``SHARD_MB`` of text) so that one fits a task.
 
 Edge cases: null doc_ids come first; null and empty texts hold the end id alone; rows that repeat a
-doc_id are all stored, those with equal ids in the order of their texts; an empty table makes no rows.
+doc_id are all stored, in the order of a hash of their texts; an empty table makes no rows.
 """
 
 from __future__ import annotations
@@ -391,8 +391,10 @@ def _shard_writer(vocabulary: str, end_id: int):
 def write_shards(docs: DataFrame, path: str, vocabulary: str = VOCABULARY, end_id: int = END_ID) -> str:
     """Encode every document and write the shards to a folder."""
     rows = pick(docs, "doc_id", "text")
-    rows = rows.repartitionByRange(parts_for(rows, SHARD_MB), "doc_id").sortWithinPartitions("doc_id", "text")
-    records = rows.mapInArrow(_shard_writer(vocabulary, end_id), "record binary")
+    # rows that share a doc_id are told apart by a hash and a number, so that a hot one is spread over shards
+    order = ["doc_id", F.xxhash64("text").alias("spread"), F.monotonically_increasing_id().alias("row")]
+    rows = rows.select(order[0], "text", *order[1:]).repartitionByRange(parts_for(rows, SHARD_MB), "doc_id", "spread", "row")
+    records = rows.sortWithinPartitions("doc_id", "spread", "row").select("doc_id", "text").mapInArrow(_shard_writer(vocabulary, end_id), "record binary")
     records.select(F.col("record").cast("string").alias("value")).write.option("lineSep", "\n").text(path)
     return path
 

@@ -53,3 +53,22 @@ def test_long_vectors_keep_ties(dim):
     for first in (100, 0):
         neighbours.tile(block([1000], q[None]), 0, 1, block(range(first, first + 100), x[first : first + 100]), heaps)
     assert heaps.id.tolist() == list(range(20))
+
+
+def test_mixed_lengths_clashing_columns_and_extreme_values(spark):
+    rng = np.random.default_rng(9)
+    rows = [(i, [float(x) for x in rng.normal(0, 1, (3, 7)[i % 2])]) for i in range(70)]
+    rows += [(80, [1e200, -1e200, 3.0]), (81, [1e200, 1e199, 1.0]), (82, [5e-324, 0.0, 0.0]), (100, [5e-324, 1e-320, 0.0]), (40, rows[40][1]), (3, rows[3][1])]
+    df = spark.createDataFrame([(*r, 1, 2, "x") for r in rows], "vec_id bigint, embedding array<double>, block bigint, dim int, score string").repartition(3)
+    got = {}
+    for r in neighbours.nearest(df, 6).orderBy("query_id", "rank").collect():
+        got.setdefault(r["query_id"], []).append((r["vec_id"], r["score"]))
+    for q, v in {r[0]: r[1] for r in rows if r[0] % 20 == 0}.items():
+        want = []
+        for j, w in rows:
+            if j != q and len(w) == len(v):
+                score = 0.0
+                for x, y in zip(v, w):
+                    score += x * y
+                want.append((-score, j))
+        assert got[q] == [(j, -s) for s, j in sorted(want)[:6]], q
