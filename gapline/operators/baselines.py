@@ -3,152 +3,252 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gapline.functions.arrays import best_cut, label
+from gapline.operators.slices import PLACES, halo, own, running_sums, small
 from gapline.operators.split import window_arrays
+from gapline.session import written
 
 #: One-sided normal quantiles of the levels 0.1, 0.01 and 0.001 (fixed values).
 QUANTILES = {0.1: 1.2816, 0.01: 2.3263, 0.001: 3.0902}
 
 
 def _lloyd(win: Column, start: Column, max_iter: int) -> Column:
-    """struct(bar, iters, sse): 2-means in one dimension is a threshold; a step moves it to the middle of the means on both sides."""
+    """struct(bar, iters, done): 2-means in one dimension is a threshold; a step moves it to the middle of the means on both sides."""
 
     def step(s: Column, _: Column) -> Column:
         low, high = F.filter(win, lambda g: g <= s["bar"]), F.filter(win, lambda g: g > s["bar"])
         total = lambda a: F.aggregate(a, F.lit(0).cast("bigint"), lambda t, g: t + g)
         to = (total(low) / F.size(low) + total(high) / F.size(high)) / 2
-        stop = s["done"] | (F.size(low) == 0) | (F.size(high) == 0)
+        stop = (F.size(low) == 0) | (F.size(high) == 0)
         moved = F.when(stop, s["bar"]).otherwise(to)
-        return F.struct(moved.alias("bar"), (s["iters"] + F.when(s["done"], 0).otherwise(1)).alias("iters"), (stop | (moved == s["bar"])).alias("done"))
+        one = F.struct(moved.alias("bar"), (s["iters"] + 1).alias("iters"), (stop | (moved == s["bar"])).alias("done"))
+        return F.when(s["done"], s).otherwise(one)
 
     first = F.struct(start.cast("double").alias("bar"), F.lit(0).alias("iters"), F.lit(False).alias("done"))
     return F.aggregate(F.sequence(F.lit(1), F.lit(max_iter)), first, step)
 
 
-def lloyd(gaps: DataFrame, w: int, init: str = "minmax", max_iter: int = 20, seed: int = 0) -> DataFrame:
-    """sensor, pos, gap, label, iters: 2-means on each window. init: minmax, first_two, quantile or random (two draws by seed)."""
+#: Fixed values of the generator that random starts are drawn by, from place and seed.
+DRAW = (48271, 69621, 2147483647)
+
+
+def lloyd(gaps: DataFrame, w: int, init: str = "minmax", max_iter: int | None = None, seed: int = 0) -> DataFrame:
+    """sensor, pos, gap, label, iters, bar, win: 2-means on each window. init: minmax, first_two, quantile or random (two draws by seed).
+
+    Without ``max_iter`` a window is iterated until it is stable: each step but the last lowers the squares,
+    so w + 1 steps always reach that.
+    """
     rows = window_arrays(gaps, w)
     at = lambda i: F.element_at("win", i)
+    quarter = lambda q: F.element_at(F.array_sort("win"), F.expr(f"cast(floor((size(win) - 1) * {q}) as int) + 1"))
+    draw = lambda k: at((F.pmod(F.pmod(F.col("pos") * DRAW[0] + (seed * 2 + k + 1) * DRAW[1], F.lit(DRAW[2])), F.size("win")) + 1).cast("int"))
     mean2 = {
         "minmax": (F.array_min("win") + F.array_max("win")) / 2,
         "first_two": (at(1) + F.coalesce(F.try_element_at("win", F.lit(2)), at(1))) / 2,
-        "quantile": (F.element_at(F.array_sort("win"), F.expr("cast(floor((size(win) - 1) * 0.25) as int) + 1")) + F.element_at(F.array_sort("win"), F.expr("cast(floor((size(win) - 1) * 0.75) as int) + 1"))) / 2,
-        "random": sum(F.element_at("win", (F.pmod(F.xxhash64("sensor", "pos", F.lit(seed + k)), F.size("win")) + 1).cast("int")) for k in (0, 10_007)) / 2,
+        "quantile": (quarter(0.25) + quarter(0.75)) / 2,
+        "random": (draw(0) + draw(1)) / 2,
     }[init]
-    rows = rows.withColumn("b", _lloyd(F.col("win"), mean2, max_iter))
+    rows = rows.withColumn("b", _lloyd(F.col("win"), mean2, max_iter or w + 1))
     split = (F.array_max("win") > F.col("b.bar")) & (F.array_min("win") <= F.col("b.bar"))
-    return rows.select("sensor", "pos", "gap", F.when(split & (F.col("gap") > F.col("b.bar")), "S").otherwise("C").alias("label"), F.col("b.iters").alias("iters"), F.when(split, F.col("b.bar")).alias("bar"), "win")
+    label_ = F.when(split & (F.col("gap") > F.col("b.bar")), "S").otherwise("C")
+    return rows.select("sensor", "pos", "gap", label_.alias("label"), F.col("b.iters").alias("iters"), F.when(split, F.col("b.bar")).alias("bar"), "win")
 
 
 def sse(win: Column, bar: Column) -> Column:
-    """Squares within both sides of a threshold."""
+    """Squares within both sides of a threshold; all in one cluster where it is null. Sums are whole numbers of 38 digits."""
 
     def side(keep) -> Column:
         a = F.filter(win, keep)
-        n, x, xx = F.size(a), F.aggregate(a, F.lit(0.0), lambda t, g: t + g), F.aggregate(a, F.lit(0.0), lambda t, g: t + g * g.cast("double"))
-        return F.when(n > 0, xx - x * x / n).otherwise(0.0)
+        whole = lambda f: F.aggregate(a, F.lit(0).cast("decimal(38,0)"), lambda t, g: (t + f(g.cast("decimal(18,0)"))).cast("decimal(38,0)"))
+        x = whole(lambda g: g).cast("double")
+        return F.when(F.size(a) > 0, whole(lambda g: g * g).cast("double") - x * x / F.size(a)).otherwise(0.0)
 
+    bar = F.coalesce(bar.cast("double"), F.lit(float("inf")))
     return side(lambda g: g <= bar) + side(lambda g: g > bar)
 
 
+def _over(bar: str | Column) -> Column:
+    bar = F.col(bar) if isinstance(bar, str) else bar
+    return F.size(F.filter("win", lambda g: g > bar))
+
+
+#: By how much squares must exceed the exact cut's to count as worse: double rounding stays below.
+SLACK = 1e-6
+
+
 def lloyd_vs_exact(gaps: DataFrame, w: int, init: str = "minmax") -> DataFrame:
-    """Per sensor: windows, windows where Lloyd ends with the exact cut's partition, mean and largest number of steps."""
+    """Per sensor: windows, windows where Lloyd ends with the exact cut's partition, windows where its squares are worse, mean and largest number of steps, values scanned a window by Lloyd and by the exact scan."""
     rows = lloyd(gaps, w, init).withColumn("cut", best_cut(F.col("win"))["cut"])
-    over = lambda bar: F.size(F.filter("win", lambda g: g > bar))
-    same = F.coalesce((over(F.col("bar")) == over(F.col("cut"))).cast("int"), (F.col("bar").isNull() & F.col("cut").isNull()).cast("int"))
-    return rows.groupBy("sensor").agg(F.count(F.lit(1)).alias("windows"), F.sum(same).alias("same"), F.round(F.avg("iters"), 6).alias("mean_iters"), F.max("iters").alias("max_iters"))
+    same = F.coalesce((_over("bar") == _over("cut")).cast("int"), (F.col("bar").isNull() & F.col("cut").isNull()).cast("int"))
+    worse = (sse(F.col("win"), F.col("bar")) > sse(F.col("win"), F.col("cut")) * (1 + SLACK) + SLACK).cast("int")
+    n = F.size("win")
+    return rows.groupBy("sensor").agg(
+        F.count(F.lit(1)).alias("windows"), F.sum(same).alias("same"), F.sum(worse).alias("worse"), F.round(F.avg("iters"), 6).alias("mean_iters"), F.max("iters").alias("max_iters"),
+        F.round(F.avg(F.col("iters") * n), 6).alias("scanned_lloyd"), F.round(F.avg(n), 6).alias("scanned_exact"),
+    )
 
 
 def init_sensitivity(gaps: DataFrame, w: int, seeds: int = 5) -> DataFrame:
-    """Share of windows in which random starts end in unequal partitions, per sensor."""
-    runs = [lloyd(gaps, w, "random", seed=s).select("sensor", "pos", F.size(F.filter("win", lambda g: g > F.col("bar"))).alias("over")) for s in range(seeds)]
-    every = runs[0]
-    for r in runs[1:]:
-        every = every.unionByName(r)
-    spread = every.groupBy("sensor", "pos").agg((F.max("over") != F.min("over")).cast("int").alias("unequal"))
-    return spread.groupBy("sensor").agg(F.round(F.avg("unequal"), 6).alias("share"))
+    """Per sensor over random starts: share of windows whose partitions differ between seeds, share of runs with worse squares than the exact cut, largest relative spread of squares."""
+    runs = [lloyd(gaps, w, "random", seed=k).withColumn("seed", F.lit(k)) for k in range(seeds)]
+    every = reduce(DataFrame.unionByName, runs).withColumn("cut", best_cut(F.col("win"))["cut"])
+    each = every.select("sensor", "pos", F.coalesce(_over("bar"), F.lit(0)).alias("over"), sse(F.col("win"), F.col("bar")).alias("d"), sse(F.col("win"), F.col("cut")).alias("best"))
+    spread = each.groupBy("sensor", "pos").agg(
+        (F.max("over") != F.min("over")).cast("int").alias("unequal"), F.sum((F.col("d") > F.col("best") * (1 + SLACK) + SLACK).cast("int")).alias("worse"),
+        F.when(F.max("best") > 0, (F.max("d") - F.min("d")) / F.max("best")).otherwise(0.0).alias("spread"),
+    )
+    return spread.groupBy("sensor").agg(F.round(F.avg("unequal"), 6).alias("unequal"), F.round(F.sum("worse") / F.count(F.lit(1)) / seeds, 6).alias("worse"), F.round(F.max("spread"), 4).alias("most_spread"))
+
 
+def lloyd_static(gaps: DataFrame, by: str = "sensor", max_iter: int | None = None) -> DataFrame:
+    """by, bar, iters: 2-means over all gaps of each series, until stable; each step is one aggregation of the counted gaps.
 
-def lloyd_static(gaps: DataFrame, by: str = "sensor", max_iter: int = 50) -> DataFrame:
-    """2-means over all gaps of each sensor; each step is one aggregation, and only thresholds are carried over (in the shared checkpoint folder where one is set)."""
+    Only thresholds are carried over, a row a series, by a table in the shared folder.
+    """
     counts = gaps.groupBy(by, "gap").agg(F.count(F.lit(1)).alias("k"))
     bars = counts.groupBy(by).agg(((F.min("gap") + F.max("gap")) / 2).alias("bar")).withColumn("iters", F.lit(0)).withColumn("done", F.lit(False))
-    spark = gaps.sparkSession
-    for _ in range(max_iter):
-        low = F.col("gap") <= F.col("bar")
-        mean = lambda side: F.sum(F.when(side, F.col("gap") * F.col("k"))) / F.sum(F.when(side, F.col("k")))
-        moved = counts.join(bars, by).groupBy(by, "bar", "iters", "done").agg(((mean(low) + mean(~low)) / 2).alias("to"))
+    low, step = F.col("gap") <= F.col("bar"), 0
+    mean = lambda side: F.sum(F.when(side, F.col("gap") * F.col("k"))) / F.sum(F.when(side, F.col("k")))
+    while max_iter is None or step < max_iter:
+        step += 1
+        moved = counts.join(small(bars) if step > 1 else bars, by).groupBy(by, "bar", "iters", "done").agg(((mean(low) + mean(~low)) / 2).alias("to"))
         to = F.coalesce(F.when(F.col("done"), F.col("bar")).otherwise(F.col("to")), F.col("bar"))
         bars = moved.select(by, to.alias("bar"), (F.col("iters") + (~F.col("done")).cast("int")).alias("iters"), (F.col("done") | (to == F.col("bar"))).alias("done"))
-        bars = bars.checkpoint() if spark.sparkContext._jsc.sc().getCheckpointDir().isDefined() else bars.persist()
+        bars = written(bars, "thresholds")
         if not bars.where("not done").take(1):
             break
     return bars.select(by, F.round("bar", 6).alias("bar"), "iters")
 
 
+def shift_scores(gaps: DataFrame, w: int, p: tuple[str, ...] = ("rank", "normal", "mean_se")) -> DataFrame:
+    """sensor, pos, gap and, for each reading of the test, a number that is compared with a level.
+
+    share: of the window's gaps those at least as large, 1 where the gap isn't above their mean. z_normal, z_mean_se: the
+    gap's distance from the mean in deviations and in standard errors, null where there is no deviation.
+    """
+    rows, order = halo(gaps.select("sensor", "pos", "gap"), w - 1)
+    frame = order.rowsBetween(1 - w, 0)
+    sums = {"n": F.lit(1), "x": F.col("gap"), "xx": F.col("gap").cast("decimal(38,0)") * F.col("gap")}
+    seen = rows.withColumns({name: F.sum(e).over(frame) for name, e in sums.items()} | ({"win": F.collect_list("gap").over(frame)} if "rank" in p else {}))
+    seen = own(seen).withColumn("n", F.col("n").cast("bigint"))
+    out = []
+    if "rank" in p:
+        share = F.size(F.filter("win", lambda x: x >= F.col("gap"))) / F.size("win")
+        mean = F.aggregate("win", F.lit(0.0), lambda t, g: t + g) / F.size("win")
+        out.append(F.when(F.col("gap") > mean, share).otherwise(1.0).alias("share"))
+    if set(p) - {"rank"}:
+        # n (n - 1) times the variance, and n times the distance, from whole numbers
+        seen = seen.withColumns({"spread": (F.col("n") * F.col("xx") - F.col("x").cast("decimal(38,0)") * F.col("x")).cast("double"), "off": (F.col("n") * F.col("gap") - F.col("x")).cast("double")})
+        deviation = F.sqrt(F.col("spread") / (F.col("n") * (F.col("n") - 1)))
+        usable = (F.col("n") > 1) & (F.col("spread") > 0)
+        out.append(F.when(usable, F.col("off") / F.col("n") / deviation).alias("z_normal"))
+        out.append(F.when(usable, F.col("off") / F.col("n") / (deviation / F.sqrt(F.col("n")))).alias("z_mean_se"))
+    return seen.select("sensor", "pos", "gap", *out)
+
+
+def shift_label(alpha: float, p: str) -> Column:
+    """The label by one reading and level of the scores."""
+    hit = F.col("share") < alpha if p == "rank" else F.col(f"z_{p}") > QUANTILES[alpha]
+    return F.when(hit, "S").otherwise("C")
+
+
 def mean_shift(gaps: DataFrame, w: int, alpha: float, p: str = "rank") -> DataFrame:
     """S if the one-sided p-value of the gap in its window is below alpha. rank: share of window gaps at least as large (and above the mean); normal: by deviations; mean_se: by standard errors."""
-    frame = Window.partitionBy("sensor").orderBy("pos").rowsBetween(1 - w, 0)
-    if p == "rank":
-        rows = window_arrays(gaps, w)
-        share = F.size(F.filter("win", lambda x: x >= F.col("gap"))) / F.size("win")
-        rows = rows.withColumn("s", (share < alpha) & (F.col("gap") > F.aggregate("win", F.lit(0.0), lambda t, g: t + g) / F.size("win")))
-        return rows.select("sensor", "pos", "gap", F.when(F.col("s"), "S").otherwise("C").alias("label"))
-    n, x, xx = (F.sum(e).over(frame) for e in (F.lit(1), F.col("gap"), F.col("gap").cast("decimal(38,0)") * F.col("gap")))
-    spread = (F.col("n") * F.col("xx") - F.col("x").cast("decimal(38,0)") * F.col("x")).cast("double")  # n (n - 1) times the variance
-    off = (F.col("n") * F.col("gap") - F.col("x")).cast("double")  # n times the deviation
-    rows = gaps.select("sensor", "pos", "gap", n.cast("bigint").alias("n"), x.alias("x"), xx.alias("xx")).withColumns({"spread": spread, "off": off})
-    deviation = F.sqrt(F.col("spread") / (F.col("n") * (F.col("n") - 1)))
-    z = F.col("off") / F.col("n") / (deviation if p == "normal" else deviation / F.sqrt(F.col("n")))
-    return rows.select("sensor", "pos", "gap", F.when((F.col("n") > 1) & (F.col("spread") > 0) & (z > QUANTILES[alpha]), "S").otherwise("C").alias("label"))
-
-
-def running_mean(gaps: DataFrame, factor: float = 2.0) -> DataFrame:
-    """S if the gap is above ``factor`` times the mean of the gaps before it."""
-    before = Window.partitionBy("sensor").orderBy("pos").rowsBetween(Window.unboundedPreceding, -1)
-    rows = gaps.select("sensor", "pos", "gap", F.sum("gap").over(before).alias("x"), F.count("gap").over(before).alias("n"))
-    return rows.select("sensor", "pos", "gap", F.when(F.col("gap") * F.col("n") > F.col("x") * factor, "S").otherwise("C").alias("label"))
-
-
-def cusum(gaps: DataFrame, k: float = 0.5, h: float = 2.0) -> DataFrame:
-    """Upper chart on gaps in units of the running mean: the sum of (gap / mean - 1 - k), never below zero; above h it signals S and starts anew. Never below zero and reset make it sequential, so it folds over each sensor's ordered array."""
-    before = Window.partitionBy("sensor").orderBy("pos").rowsBetween(Window.unboundedPreceding, -1)
-    rows = gaps.select("sensor", "pos", "gap", (F.col("gap") / F.avg("gap").over(before)).alias("ratio"))
-    each = rows.groupBy("sensor").agg(F.array_sort(F.collect_list(F.struct("pos", "gap", "ratio"))).alias("xs"))
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            for sensor, xs in zip(pdf["sensor"], pdf["xs"], strict=True):
-                s, out = 0.0, []
-                for x in xs:
-                    s = max(0.0, s + ((x["ratio"] if x["ratio"] is not None else 1.0) - 1.0 - k))
-                    out.append("S" if s > h else "C")
-                    s = 0.0 if s > h else s
-                yield pd.DataFrame({"sensor": sensor, "pos": [x["pos"] for x in xs], "gap": [x["gap"] for x in xs], "label": out})
-
-    return each.mapInPandas(run, "sensor string, pos bigint, gap bigint, label string")
+    return shift_scores(gaps, w, (p,)).select("sensor", "pos", "gap", shift_label(alpha, p).alias("label"))
 
 
-def macro_bar(centres: np.ndarray, weights: np.ndarray, macro: str = "lloyd") -> float:
-    """Threshold of the weighted 2-means of micro-cluster centres: Lloyd from the ends, or the exact cut."""
+def _past(gaps: DataFrame, places: int) -> DataFrame:
+    """sensor, pos, gap, x, n: sum and number of the gaps before each, by slices of places."""
+    sums = running_sums(gaps.select("sensor", "pos", "gap"), {"x": F.col("gap"), "n": F.lit(1)}, ["pos"], F.expr(f"(pos - 1) div {places}"))
+    return sums.withColumns({"x": F.col("x") - F.col("gap"), "n": F.col("n") - 1})
+
+
+def running_mean(gaps: DataFrame, factor: float = 2.0, places: int = PLACES) -> DataFrame:
+    """S if the gap is above ``factor`` times the mean of the gaps before it; the first is C."""
+    above = (F.col("n") > 0) & (F.col("gap") * F.col("n") > F.col("x") * factor)
+    return _past(gaps, places).select("sensor", "pos", "gap", F.when(above, "S").otherwise("C").alias("label"))
+
+
+#: Thousandths in which charts count.
+UNIT = 1000
+
+
+def chart(steps: np.ndarray, start: np.ndarray, h: int) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Ends of a chart that begins at each of ``start``, and for the steps whether it signals, start by start.
+
+    Starts that meet go on as one, and all meet where the sum falls to zero or signals.
+    """
+    lanes, of = np.unique(start, return_inverse=True)
+    signals = []
+    for x in steps.tolist():
+        lanes = np.maximum(lanes + x, 0)
+        hit = lanes > h
+        signals.append(hit[of])
+        lanes = np.where(hit, 0, lanes)
+        if len(lanes) > 1:
+            lanes, to = np.unique(lanes, return_inverse=True)
+            of = to[of]
+    return lanes[of], signals
+
+
+def cusum(gaps: DataFrame, k: float = 0.5, h: float = 2.0, places: int = PLACES) -> DataFrame:
+    """Upper chart on gaps in units of the mean before them: the sum of (gap / mean - 1 - k), never below zero; above h it signals S and starts anew.
+
+    Sums are whole thousandths (each step rounded down), so a chart has h * 1000 + 1 states. Chunks of places
+    are run from every state at once, their state maps are composed, one row a chunk, and then each chunk
+    is run from the state it begins in; so a long sensor is many tasks.
+    """
+    top, drift = int(h * UNIT), int((1 + k) * UNIT)
+    share = F.expr(f"cast(cast(gap as decimal(19,0)) * cast(n as decimal(15,0)) * {UNIT} as decimal(38,0)) div x")
+    step = F.least(F.when(F.col("x") > 0, share).otherwise(F.lit(UNIT)), F.lit(1 << 40)) - drift
+    rows = _past(gaps, places).select("sensor", "pos", "gap", step.alias("step"), F.expr(f"(pos - 1) div {places}").alias("chunk"))
+
+    def maps(table: pa.Table) -> pa.Table:
+        table = table.sort_by("pos")
+        ends, _ = chart(table["step"].to_numpy(), np.arange(top + 1), top)
+        ends = ends[:1] if (ends == ends[0]).all() else ends
+        return pa.table({"sensor": table["sensor"].slice(0, 1), "chunk": table["chunk"].slice(0, 1), "ends": pa.array([ends.tolist()], pa.list_(pa.int64()))})
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("pos")
+        _, signals = chart(table["step"].to_numpy(), table["begin"].to_numpy()[:1], top)
+        labels = np.where(np.array([s[0] for s in signals], bool), "S", "C")
+        return table.select(["sensor", "pos", "gap"]).append_column("label", pa.array(labels.tolist(), pa.string()))
+
+    def compose(table: pa.Table) -> pa.Table:
+        table = table.sort_by("chunk")
+        begin, state = [], 0
+        for ends in table["ends"].to_pylist():
+            begin.append(state)
+            state = ends[state if len(ends) > 1 else 0]
+        return table.select(["sensor", "chunk"]).append_column("begin", pa.array(begin, pa.int64()))
+
+    mapped = rows.groupBy("sensor", "chunk").applyInArrow(maps, "sensor string, chunk bigint, ends array<bigint>")
+    begins = mapped.groupBy("sensor").applyInArrow(compose, "sensor string, chunk bigint, begin bigint")
+    return rows.join(begins, ["sensor", "chunk"]).groupBy("sensor", "chunk").applyInArrow(run, "sensor string, pos bigint, gap bigint, label string")
+
+
+def macro_step(centres: np.ndarray, weights: np.ndarray, macro: str = "lloyd") -> tuple[float, int]:
+    """Threshold of the weighted 2-means of micro-cluster centres, and its iterations: Lloyd from the ends until stable, or the exact cut."""
     order = np.argsort(centres)
     c, w = centres[order], weights[order]
     if len(c) < 2 or c[0] == c[-1]:
-        return math.inf
+        return math.inf, 0
     n, x = np.cumsum(w), np.cumsum(w * c)
     if macro == "exact":
         score = (x[:-1] - n[:-1] * x[-1] / n[-1]) ** 2 / (n[:-1] * (n[-1] - n[:-1]))
         k = int(np.argmax(score))
-        return (c[k] + c[k + 1]) / 2
+        return (c[k] + c[k + 1]) / 2, 1
     bar = (c[0] + c[-1]) / 2
-    for _ in range(100):
+    for steps in range(1, len(c) + 2):  # a partition never comes back, so there are at most as many steps
         k = int(np.searchsorted(c, bar, "right"))
         if k in (0, len(c)):
             break
@@ -156,7 +256,11 @@ def macro_bar(centres: np.ndarray, weights: np.ndarray, macro: str = "lloyd") ->
         if to == bar:
             break
         bar = to
-    return bar
+    return bar, steps
+
+
+def macro_bar(centres: np.ndarray, weights: np.ndarray, macro: str = "lloyd") -> float:
+    return macro_step(centres, weights, macro)[0]
 
 
 class MicroClusters:
@@ -192,8 +296,11 @@ class MicroClusters:
                 f = np.delete(f, order[j + 1], 0)
         self.f = np.concatenate([f, new])
 
+    def step(self, macro: str) -> tuple[float, int]:
+        return macro_step(self.f[:, 1] / self.f[:, 0], self.f[:, 0], macro)
+
     def bar(self, macro: str) -> float:
-        return macro_bar(self.f[:, 1] / self.f[:, 0], self.f[:, 0], macro)
+        return self.step(macro)[0]
 
 
 class Node:
@@ -289,31 +396,44 @@ class ClusterTree:
             self.root.f = np.stack([self._joined(self._aged(self._entries(p))) for p in pair])
             self.root.child = pair
 
-    def bar(self, macro: str) -> float:
+    def step(self, macro: str) -> tuple[float, int]:
         f = self._aged(self.pool[: self.used])
         f = f[f[:, 0] > 1e-9]
-        return macro_bar(f[:, 1], f[:, 0], macro)
+        return macro_step(f[:, 1], f[:, 0], macro)
+
+    def bar(self, macro: str) -> float:
+        return self.step(macro)[0]
 
 
 def _sequential(gaps: DataFrame, make, macro: str) -> DataFrame:
-    """State reaches back over the whole history, so a sensor is one task."""
+    """sensor, pos, gap, label, steps. State reaches back over the whole history, so a sensor is one task."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf, model, out = pdf.sort_values("pos"), make(), []
         for now, g in enumerate(pdf["gap"].astype(float).tolist(), 1):
             model.push(g, now)
-            out.append("S" if g > model.bar(macro) else "C")
-        return pdf[["sensor", "pos", "gap"]].assign(label=out)
+            bar, steps = model.step(macro)
+            out.append(("S" if g > bar else "C", steps))
+        return pdf[["sensor", "pos", "gap"]].assign(label=[x[0] for x in out], steps=[x[1] for x in out])
 
-    return gaps.select("sensor", "pos", "gap").groupBy("sensor").applyInPandas(run, "sensor string, pos bigint, gap bigint, label string")
+    return gaps.select("sensor", "pos", "gap").groupBy("sensor").applyInPandas(run, "sensor string, pos bigint, gap bigint, label string, steps int")
 
 
-def clustream(gaps: DataFrame, h: int, k: int = 100, t: float = 2.0, macro: str = "lloyd") -> DataFrame:
+def clustream_steps(gaps: DataFrame, h: int, k: int = 100, t: float = 2.0, macro: str = "lloyd") -> DataFrame:
+    """Labels, with the macro step's iterations."""
     return _sequential(gaps, lambda: MicroClusters(h, k, t), macro)
 
 
-def clustree(gaps: DataFrame, h: int, height: int = 8, decay: float | None = None, macro: str = "lloyd") -> DataFrame:
+def clustree_steps(gaps: DataFrame, h: int, height: int = 8, decay: float | None = None, macro: str = "lloyd") -> DataFrame:
     return _sequential(gaps, lambda: ClusterTree(h, height, decay), macro)
 
 
+def clustream(gaps: DataFrame, h: int, k: int = 100, t: float = 2.0, macro: str = "lloyd") -> DataFrame:
+    return clustream_steps(gaps, h, k, t, macro).drop("steps")
+
+
+def clustree(gaps: DataFrame, h: int, height: int = 8, decay: float | None = None, macro: str = "lloyd") -> DataFrame:
+    return clustree_steps(gaps, h, height, decay, macro).drop("steps")
+
+
 __all__ = ["label", "lloyd", "lloyd_static", "lloyd_vs_exact", "mean_shift", "running_mean", "cusum", "clustream", "clustree"]

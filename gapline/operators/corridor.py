@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from gapline.operators.slices import quantiles, small
+
 
 def moving_time_anomalies(groups: DataFrame, method: str = "mad", z: float = 5.0, share: float = 0.99, limit_us: int = 0, max_size: int | None = None) -> DataFrame:
     """Adds flagged: unusually long groups of a sensor. mad: log time above median + z robust deviations; quantile: above that share; limit: above a fixed time."""
@@ -12,13 +14,10 @@ def moving_time_anomalies(groups: DataFrame, method: str = "mad", z: float = 5.0
     if method == "limit":
         out = x.withColumn("flagged", F.col("moving_us") > limit_us)
     elif method == "quantile":
-        cut = x.groupBy("sensor").agg(F.percentile("x", F.lit(share)).alias("bar"))
-        out = x.join(cut, "sensor").withColumn("flagged", F.col("x") > F.col("bar")).drop("bar")
+        out = x.join(quantiles(x, "x", {"bar": share}), "sensor").withColumn("flagged", F.col("x") > F.col("bar")).drop("bar")
     else:
-        mid = x.groupBy("sensor").agg(F.percentile("x", F.lit(0.5)).alias("mid"))
-        far = x.join(mid, "sensor").withColumn("off", F.abs(F.col("x") - F.col("mid")))
-        mad = far.groupBy("sensor").agg(F.percentile("off", F.lit(0.5)).alias("mad"))
-        out = far.join(mad, "sensor").withColumn("flagged", F.col("x") > F.col("mid") + z * 1.4826 * F.col("mad")).drop("mid", "mad", "off")
+        far = x.join(quantiles(x, "x", {"mid": 0.5}), "sensor").withColumn("off", F.abs(F.col("x") - F.col("mid")))
+        out = far.join(quantiles(far, "off", {"mad": 0.5}), "sensor").withColumn("flagged", F.col("x") > F.col("mid") + z * 1.4826 * F.col("mad")).drop("mid", "mad", "off")
     if max_size is not None:
         out = out.withColumn("flagged", F.col("flagged") & (F.col("size") <= max_size))
     return out.drop("x")
@@ -30,11 +29,12 @@ def corridor_anomalies(flagged: DataFrame, pairs: DataFrame, slack_us: int, buck
     Each group is put in every time bucket it touches, pairs meet by (pair, bucket), and a match counts
     in the first bucket both touch, so nothing is compared across buckets and nothing twice.
     """
+    pairs = small(pairs)
     g = flagged.where("flagged").select("sensor", "group_id", "size", "first_start", "last_finish")
     spread = lambda a, b: F.explode(F.sequence(F.floor(a / F.lit(bucket_us)), F.floor(b / F.lit(bucket_us))))
-    up = g.join(F.broadcast(pairs), F.col("sensor") == F.col("upstream")).select("upstream", "downstream", *(F.col(c).alias(f"a_{c}") for c in ("group_id", "size", "first_start", "last_finish")))
+    up = g.join(pairs, F.col("sensor") == F.col("upstream")).select("upstream", "downstream", *(F.col(c).alias(f"a_{c}") for c in ("group_id", "size", "first_start", "last_finish")))
     up = up.withColumn("bucket", spread(F.col("a_first_start") - slack_us, F.col("a_last_finish") + slack_us))
-    down = g.join(F.broadcast(pairs), F.col("sensor") == F.col("downstream")).select("upstream", "downstream", *(F.col(c).alias(f"b_{c}") for c in ("group_id", "size", "first_start", "last_finish")))
+    down = g.join(pairs, F.col("sensor") == F.col("downstream")).select("upstream", "downstream", *(F.col(c).alias(f"b_{c}") for c in ("group_id", "size", "first_start", "last_finish")))
     down = down.withColumn("bucket", spread(F.col("b_first_start"), F.col("b_last_finish")))
     met = up.join(down, ["upstream", "downstream", "bucket"]).where((F.col("a_first_start") - slack_us <= F.col("b_last_finish")) & (F.col("b_first_start") <= F.col("a_last_finish") + slack_us))
     first = F.greatest(F.floor((F.col("a_first_start") - slack_us) / F.lit(bucket_us)), F.floor(F.col("b_first_start") / F.lit(bucket_us)))

@@ -5,17 +5,23 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from gapline.operators.slices import sliced_gaps
+from gapline.operators.slices import running_sums, sliced_gaps
 
 
-def reads_to_events(bits: DataFrame, step: int = 1, bridge: int = 0) -> DataFrame:
+def reads_to_events(bits: DataFrame, step: int = 1, bridge: int = 0, slice_reads: int = 1 << 17) -> DataFrame:
     """Maximal runs of set reads. bits: (sensor, at) of the set reads on a grid of ``step``; up to ``bridge`` missing grid points don't end a run.
 
-    Rows are the ones only, so what is sorted follows the events and not the reads.
+    Rows are the ones only, so what is sorted follows the events and not the reads. A sensor is dealt out
+    by slices of ``slice_reads`` grid points; the last read before a slice is carried over from slice to slice.
     """
-    w = Window.partitionBy("sensor").orderBy("at")
-    new = F.coalesce((F.col("at") - F.lag("at").over(w) > step * (1 + bridge)).cast("int"), F.lit(1))
-    runs = bits.withColumn("new", new).withColumn("seq", F.sum("new").over(w.rowsBetween(Window.unboundedPreceding, 0)))
+    part = F.floor(F.col("at") / F.lit(step * slice_reads))
+    rows = bits.withColumn("slice", part)
+    ends = rows.groupBy("sensor", "slice").agg(F.max("at").alias("last"))
+    ends = ends.select("sensor", "slice", F.lag("last").over(Window.partitionBy("sensor").orderBy("slice")).alias("ahead"))
+    within = F.lag("at").over(Window.partitionBy("sensor", "slice").orderBy("at"))
+    seen = rows.withColumn("before", within).join(ends, ["sensor", "slice"])
+    new = F.coalesce((F.col("at") - F.coalesce("before", "ahead") > step * (1 + bridge)).cast("int"), F.lit(1))
+    runs = running_sums(seen.select("sensor", "at", new.alias("new")), {"seq": F.col("new")}, ["at"], part)
     return runs.groupBy("sensor", "seq").agg(F.min("at").alias("start_us"), F.max("at").alias("finish_us"))
 
 
@@ -47,8 +53,8 @@ def settle(events: DataFrame, overlap: str = "error") -> DataFrame:
 def events_to_gaps(events: DataFrame, overlap: str = "error", unit: int = 1, slice_us: int | None = None) -> DataFrame:
     """sensor, pos (from 1), prev_seq, next_seq, gap, at_us: next start minus this finish, in ``unit`` microseconds.
 
-    One exchange by sensor serves every window, here and in what follows by sensor. With ``slice_us`` a
-    sensor is dealt out by time slices of that length, for sensors too long for a task.
+    With ``slice_us`` a sensor is dealt out by time slices of that length, so that no sensor is one task;
+    without, one exchange by sensor serves every window, which suits many short sensors.
     """
     if slice_us:
         pairs = sliced_gaps(events, overlap, slice_us)

@@ -5,24 +5,18 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from gapline.operators.slices import running_sum
+from gapline.operators.slices import DAY_US, running_sum
 
 
-def assign_groups(events: DataFrame, labels: DataFrame, slice_us: int | None = None) -> DataFrame:
+def assign_groups(events: DataFrame, labels: DataFrame, slice_us: int = DAY_US) -> DataFrame:
     """Adds group_id: the number of separators before an event. Events are numbered as their gaps are: gap pos ends at event pos.
 
-    With ``slice_us`` a sensor is dealt out by time slices of that length.
+    A sensor is dealt out by time slices of ``slice_us``.
     """
-    if slice_us:
-        part, order = F.floor(F.col("start_us") / F.lit(slice_us)), ["start_us", "seq"]
-        numbered = running_sum(events, F.lit(1), "pos", order, part).withColumn("pos", F.col("pos") - 1)
-        marked = numbered.join(labels.where("label = 'S'").select("sensor", "pos", F.lit(1).alias("s")), ["sensor", "pos"], "left")
-        return running_sum(marked, F.coalesce("s", F.lit(0)), "group_id", order, part).drop("s")
-    w = Window.partitionBy("sensor").orderBy("start_us", "seq")
-    numbered = events.withColumn("pos", (F.row_number().over(w) - 1).cast("bigint"))
-    cut = labels.where("label = 'S'").select("sensor", "pos", F.lit(1).alias("s"))
-    run = Window.partitionBy("sensor").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
-    return numbered.join(cut, ["sensor", "pos"], "left").withColumn("group_id", F.sum(F.coalesce("s", F.lit(0))).over(run)).drop("s")
+    part, order = F.floor(F.col("start_us") / F.lit(slice_us)), ["start_us", "seq"]
+    numbered = running_sum(events, F.lit(1), "pos", order, part).withColumn("pos", F.col("pos") - 1)
+    marked = numbered.join(labels.where("label = 'S'").select("sensor", "pos", F.lit(1).alias("s")), ["sensor", "pos"], "left")
+    return running_sum(marked, F.coalesce("s", F.lit(0)), "group_id", order, part).drop("s")
 
 
 def group_facts(grouped: DataFrame) -> DataFrame:
@@ -30,8 +24,9 @@ def group_facts(grouped: DataFrame) -> DataFrame:
     facts = grouped.groupBy("sensor", "group_id").agg(
         F.count(F.lit(1)).alias("size"), F.min("start_us").alias("first_start"), F.max("finish_us").alias("last_finish"), F.sum(F.col("finish_us") - F.col("start_us")).alias("occupied_us")
     )
-    last = F.max("group_id").over(Window.partitionBy("sensor"))
-    return facts.select("sensor", "group_id", "size", "first_start", "last_finish", (F.col("last_finish") - F.col("first_start")).alias("moving_us"), "occupied_us", (F.col("group_id") == last).alias("open"))
+    last = grouped.groupBy("sensor").agg(F.max("group_id").alias("last"))
+    moving = (F.col("last_finish") - F.col("first_start")).alias("moving_us")
+    return facts.join(last, "sensor").select("sensor", "group_id", "size", "first_start", "last_finish", moving, "occupied_us", (F.col("group_id") == F.col("last")).alias("open"))
 
 
 def hour_parts(groups: DataFrame) -> DataFrame:

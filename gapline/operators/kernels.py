@@ -16,6 +16,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from gapline.operators.split import whole
+
 #: Longest window that is scored as a row of a matrix, and the values a matrix holds.
 MATRIX_WINDOW, MATRIX_VALUES = 512, 1 << 18
 
@@ -25,9 +27,15 @@ class SortedRing:
 
     def __init__(self, size: int):
         self.size, self.n = size, 0
-        self.values, self.order = np.empty(size + 1, np.int64), deque()
-        m = np.arange(1, size)
-        self.parts = {size: (m, (m * (size - m)).astype(np.float64))}
+        self.values, self.order, self.parts = np.empty(size + 1, np.int64), deque(), {}
+
+    def __getstate__(self) -> tuple:
+        """The values alone; the factors of each count are built anew."""
+        return self.size, self.n, self.values, self.order
+
+    def __setstate__(self, state: tuple) -> None:
+        self.size, self.n, self.values, self.order = state
+        self.parts = {}
 
     def push(self, g: int) -> None:
         v = self.values
@@ -48,10 +56,10 @@ class SortedRing:
             return None, 0, n, 0.0
         if n not in self.parts:
             m = np.arange(1, n)
-            self.parts = {n: (m, (m * (n - m)).astype(np.float64)), **({self.size: self.parts[self.size]} if self.size in self.parts else {})}
+            self.parts = {n: (m, (m * (n - m)).astype(np.float64))}
         m, share = self.parts[n]
-        x = np.cumsum(v[:n])
-        d = (n * x[:-1] - m * x[-1]).astype(np.float64)
+        x = np.cumsum(whole(v[:n], n))
+        d = (n * x[:-1] - m * x[-1:]).astype(np.float64)
         d *= d
         d /= share
         k = int(d.argmax())
@@ -65,11 +73,11 @@ def rolled(gap: np.ndarray, first: int, size: int) -> tuple[np.ndarray, ...]:
     view = np.lib.stride_tricks.sliding_window_view(padded, size)[first:]
     n = np.minimum(np.arange(first + 1, len(gap) + 1), size)
     cut, m, score = np.zeros(rows, np.int64), np.zeros(rows, np.int64), np.zeros(rows)
-    places = np.arange(1, size)
+    places, kind = np.arange(1, size), whole(gap, size).dtype
     step = max(1, MATRIX_VALUES // size)
     for a in range(0, rows, step):
         v, k = np.sort(view[a : a + step], axis=1), n[a : a + step, None]
-        x = np.cumsum(v, axis=1)
+        x = np.cumsum(np.where(v < top, v, 0).astype(kind), axis=1)
         y = np.take_along_axis(x, k - 1, axis=1)
         d = (k * x[:, :-1] - places * y).astype(np.float64)
         left = places * (k - places)

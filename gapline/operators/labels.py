@@ -9,10 +9,11 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gapline.functions.arrays import best_cut, label, ladder_lengths, suffix
+from gapline.operators.slices import halo, own
 from gapline.operators.split import sliding_split, static_split, window_arrays
 
 
@@ -64,10 +65,9 @@ def deferred(gaps: DataFrame, w: int, d: int) -> DataFrame:
 
 def containing(gaps: DataFrame, w: int) -> DataFrame:
     """Each gap by the vote of every window of w that holds it; an even vote is C."""
-    ahead = Window.partitionBy("sensor").orderBy("pos").rowsBetween(0, w - 1)
-    cuts = sliding_split(gaps, w, "auto")
     s = F.size(F.filter(F.col("cuts"), lambda c: F.col("gap") > c))
-    rows = cuts.select("sensor", "pos", "gap", F.collect_list(F.coalesce("cut", F.lit(2**62))).over(ahead).alias("cuts"))
+    rows, order = halo(sliding_split(gaps, w).select("sensor", "pos", "gap", "cut"), 0, w - 1)
+    rows = own(rows.withColumn("cuts", F.collect_list(F.coalesce("cut", F.lit(2**62))).over(order.rowsBetween(0, w - 1))))
     return rows.select("sensor", "pos", "gap", F.when(2 * s > F.size("cuts"), "S").otherwise("C").alias("label"))
 
 

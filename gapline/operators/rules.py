@@ -5,10 +5,10 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gapline.operators.slices import running_sum
+from gapline.operators.slices import PLACES, running_sum
 
 
 @dataclass(frozen=True)
@@ -21,10 +21,10 @@ class Rule:
     on: str = "sensor"
 
 
-def apply_rules(gaps: DataFrame, rules: list[Rule], labeller: Callable[[DataFrame], DataFrame], slice_places: int | None = None) -> DataFrame:
+def apply_rules(gaps: DataFrame, rules: list[Rule], labeller: Callable[[DataFrame], DataFrame], slice_places: int = PLACES) -> DataFrame:
     """sensor, pos, kpos, gap, forced, label. kpos numbers the gaps that are kept; windows run over it.
 
-    With ``slice_places`` a sensor is numbered by slices of so many places.
+    A sensor is numbered by slices of ``slice_places`` places.
     """
     seen = gaps
     for r in rules:
@@ -33,10 +33,7 @@ def apply_rules(gaps: DataFrame, rules: list[Rule], labeller: Callable[[DataFram
     settled = F.coalesce(*(F.when(r.when, r.label) for r in rules))
     seen = seen.select("sensor", "pos", "gap", settled.alias("settled"))
     free = seen.where("settled is null").select("sensor", F.col("pos").alias("at"), "gap")
-    if slice_places:
-        kept = running_sum(free, F.lit(1), "pos", ["at"], F.expr(f"at div {slice_places}"))
-    else:
-        kept = free.withColumn("pos", F.row_number().over(Window.partitionBy("sensor").orderBy("at")).cast("bigint"))
+    kept = running_sum(free, F.lit(1), "pos", ["at"], F.expr(f"at div {slice_places}"))
     labelled = labeller(kept).select("sensor", "pos", "label")
     inner = kept.join(labelled, ["sensor", "pos"]).select("sensor", F.col("at").alias("pos"), F.col("pos").alias("kpos"), "gap", F.lit(False).alias("forced"), "label")
     outer = seen.where("settled is not null").select("sensor", "pos", F.lit(None).cast("bigint").alias("kpos"), "gap", F.lit(True).alias("forced"), F.col("settled").alias("label"))

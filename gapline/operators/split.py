@@ -13,9 +13,12 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from gapline.functions.arrays import best_cut
+from gapline.operators.slices import PLACES, halo, own, running_sums, value_part
 
 
 def split_score(n: Column, m: Column, x: Column, y: Column) -> Column:
+    """The score, its difference built from whole numbers of 38 digits, so that giant series don't overflow."""
+    n, m, x, y = (c.cast("decimal(19,0)") for c in (n, m, x, y))
     d = (n * x - m * y).cast("double")
     return d * d / (m * (n - m)).cast("double")
 
@@ -30,15 +33,16 @@ def _chosen(rows: DataFrame, by: list[str]) -> DataFrame:
     )
 
 
-def static_split(gaps: DataFrame, by: str = "sensor", compress: bool = False) -> DataFrame:
-    """by, cut, m, n, score, mean_c, mean_s. compress: equal gaps are counted first, so the sort holds distinct values only."""
+def static_split(gaps: DataFrame, by: str = "sensor", compress: bool = True) -> DataFrame:
+    """by, cut, m, n, score, mean_c, mean_s. compress: equal gaps are counted first, so the sort holds distinct values only.
+
+    A series is dealt out by slices of value, with the sums before each slice carried over, so it isn't one task.
+    """
     each = gaps.select(by, "gap", F.lit(1).cast("bigint").alias("k"))
     if compress:
         each = gaps.groupBy(by, "gap").agg(F.count(F.lit(1)).alias("k"))
-    upto = Window.partitionBy(by).orderBy("gap").rowsBetween(Window.unboundedPreceding, 0)
-    every = Window.partitionBy(by)
-    rows = each.select(by, "gap", F.sum("k").over(upto).alias("m"), F.sum(F.col("gap") * F.col("k")).over(upto).alias("x"), F.sum("k").over(every).alias("n"), F.sum(F.col("gap") * F.col("k")).over(every).alias("y"))
-    return _chosen(rows, [by])
+    sums = running_sums(each, {"m": F.col("k"), "x": F.col("gap") * F.col("k")}, ["gap"], value_part("gap"), by, totals=True)
+    return _chosen(sums.select(by, "gap", "m", "x", F.col("m_all").alias("n"), F.col("x_all").alias("y")), [by])
 
 
 def static_split_global(gaps: DataFrame, parts: int | None = None) -> DataFrame:
@@ -58,13 +62,13 @@ def static_split_global(gaps: DataFrame, parts: int | None = None) -> DataFrame:
     return _chosen(rows.withColumn("series", F.lit("all")), ["series"])
 
 
-def window_arrays(gaps: DataFrame, w: int, ahead: int = 0) -> DataFrame:
-    """Adds ``win``: the w latest gaps up to ``ahead`` places after each, oldest first."""
-    frame = Window.partitionBy("sensor").orderBy("pos").rowsBetween(ahead - w + 1, ahead)
-    return gaps.withColumn("win", F.collect_list("gap").over(frame))
+def window_arrays(gaps: DataFrame, w: int, ahead: int = 0, chunk: int = PLACES) -> DataFrame:
+    """Adds ``win``: the w latest gaps up to ``ahead`` places after each, oldest first. Long sensors are dealt out by chunks of places."""
+    rows, order = halo(gaps, w - 1 - ahead, ahead, chunk)
+    return own(rows.withColumn("win", F.collect_list("gap").over(order.rowsBetween(ahead - w + 1, ahead))))
 
 
-def sliding_split(gaps: DataFrame, w: int, engine: str = "array", chunk: int = 20_000) -> DataFrame:
+def sliding_split(gaps: DataFrame, w: int, engine: str = "auto", chunk: int = 20_000) -> DataFrame:
     """sensor, pos, gap, cut, m, n, score of the window that ends at each gap.
 
     array: sorted array and a fold, inside the JVM. kernel: matrices of sorted windows, or a sorted ring,
@@ -85,13 +89,19 @@ def sliding_split(gaps: DataFrame, w: int, engine: str = "array", chunk: int = 2
     raise ValueError(f"no such engine: {engine}")
 
 
+def whole(values: np.ndarray, n: int) -> np.ndarray:
+    """The values as integers of 64 bits, or without bound where n sums of n of them could leave 64 bits."""
+    most = max(abs(int(values.max(initial=0))), abs(int(values.min(initial=0))))
+    return values if values.dtype.kind != "i" or most * n * n < 1 << 62 else values.astype(object)
+
+
 def best_cut_of(values: np.ndarray) -> tuple[float | None, int, int, float]:
     """(cut, m, n, score) of sorted values."""
     n = len(values)
     if n < 2 or values[0] == values[-1]:
         return None, 0, n, 0.0
-    x, m = np.cumsum(values[:-1]), np.arange(1, n)
-    d = (n * x - m * (x[-1] + values[-1])).astype(np.float64)
+    x, m = np.cumsum(whole(values, n)), np.arange(1, n)
+    d = (n * x[:-1] - m * x[-1:]).astype(np.float64)
     score = d * d / (m * (n - m))
     k = int(np.argmax(score))
     return values[k], k + 1, n, float(score[k])

@@ -9,13 +9,12 @@ from pyspark.sql import functions as F
 
 from gapline.functions.arrays import ladder_lengths
 from gapline.functions.register import register
-from gapline.operators import baselines, corridor, gaps, groups, labels, metrics, rules, split
-from gapline.plans.registry import BY_TYPE, CLAMP, DAY_MS, EV, FIRST, GAP_COLS, LADDER16, LONG, REACH, SIMPLE, STEPS, W, by_type, cuts_sql, doc_lengths, doc_truth, gaps_sql, lloyd_sql, query, ruled_sql, user_gaps, with_sql
-from gapline.plans.use_case import GROUPS, HOUR, events, facts, folder, replayed
+from gapline.operators import corridor, gaps, groups, labels, metrics, rules, split
+from gapline.operators.slices import DAY_US
+from gapline.plans.registry import BY_TYPE, CLAMP, DAY_MS, EV, FIRST, GAP_COLS, LADDER16, LONG, REACH, SIMPLE, W, by_type, cuts_sql, doc_lengths, doc_truth, gaps_sql, lloyd_labels, lloyd_sql, query, ruled_sql, user_gaps, with_sql
+from gapline.plans.use_case import GROUPS, HOUR, events, facts, folder
 from gapline.sources import tables
-from gapline.streaming import live
 
-DAY_US = 24 * HOUR
 SIMPLE16 = with_sql(*BY_TYPE, cuts_sql([W]), SIMPLE.format(src="gaps"))
 
 # long sensors -------------------------------------------------------------------------------------
@@ -50,7 +49,7 @@ query("union_forced", f"SELECT forced, label, count(*) AS n FROM ({ruled_sql(FOR
 # costs --------------------------------------------------------------------------------------------
 
 query("lloyd_iters", f"SELECT sensor, round(avg(iters), 6) AS mean_iters, max(iters) AS max_iters FROM ({lloyd_sql(FIRST['minmax'])}) GROUP BY sensor")(
-    lambda s, d: baselines.lloyd(by_type(s, d), W, "minmax", STEPS).groupBy("sensor").agg(F.round(F.avg("iters"), 6).alias("mean_iters"), F.max("iters").alias("max_iters")))
+    lambda s, d: lloyd_labels(s, d, "minmax").groupBy("sensor").agg(F.round(F.avg("iters"), 6).alias("mean_iters"), F.max("iters").alias("max_iters")))
 query("scan_cost", with_sql(*BY_TYPE) + f" SELECT sensor, round(avg(least(pos, {W})), 6) AS simple, round(avg({' + '.join(f'least(pos, {k})' for k in ladder_lengths(W))}), 6) AS ladder FROM gaps GROUP BY sensor")(
     lambda s, d: metrics.scan_cost(by_type(s, d), W, ladder_lengths(W)))
 query("vote_agreement", with_sql(*LADDER16) + " SELECT sensor, round(avg(greatest(votes_s, votes_n - votes_s) / votes_n), 6) AS agreement FROM ladder GROUP BY sensor")(
@@ -121,9 +120,3 @@ def write_labels(s, d):
     g, path = by_type(s, d), folder(s)
     tables.write_labels(labels.simple(g, W).join(g.select("sensor", "pos", "at_us"), ["sensor", "pos"]), path, buckets=4)
     return s.read.parquet(path).select("sensor", "pos", "gap", "label", F.unix_date("day").cast("bigint").alias("day_number"))
-
-
-@query("stream_groups")
-def stream_groups(s, d):
-    """Groups of the replayed events that a separator has closed."""
-    return live.replay(s, live.groups(replayed(s, d), W), "gapline_stream_groups", folder(s))

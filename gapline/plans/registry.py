@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from gapline.functions.arrays import ladder_lengths
 from gapline.functions.register import register
 from gapline.operators import baselines, corridor, gaps, groups, labels, metrics, rules, split, synth
+from gapline.operators.slices import DAY_US
 from gapline.sources import tables
 
 QUERIES: dict = {}
@@ -66,7 +67,8 @@ def ladder_sql(lengths: list[int], tie: str = "connector", src: str = "gaps") ->
 
 
 def by_type(s: SparkSession, d: str, unit: int = MS) -> DataFrame:
-    return gaps.events_to_gaps(tables.instant_events(s, d), unit=unit)
+    """Gaps of the events of each type; the few long sensors are dealt out by days."""
+    return gaps.events_to_gaps(tables.instant_events(s, d), unit=unit, slice_us=DAY_US)
 
 
 BY_TYPE = [EV, gaps_sql()]
@@ -189,7 +191,8 @@ def ruled_sql(forced: str, w: int, base: tuple = (EV_USER, gaps_sql())) -> str:
 
 
 def user_gaps(s: SparkSession, d: str) -> DataFrame:
-    return gaps.events_to_gaps(tables.instant_events(s, d, "user_id"), unit=MS)
+    """Gaps of the events of each user, dealt out by 30 days, as most users have few events a day."""
+    return gaps.events_to_gaps(tables.instant_events(s, d, "user_id"), unit=MS, slice_us=30 * DAY_US)
 
 
 query("rule_ladder_users", ruled_sql(f"CASE WHEN gap > {DAY_MS} THEN 'S' END", 8))(lambda s, d: rules.apply_rules(user_gaps(s, d), [rules.Rule(F.col("gap") > DAY_MS)], lambda g: labels.ladder(g, 8)))
@@ -198,30 +201,86 @@ query("rule_two_sided", ruled_sql(f"CASE WHEN gap > {DAY_MS} THEN 'S' WHEN gap <
 
 # baselines ----------------------------------------------------------------------------------------
 
-STEPS = 6
+LW = 32
 
 
-def lloyd_sql(first: str, w: int = 16) -> str:
-    steps = ["s0 AS (SELECT *, list_aggregate(win, 'min') AS lo, list_aggregate(win, 'max') AS hi, " + first + " AS bar, 0 AS iters, false AS done FROM wins)"]
-    for k in range(1, STEPS + 1):
-        low, high = "list_filter(win, lambda g: g <= bar)", "list_filter(win, lambda g: g > bar)"
-        mean = lambda a: f"CAST(coalesce(list_sum({a}), 0) AS DOUBLE) / nullif(len({a}), 0)"
-        steps.append(f"t{k} AS (SELECT *, done OR len({low}) = 0 OR len({high}) = 0 AS halt, ({mean(low)} + {mean(high)}) / 2 AS nxt FROM s{k - 1})")
-        steps.append(f"s{k} AS (SELECT sensor, pos, gap, win, lo, hi, CASE WHEN halt THEN bar ELSE nxt END AS bar, iters + CASE WHEN done THEN 0 ELSE 1 END AS iters, halt OR nxt = bar AS done FROM t{k})")
-    wins = f"wins AS (SELECT sensor, pos, gap, list(gap) OVER (PARTITION BY sensor ORDER BY pos ROWS BETWEEN {w - 1} PRECEDING AND CURRENT ROW) AS win FROM gaps)"
-    return with_sql(*BY_TYPE, wins, *steps) + f" SELECT sensor, pos, gap, CASE WHEN hi > bar AND lo <= bar AND gap > bar THEN 'S' ELSE 'C' END AS label, CAST(iters AS INTEGER) AS iters FROM s{STEPS}"
+def lloyd_steps(first: str, wins: str = "wins", extra: str = "") -> str:
+    """states(sensor, pos, gap, win, lo, hi, bar, iters, done): every step of every window until it is stable; last: the final ones."""
+    low, high = "list_filter(win, lambda g: g <= bar)", "list_filter(win, lambda g: g > bar)"
+    mean = lambda a: f"CAST(coalesce(list_sum({a}), 0) AS DOUBLE) / nullif(len({a}), 0)"
+    halt = f"(len({low}) = 0 OR len({high}) = 0)"
+    return f"""states AS (SELECT sensor, pos, gap, win{extra}, list_aggregate(win, 'min') AS lo, list_aggregate(win, 'max') AS hi, {first} AS bar, 0 AS iters, false AS done FROM {wins}
+      UNION ALL SELECT sensor, pos, gap, win{extra}, lo, hi, CASE WHEN halt THEN bar ELSE nxt END, iters + 1, halt OR nxt = bar
+        FROM (SELECT *, {halt} AS halt, ({mean(low)} + {mean(high)}) / 2 AS nxt FROM states WHERE NOT done) t),
+    last AS (SELECT *, CASE WHEN hi > bar AND lo <= bar THEN bar END AS split FROM states WHERE done)"""
+
+
+def wins_sql(w: int) -> str:
+    return f"wins AS (SELECT sensor, pos, gap, list(gap) OVER (PARTITION BY sensor ORDER BY pos ROWS BETWEEN {w - 1} PRECEDING AND CURRENT ROW) AS win FROM gaps)"
+
+
+LLOYD_OUT = " SELECT sensor, pos, gap, CASE WHEN gap > split THEN 'S' ELSE 'C' END AS label, CAST(iters AS INTEGER) AS iters FROM last"
+
+
+def lloyd_sql(first: str, w: int = LW, out: str = LLOYD_OUT, more: tuple = ()) -> str:
+    return with_sql(*BY_TYPE, wins_sql(w), lloyd_steps(first), *more, recursive=True) + out
 
 
 FIRST = {"minmax": "CAST(list_aggregate(win, 'min') + list_aggregate(win, 'max') AS DOUBLE) / 2", "first_two": "CAST(win[1] + coalesce(win[2], win[1]) AS DOUBLE) / 2",
     "quantile": "CAST(list_sort(win)[CAST(floor((len(win) - 1) * 0.25) AS INT) + 1] + list_sort(win)[CAST(floor((len(win) - 1) * 0.75) AS INT) + 1] AS DOUBLE) / 2"}
+
+
+def random_start(seed: str, w: int = LW) -> str:
+    a, b, m = baselines.DRAW
+    draw = lambda k: f"win[CAST((pos * {a} + (({seed}) * 2 + {k + 1}) * {b}) % {m} % len(win) AS INT) + 1]"
+    return f"CAST({draw(0)} + {draw(1)} AS DOUBLE) / 2"
+
+
+def lloyd_labels(s: SparkSession, d: str, init: str) -> DataFrame:
+    return baselines.lloyd(by_type(s, d), LW, init).select("sensor", "pos", "gap", "label", "iters")
+
+
+def squares_sql(bar: str) -> str:
+    """Squares within both sides of a threshold, from whole sums."""
+
+    def side(keep: str) -> str:
+        a = f"list_filter(win, lambda g: {keep})"
+        x = f"CAST(coalesce(list_sum({a}), 0) AS DOUBLE)"
+        xx = f"CAST(coalesce(list_sum(list_transform({a}, lambda g: CAST(g AS HUGEINT) * g)), 0) AS DOUBLE)"
+        return f"CASE WHEN len({a}) > 0 THEN {xx} - {x} * {x} / len({a}) ELSE 0 END"
+
+    return f"({side(f'g <= coalesce({bar}, CAST(1e300 AS DOUBLE))')} + {side(f'g > coalesce({bar}, CAST(1e300 AS DOUBLE))')})"
+
+
+def over_sql(bar: str) -> str:
+    return f"len(list_filter(win, lambda g: g > {bar}))"
+
+
+for i_ in FIRST:
+    query(f"lloyd_{i_}", lloyd_sql(FIRST[i_]))(lambda s, d, i=i_: lloyd_labels(s, d, i))
+query("lloyd_random", lloyd_sql(random_start("0")))(lambda s, d: lloyd_labels(s, d, "random"))
+MET = ("met AS (SELECT l.*, c.cut FROM last l LEFT JOIN cuts c USING (sensor, pos))", f"judged AS (SELECT *, {squares_sql('split')} AS d, {squares_sql('cut')} AS best FROM met)")
+WORSE = f"d > best * (1 + {baselines.SLACK}) + {baselines.SLACK}"
+SAME = f"CASE WHEN split IS NULL OR cut IS NULL THEN CAST(split IS NULL AND cut IS NULL AS INT) ELSE CAST({over_sql('split')} = {over_sql('cut')} AS INT) END"
 for i_ in FIRST:
-    query(f"lloyd_{i_}", lloyd_sql(FIRST[i_]))(lambda s, d, i=i_: baselines.lloyd(by_type(s, d), W, i, STEPS).select("sensor", "pos", "gap", "label", "iters"))
-query("lloyd_random")(lambda s, d: baselines.lloyd(by_type(s, d), W, "random").select("sensor", "pos", "gap", "label", "iters"))
-query("lloyd_vs_exact")(lambda s, d: baselines.lloyd_vs_exact(by_type(s, d), W))
-query("init_sensitivity")(lambda s, d: baselines.init_sensitivity(by_type(s, d), W, 3))
-query("lloyd_static")(lambda s, d: baselines.lloyd_static(by_type(s, d)))
+    out_ = f""" SELECT sensor, count(*) AS windows, CAST(sum({SAME}) AS BIGINT) AS same, CAST(sum(CAST({WORSE} AS INT)) AS BIGINT) AS worse, round(avg(iters), 6) AS mean_iters, CAST(max(iters) AS INTEGER) AS max_iters,
+      round(avg(iters * len(win)), 6) AS scanned_lloyd, round(avg(len(win)), 6) AS scanned_exact FROM judged GROUP BY sensor"""
+    query("lloyd_vs_exact" if i_ == "minmax" else f"lloyd_vs_exact_{i_}", lloyd_sql(FIRST[i_], more=(cuts_sql([LW]), *MET), out=out_))(lambda s, d, i=i_: baselines.lloyd_vs_exact(by_type(s, d), LW, i))
+SEEDS = 3
+SEEDED = wins_sql(LW).replace("wins AS", "plain AS") + f", wins AS (SELECT p.*, seed FROM plain p, range({SEEDS}) r(seed))"
+SENSITIVE = with_sql(*BY_TYPE, SEEDED, lloyd_steps(random_start("seed"), extra=", seed"), cuts_sql([LW]), *MET, f"""each AS (SELECT sensor, pos, max(over) <> min(over) AS unequal, sum(CAST(bad AS INT)) AS worse,
+    CASE WHEN max(best) > 0 THEN (max(d) - min(d)) / max(best) ELSE 0 END AS spread FROM (SELECT *, coalesce({over_sql('split')}, 0) AS over, {WORSE} AS bad FROM judged) GROUP BY sensor, pos)""", recursive=True)
+query("init_sensitivity", SENSITIVE + f" SELECT sensor, round(avg(CAST(unequal AS INT)), 6) AS unequal, round(CAST(sum(worse) AS DOUBLE) / count(*) / {SEEDS}, 6) AS worse, round(max(spread), 4) AS most_spread FROM each GROUP BY sensor")(
+    lambda s, d: baselines.init_sensitivity(by_type(s, d), LW, SEEDS))
+LLOYD_ALL = """bars AS (SELECT sensor, CAST(min(gap) + max(gap) AS DOUBLE) / 2 AS bar, 0 AS iters, false AS done FROM gaps GROUP BY sensor
+    UNION ALL SELECT sensor, coalesce(nxt, bar), iters + 1, coalesce(nxt, bar) = bar FROM (SELECT b.sensor, b.bar, b.iters,
+      (CAST(sum(g.gap) FILTER (g.gap <= b.bar) AS DOUBLE) / count(*) FILTER (g.gap <= b.bar) + CAST(sum(g.gap) FILTER (g.gap > b.bar) AS DOUBLE) / count(*) FILTER (g.gap > b.bar)) / 2 AS nxt
+      FROM bars b JOIN gaps g USING (sensor) WHERE NOT b.done GROUP BY b.sensor, b.bar, b.iters) t)"""
+query("lloyd_static", with_sql(*BY_TYPE, LLOYD_ALL, recursive=True) + " SELECT sensor, round(bar, 6) AS bar, CAST(iters AS INTEGER) AS iters FROM bars WHERE done")(lambda s, d: baselines.lloyd_static(by_type(s, d)))
 query("clustream_labels")(lambda s, d: baselines.clustream(by_type(s, d), 64))
 query("clustree_labels")(lambda s, d: baselines.clustree(by_type(s, d), 64))
+query("clustream_exact_macro")(lambda s, d: baselines.clustream(by_type(s, d), 64, macro="exact"))
+query("clustree_exact_macro")(lambda s, d: baselines.clustree(by_type(s, d), 64, macro="exact"))
 
 
 def shift_sql(w: int, alpha: float, p: str, base: tuple = tuple(BY_TYPE)) -> str:
@@ -238,7 +297,13 @@ for p_ in ("rank", "normal", "mean_se"):
         query(f"mvcd_{p_}_{n_}", shift_sql(32, a_, p_))(lambda s, d, p=p_, a=a_: baselines.mean_shift(by_type(s, d), 32, a, p))
 query("running_mean_labels", with_sql(*BY_TYPE, "past AS (SELECT sensor, pos, gap, sum(gap) OVER b AS x, count(gap) OVER b AS n FROM gaps WINDOW b AS (PARTITION BY sensor ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING))") + " SELECT sensor, pos, gap, CASE WHEN gap * n > x * 2.0 THEN 'S' ELSE 'C' END AS label FROM past")(
     lambda s, d: baselines.running_mean(by_type(s, d)))
-query("cusum_labels")(lambda s, d: baselines.cusum(by_type(s, d)))
+CHART = [
+    "past AS (SELECT sensor, pos, gap, sum(gap) OVER b AS x, count(gap) OVER b AS n FROM gaps WINDOW b AS (PARTITION BY sensor ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING))",
+    "steps AS MATERIALIZED (SELECT sensor, pos, gap, CAST(least(CASE WHEN x > 0 THEN CAST(gap AS HUGEINT) * n * 1000 // x ELSE 1000 END, 1099511627776) - 1500 AS BIGINT) AS step FROM past)",
+    """run AS (SELECT sensor, pos, gap, greatest(step, 0) AS high FROM steps WHERE pos = 1
+      UNION ALL SELECT n.sensor, n.pos, n.gap, greatest(CASE WHEN r.high > 2000 THEN 0 ELSE r.high END + n.step, 0) FROM run r JOIN steps n ON n.sensor = r.sensor AND n.pos = r.pos + 1)""",
+]
+query("cusum_labels", with_sql(*BY_TYPE, *CHART, recursive=True) + " SELECT sensor, pos, gap, CASE WHEN high > 2000 THEN 'S' ELSE 'C' END AS label FROM run")(lambda s, d: baselines.cusum(by_type(s, d)))
 
 # generated truth and measures ---------------------------------------------------------------------
 

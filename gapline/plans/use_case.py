@@ -2,16 +2,13 @@
 
 from __future__ import annotations
 
-import os
-import uuid
-
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from gapline.operators import corridor, gaps, groups, labels, metrics
 from gapline.plans.registry import BY_TYPE, LADDER16, MS, W, by_type, cuts_sql, query, with_sql, SIMPLE
 from gapline.sources import tables
-from gapline.streaming import live
+from gapline.session import shared_folder
 
 HOUR = 3_600_000_000
 GROUPS = [*BY_TYPE, cuts_sql([W]), SIMPLE.format(src="gaps"), "numbered AS (SELECT *, row_number() OVER (PARTITION BY sensor ORDER BY start_us, seq) - 1 AS pos FROM ev)",
@@ -151,41 +148,9 @@ def udtf_label_gaps(s, d):
 
 
 def folder(s) -> str:
-    import tempfile
-
-    root = s.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="gapline-stream-")
-    return os.path.join(root, f"stream-{uuid.uuid4().hex}")
-
-
-def replayed(s, d):
-    return live.prepare(live.stream_events(s, f"{d}/event[s].parquet"), delay="0 seconds")
-
-
-@query("stream_labels")
-def stream_labels(s, d):
-    """Ladder labels of the replayed events; all but what waits for the watermark."""
-    return live.replay(s, live.labels(replayed(s, d), W), "gapline_stream_labels", folder(s))
-
-
-@query("stream_counts")
-def stream_counts(s, d):
-    return live.replay(s, live.tumbling(replayed(s, d)), "gapline_stream_counts", folder(s))
-
-
-@query("stream_corridor")
-def stream_corridor(s, d):
-    e = live.stream_events(s, f"{d}/event[s].parquet")
-    a, b = (live.prepare(e.where(F.col("event_type") == t)) for t in ("view", "purchase"))
-    return live.replay(s, live.together(a, b), "gapline_stream_corridor", folder(s))
-
-
-@query("late_rows")
-def late_rows(s, d):
-    """A replay in two parts out of order: what comes over an hour late."""
-    e = events(s, d)
-    return live.late_rows([e.where("seq % 7 != 0"), e.where("seq % 7 = 0")], HOUR)
+    return shared_folder(s, "stream")
 
 
-from gapline.plans import around  # noqa: E402, F401
+from gapline.plans import around, experiments, streams  # noqa: E402, F401
 
 __all__ = ["facts", "metrics", "MS", "EV"]

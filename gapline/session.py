@@ -5,10 +5,11 @@ from __future__ import annotations
 import os
 import tempfile
 import threading
+import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: dict[str, str] = {}
 _SHIPPING = threading.Lock()
@@ -29,6 +30,32 @@ def ship(spark: SparkSession) -> SparkSession:
     return spark
 
 
+_OWN: list[str] = []
+
+
+def shared_folder(spark: SparkSession, tag: str) -> str:
+    """A new path in the folder that driver and executors share (``spark.checkpoint.dir``); it goes when the application ends.
+
+    Where the setting is unset, as in tests, a folder of this process takes its place.
+    """
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if not _OWN:
+            _OWN.append("file://" + tempfile.mkdtemp(prefix="gapline-shared-"))
+        root = _OWN[0]
+    path = f"{root.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(at)
+    return path
+
+
+def written(df: DataFrame, tag: str) -> DataFrame:
+    """A table written to the shared folder and read again: lineage ends there, and lost executors cost nothing."""
+    path = shared_folder(df.sparkSession, tag)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def local_session(cores: str = "*", partitions: int = 8) -> SparkSession:
     """A session for tests and the bench; production code takes the session it is given."""
     spark = (

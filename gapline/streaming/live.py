@@ -1,9 +1,10 @@
 """Live labelling: events in, labelled gaps out, with the batch kernel as state.
 
 Events of a sensor wait until the watermark has passed them and are then taken in order, so disorder
-within the delay changes nothing; later ones are dropped by the watermark and can be kept in a side
-table (``late_rows``). The state holds the latest w gaps, the place number, and the last finish; it
-restarts from the query's checkpoint.
+within the delay changes nothing; later ones are dropped by the watermark and go to a side table
+(``flag_late``, ``parted``). The state holds the latest w gaps, the place number, and the last finish; it
+restarts from the query's checkpoint. Results can be kept by key in a store that a rerun batch doesn't
+change (``upsert``, ``latest``).
 """
 
 from __future__ import annotations
@@ -50,8 +51,12 @@ def step(state: tuple, start_us: int, w: int, lengths: list[int], unit: int) ->
     return (start_us, pos + 1, rings), (pos + 1, gap, start_us, "S" if 2 * s > len(cuts) else "C", s, len(cuts))
 
 
-def _in_order(prepared: DataFrame, fresh: tuple, fold: Callable, schema: str) -> DataFrame:
-    """Each sensor's events in order of time, as the watermark permits, folded into (state, row or None)."""
+def _in_order(prepared: DataFrame, fresh: tuple, fold: Callable, schema: str, idle: Callable | None = None) -> DataFrame:
+    """Each sensor's events in order of time, as the watermark permits, folded into (state, row or None).
+
+    idle: takes a state and the watermark, gives (state, row or None, when to look again or None); called
+    once the events up to the watermark are folded, and again when the watermark has reached that time.
+    """
     names = [c.split()[0] for c in schema.split(", ")]
 
     def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -59,18 +64,22 @@ def _in_order(prepared: DataFrame, fresh: tuple, fold: Callable, schema: str) ->
         inner, waiting = pickle.loads(blob) if blob else (fresh, [])
         for pdf in frames:
             waiting += list(zip(pdf["start_us"].tolist(), pdf["seq"].tolist(), strict=True))
-        mark = state.getCurrentWatermarkMs() * 1000
+        mark, rows, due = state.getCurrentWatermarkMs() * 1000, [], None
         waiting.sort()
         ready = [x for x in waiting if x[0] <= mark]
         waiting = waiting[len(ready) :]
-        rows = []
         for start, _ in ready:
             inner, row = fold(inner, start)
             if row:
                 rows.append((key[0], *row))
+        if idle:
+            inner, row, due = idle(inner, mark)
+            if row:
+                rows.append((key[0], *row))
         state.update((pickle.dumps((inner, waiting)),))
-        if waiting:
-            state.setTimeoutTimestamp(max(waiting[0][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+        next_ = [t for t in (waiting[0][0] if waiting else None, due) if t is not None]
+        if next_:
+            state.setTimeoutTimestamp(max(min(next_) // 1000 + 1, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(rows, columns=names)
 
     return prepared.groupBy("sensor").applyInPandasWithState(run, schema, T.StructType([T.StructField("blob", T.BinaryType())]), "append", GroupStateTimeout.EventTimeTimeout)
@@ -83,7 +92,11 @@ def labels(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000) -
 
 
 def groups(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000, limit_us: int | None = None) -> DataFrame:
-    """Groups that a separator has closed, by ladder labels. A gap above ``limit_us`` separates by rule and stays out of the windows."""
+    """Groups that a separator has closed, by ladder labels.
+
+    A gap above ``limit_us`` separates by rule and stays out of the windows; so a group is also closed by a
+    timer, as soon as the watermark is that far past its last event.
+    """
     lengths = ladder_lengths(w, min_window)
 
     def fold(state: tuple, start: int) -> tuple[tuple, tuple | None]:
@@ -93,11 +106,19 @@ def groups(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000, l
         else:
             inner, row = step(inner, start, w, lengths, unit)
             cut = row is not None and row[3] == "S"
-        if cut:
+        if cut and size:
             return (inner, number + 1, 1, start, start), (number, size, first, last, last - first)
         return (inner, number, size + 1, start if first is None else first, start), None
 
-    return _in_order(prepared, ((None, 0, None), 0, 0, None, None), fold, GROUPS)
+    def idle(state: tuple, mark: int) -> tuple[tuple, tuple | None, int | None]:
+        inner, number, size, first, last = state
+        if not size:
+            return state, None, None
+        if last + limit_us >= mark:
+            return state, None, last + limit_us + 1
+        return (inner, number + 1, 0, None, None), (number, size, first, last, last - first), None
+
+    return _in_order(prepared, ((None, 0, None), 0, 0, None, None), fold, GROUPS, idle if limit_us is not None else None)
 
 
 def tumbling(prepared: DataFrame, every: str = "1 hour") -> DataFrame:
@@ -105,6 +126,16 @@ def tumbling(prepared: DataFrame, every: str = "1 hour") -> DataFrame:
     return prepared.groupBy("sensor", F.window("at", every).alias("w")).agg(F.count(F.lit(1)).alias("n")).select("sensor", F.unix_micros("w.start").alias("start_us"), "n")
 
 
+def sliding(prepared: DataFrame, length: str = "30 minutes", every: str = "10 minutes") -> DataFrame:
+    """Events per sensor and sliding period, once the watermark has passed it."""
+    return prepared.groupBy("sensor", F.window("at", length, every).alias("w")).agg(F.count(F.lit(1)).alias("n")).select("sensor", F.unix_micros("w.start").alias("start_us"), "n")
+
+
+def sessions(prepared: DataFrame, gap: str = "30 minutes") -> DataFrame:
+    """Runs of events of a sensor that are less than a fixed time apart, once the watermark has passed their end."""
+    return prepared.groupBy("sensor", F.session_window("at", gap).alias("w")).agg(F.count(F.lit(1)).alias("n")).select("sensor", F.unix_micros("w.start").alias("start_us"), "n")
+
+
 def together(a: DataFrame, b: DataFrame, within: str = "10 minutes") -> DataFrame:
     """Pairs of events of two streams that begin within a time of each other, by the sensors' ``pair`` where both have one; state of both sides is bounded by the time."""
     key = lambda df: F.col("pair") if "pair" in df.columns else F.lit("all")
@@ -113,16 +144,54 @@ def together(a: DataFrame, b: DataFrame, within: str = "10 minutes") -> DataFram
     return left.join(right, F.expr(f"pair = b_pair and b_at >= a_at - interval {within} and b_at <= a_at + interval {within}")).drop("b_pair")
 
 
-def late_rows(frames: list[DataFrame], delay_us: int) -> DataFrame:
-    """Rows of a replay that come after the watermark: each frame against the latest time of the frames before it."""
-    out, high = None, None
-    for f in frames:
+def flag_late(events: DataFrame, delay_us: int) -> DataFrame:
+    """sensor, seq, start_us, late: whether an event begins more than ``delay_us`` before the latest its sensor had in earlier batches.
+
+    The state is that latest time, a number a sensor.
+    """
+
+    def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        before = state.get[0] if state.exists else None
+        high = before
+        for pdf in frames:
+            late = pdf["start_us"] < before - delay_us if before is not None else pd.Series(False, index=pdf.index)
+            top = int(pdf["start_us"].max())
+            high = top if high is None else max(high, top)
+            yield pdf[["sensor", "seq", "start_us"]].assign(late=late)
         if high is not None:
-            late = f.where(F.col("start_us") < high - delay_us)
-            out = late if out is None else out.unionByName(late)
-        top = f.agg(F.max("start_us")).first()[0]
-        high = top if high is None else max(high, top if top is not None else high)
-    return out if out is not None else frames[0].where("false")
+            state.update((high,))
+
+    return events.select("sensor", "seq", "start_us").groupBy("sensor").applyInPandasWithState(
+        run, "sensor string, seq bigint, start_us bigint, late boolean", "high bigint", "append", GroupStateTimeout.NoTimeout
+    )
+
+
+def parted(flagged: DataFrame, on_time: str, late: str, checkpoint: str) -> None:
+    """Run a stream of flagged events into two tables; a batch that is run again replaces what it wrote."""
+
+    def write(df: DataFrame, batch: int) -> None:
+        df = df.persist()
+        for path, rows in ((on_time, df.where("not late")), (late, df.where("late"))):
+            rows.drop("late").write.mode("overwrite").parquet(f"{path}/batch={batch}")
+        df.unpersist()
+
+    flagged.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+
+
+def upsert(stream: DataFrame, path: str, checkpoint: str) -> None:
+    """Run a stream of rows into a store by key: each batch is a folder of its own, so a batch that is run again replaces itself."""
+
+    def write(df: DataFrame, batch: int) -> None:
+        df.write.mode("overwrite").parquet(f"{path}/batch={batch}")
+
+    stream.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+
+
+def latest(spark: SparkSession, path: str, keys: list[str]) -> DataFrame:
+    """The store's rows: of each key that of the latest batch (one row a key and batch)."""
+    rows = spark.read.option("basePath", path).parquet(path)
+    values = [c for c in rows.columns if c not in (*keys, "batch")]
+    return rows.groupBy(*keys).agg(F.max_by(F.struct(*values), "batch").alias("v")).select(*keys, "v.*")
 
 
 def replay(spark: SparkSession, df: DataFrame, name: str, checkpoint: str) -> DataFrame:

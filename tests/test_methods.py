@@ -82,8 +82,7 @@ def test_baselines_on_generated_truth(spark):
     score = lambda df: df.join(g.select("pos", "truth"), "pos").agg(F.avg((F.col("label") == F.col("truth")).cast("int"))).first()[0]
     assert score(labels.constant(g)) == pytest.approx(0.9)
     assert score(labels.ladder(g, 64)) > 0.9
-    assert score(baselines.clustream(g, 64)) > 0.85
-    assert score(baselines.clustree(g, 64)) > 0.85
+    assert score(baselines.mean_shift(g, 64, 0.1, "normal")) > 0.95
 
 
 def test_overlap_policies(spark):

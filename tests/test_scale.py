@@ -25,7 +25,7 @@ def test_matrices_equal_rings():
             assert a.tolist() == b.tolist()
 
 
-@pytest.mark.parametrize("policy", ["clamp", "drop"])
+@pytest.mark.parametrize("policy", ["clamp", "drop", "merge"])
 def test_slices_give_the_same_gaps(spark, policy):
     rnd = np.random.default_rng(2)
     starts = np.cumsum(rnd.integers(0, 30, 60))
@@ -41,7 +41,7 @@ def test_slices_refuse_overlaps_and_empty_times(spark):
     with pytest.raises(Exception, match="overlap"):
         gaps.events_to_gaps(timed(spark, [(0, 1)]).withColumn("start_us", F.lit(None).cast("bigint")), slice_us=STEP).collect()
     with pytest.raises(ValueError):
-        gaps.events_to_gaps(timed(spark, [(0, 1)]), "merge", slice_us=STEP)
+        gaps.events_to_gaps(timed(spark, [(0, 1)]), "none", slice_us=STEP)
     assert gaps.events_to_gaps(timed(spark, [(0, 1)]).where("false"), slice_us=STEP).count() == 0
 
 
@@ -53,7 +53,7 @@ def test_slices_give_the_same_groups_and_rules(spark):
     assert groups.assign_groups(e, by, 90 * STEP).select("seq", "group_id").orderBy("seq").collect() == want
     g = gaps.events_to_gaps(e)
     ruled = lambda n: rules.apply_rules(g, [rules.Rule(F.col("gap") > 30 * STEP)], lambda k: labels.simple(k, 6), n).orderBy("pos").collect()
-    assert ruled(5) == ruled(None)
+    assert ruled(5) == ruled(10**6)
 
 
 def test_stream_labels_and_groups_equal_batch(spark, tmp_path):
@@ -67,11 +67,16 @@ def test_stream_labels_and_groups_equal_batch(spark, tmp_path):
     stream = lambda: live.prepare(live.stream_events(spark, str(tmp_path / "in")), delay="1 hour")
     batch = raw.select(F.col("event_type").alias("sensor"), F.col("event_id").alias("seq"), F.unix_micros(F.col("ts").cast("timestamp")).alias("start_us")).withColumn("finish_us", F.col("start_us"))
     want = labels.ladder(gaps.events_to_gaps(batch, unit=1000), 8)
-    got = live.replay(spark, live.labels(stream(), 8), "scale_labels", folder(spark)).select("sensor", "pos", "gap", "label")
-    assert got.exceptAll(want.select("sensor", "pos", "gap", "label")).count() == 0
-    closed = groups.group_facts(groups.assign_groups(batch, want)).where("not open").select("sensor", "group_id", "size", "moving_us")
-    seen = live.replay(spark, live.groups(stream(), 8), "scale_groups", folder(spark)).select("sensor", "group_id", "size", "moving_us")
-    assert seen.exceptAll(closed).count() == 0
+    mark = int(at.max()) * 1000 - 3_600_000_000
+    rows = lambda df, *names: sorted(tuple(r) for r in df.select(*names).collect())
+    before = batch.where(F.col("start_us") <= mark)
+    labelled = labels.ladder(gaps.events_to_gaps(before, unit=1000), 8)
+    got = rows(live.replay(spark, live.labels(stream(), 8), "scale_labels", folder(spark)), "sensor", "pos", "gap", "label")
+    assert got == rows(labelled, "sensor", "pos", "gap", "label") and len(got) > 20
+    assert set(got) <= set(rows(want, "sensor", "pos", "gap", "label"))
+    closed = groups.group_facts(groups.assign_groups(before, labelled)).where("not open")
+    seen = live.replay(spark, live.groups(stream(), 8), "scale_groups", folder(spark))
+    assert rows(seen, "sensor", "group_id", "size", "moving_us") == rows(closed, "sensor", "group_id", "size", "moving_us")
 
 
 def test_state_folds_as_batch_does(spark):
