@@ -80,9 +80,9 @@ IDLE_SQL = f"""cut AS (SELECT sensor, seq, start_us, CASE WHEN start_us - lag(st
 
 
 @query("stream_idle_groups", with_sql(
-    SEEN, IDLE_SQL, "raw AS (SELECT sensor, n - 1 AS at, (start_us - lag(start_us) OVER (PARTITION BY sensor ORDER BY n)) // 1000 AS gap, forced FROM cut)",
-    "gaps AS (SELECT sensor, at, row_number() OVER (PARTITION BY sensor ORDER BY at) AS pos, gap FROM raw WHERE at > 0 AND forced = 0)", *LADDER16[2:],
-    "grouped AS (SELECT c.sensor, c.start_us, CAST(sum(CASE WHEN c.forced = 1 OR l.label = 'S' THEN 1 ELSE 0 END) OVER (PARTITION BY c.sensor ORDER BY c.n) AS BIGINT) AS group_id FROM cut c LEFT JOIN gaps g ON g.sensor = c.sensor AND g.at = c.n - 1 LEFT JOIN ladder l ON l.sensor = g.sensor AND l.pos = g.pos)",
+    SEEN, IDLE_SQL, "raw AS (SELECT sensor, n - 1 AS place, (start_us - lag(start_us) OVER (PARTITION BY sensor ORDER BY n)) // 1000 AS gap, forced FROM cut)",
+    "gaps AS (SELECT sensor, place, row_number() OVER (PARTITION BY sensor ORDER BY place) AS pos, gap FROM raw WHERE place > 0 AND forced = 0)", *LADDER16[2:],
+    "grouped AS (SELECT c.sensor, c.start_us, CAST(sum(CASE WHEN c.forced = 1 OR l.label = 'S' THEN 1 ELSE 0 END) OVER (PARTITION BY c.sensor ORDER BY c.n) AS BIGINT) AS group_id FROM cut c LEFT JOIN gaps g ON g.sensor = c.sensor AND g.place = c.n - 1 LEFT JOIN ladder l ON l.sensor = g.sensor AND l.pos = g.pos)",
     "facts AS (SELECT sensor, group_id, count(*) AS size, min(start_us) AS first_start, max(start_us) AS last_finish, group_id = max(group_id) OVER (PARTITION BY sensor) AS open FROM grouped GROUP BY sensor, group_id)", MARK,
 ) + f" SELECT sensor, group_id, size, first_start, last_finish, last_finish - first_start AS moving_us FROM facts, mark WHERE NOT open OR last_finish + {IDLE_US} < mark")
 def stream_idle_groups(s, d):
