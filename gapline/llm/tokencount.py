@@ -11,7 +11,10 @@ The merger reads the bytes of a piece. Its state holds, for every suffix that ma
 vocabulary entry, the place in the vocabulary's trie, the token before it, and the token count there
 relative to now; a transition carries the change of the count. Encodings are chains of tokens that
 agree pairwise, so exactly one suffix closes at each byte. States are compiled when first reached and
-kept in flat tables, up to ``MAX_STATES``, then compiled anew. All pieces of a block run in lockstep.
+kept in flat tables, up to ``MAX_STATES``, then compiled anew. All pieces of a block run in lockstep. A
+piece above ``LONG`` bytes is cut into stretches that run side by side as well, and their maps are
+composed: a map is evaluated at the state that the bytes before the stretch lead to, and again where
+that guess was wrong.
 
 Edge cases: null and empty texts have 0 bytes and 0 tokens; the vocabulary's special strings inside a
 text count one token each and split it, as the library does by default; texts of any length are
@@ -33,6 +36,8 @@ LIMIT = 512
 #: Characters of one block of documents, and of one chunk of it.
 BLOCK, CHUNK = 1_500_000, 256
 MAX_STATES = 150_000
+#: Pieces above so many bytes are run in stretches side by side, each from a guess reached over the bytes before it.
+LONG, STRETCH, WARM = 8192, 2048, 64
 
 # character classes of the splitter
 LETTER, E, L, R, V, STMD, NUMBER, OTHER, APOSTROPHE, SPACE, WHITE, BORDER = range(12)
@@ -242,16 +247,18 @@ class Merger:
                 self.delta = np.pad(self.delta, ((0, more), (0, 0)))
         self.next[state, column], self.delta[state, column] = to, change
 
-    def counts(self, data: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
-        """Tokens of each piece data[start : start + size]."""
-        if len(self.open) > MAX_STATES:
-            self._clear()
-        columns, order = self._columns(data), np.argsort(-size, kind="stable")
+    def _lockstep(self, columns: np.ndarray, start: np.ndarray, size: np.ndarray, snap: int | None = None):
+        """Token counts and last states of columns[start : start + size], all run byte by byte together, longest first.
+
+        snap: also the counts and states after so many bytes.
+        """
         width = self.next.shape[1]
-        start, size = start[order], size[order]
         state, count = np.zeros(len(start), np.int64), np.zeros(len(start), np.int64)
         left = np.searchsorted(-size, -np.arange(1, (int(size[0]) if len(size) else 0) + 1), "right")  # pieces of at least so many bytes
+        taken = None
         for k, n in enumerate(left.tolist()):
+            if k == snap:
+                taken = count.copy(), state.copy()
             key = state[:n] * width + columns[start[:n] + k]
             to = self.next.reshape(-1)[key]
             if (missing := to < 0).any():
@@ -260,8 +267,49 @@ class Merger:
                 to = self.next.reshape(-1)[key]
             state[:n] = to
             count[:n] += self.delta.reshape(-1)[key]
-        out = np.empty_like(count)
-        out[order] = count
+        return count, state, taken
+
+    def _walk(self, columns: np.ndarray, state: int) -> tuple[int, int]:
+        """Tokens and last state of one stretch from a known state."""
+        count, width = 0, self.next.shape[1]
+        for c in columns.tolist():
+            if self.next[state, c] < 0:
+                self._compile(state * width + c)
+            count += int(self.delta[state, c])
+            state = int(self.next[state, c])
+        return count, state
+
+    def _long(self, columns: np.ndarray, start: int, size: int) -> int:
+        """Tokens of one long piece. Its chunks run side by side, each from a guess of its entry state, reached over the
+        bytes before it; the chunks' maps are then composed in turn, and one whose guess was wrong is run again."""
+        at = np.arange(0, size, STRETCH)
+        ahead = np.where(at > 0, WARM, 0)
+        length = np.minimum(at + STRETCH, size) - at + ahead
+        order = np.argsort(-length, kind="stable")
+        count, state, taken = self._lockstep(columns, (start + at - ahead)[order], length[order], WARM)
+        back = np.argsort(order)
+        count, state = count[back], state[back]
+        before, entry = (x[back] for x in taken) if taken else (count * 0, state * 0)
+        total, now = int(count[0]), int(state[0])
+        for k in range(1, len(at)):
+            if int(entry[k]) == now:
+                total, now = total + int(count[k] - before[k]), int(state[k])
+            else:
+                more, now = self._walk(columns[start + at[k] : start + min(at[k] + STRETCH, size)], now)
+                total += more
+        return total
+
+    def counts(self, data: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """Tokens of each piece data[start : start + size]."""
+        if len(self.open) > MAX_STATES:
+            self._clear()
+        columns, out = self._columns(data), np.zeros(len(start), np.int64)
+        order = np.argsort(-size, kind="stable")
+        long = int(np.searchsorted(-size[order], -LONG))  # pieces above LONG bytes come first
+        for i in order[:long].tolist():
+            out[i] = self._long(columns, int(start[i]), int(size[i]))
+        rest = order[long:]
+        out[rest] = self._lockstep(columns, start[rest], size[rest])[0]
         return out
 
 
