@@ -358,7 +358,7 @@ def fit(docs: DataFrame, vocabulary: str = VOCABULARY, sample: int = SAMPLE, cha
     # a first cut by a chance twice that needed, so that the windows below sort few rows
     below = F.create_map(*(F.lit(x) for kv in known.items() for x in (kv[0], int(min(1.0, (2 * sample + 20) / kv[1]) * (1 << 20)) + 1)))
     order = Window.partitionBy("lang").orderBy("draw", "doc_id", "text")
-    drawn = rows.withColumn("draw", draw).where(F.col("draw") < F.element_at(below, F.col("lang")))
+    drawn = rows.withColumn("draw", draw).where(F.col("draw") < F.element_at(below, F.col("lang"))).dropDuplicates(["lang", "doc_id", "text"])
     drawn = drawn.select("lang", "text", F.row_number().over(order).alias("place"), F.sum(F.length("text")).over(order.rowsBetween(Window.unboundedPreceding, 0)).alias("size"))
     drawn = drawn.where((F.col("place") <= sample) & ((F.col("size") <= chars) | (F.col("place") == 1)))
     drawn = stored(drawn.select("lang", "place", F.substring("text", 1, chars).alias("text")), "language-sample")
