@@ -32,12 +32,14 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import parts_for, pick, stored
+from .common import bounded, parts_for, pick, stored
 
 LEAST, GRAM, SPREAD = 50, 8, 27
 TAIL, HEAD = LEAST - SPREAD + 1, SPREAD - 1
 #: Members of a group that one task sorts; rows that a task gives out or sorts at a time.
 CROWD, ROWS = 20_000, 20_000
+#: Open groups up to this number are broadcast; beyond it the planner joins by shuffle, and splits a hot group.
+OPEN_BROADCAST = 500_000
 #: Words whose hashes a worker remembers at a time.
 MEMO = 500_000
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -361,8 +363,8 @@ def passages(docs: DataFrame) -> DataFrame:
     matches = stored(_mend(stored(ordered.mapInArrow(_neighbours, MATCH), "compared")), "matches")
     groups = matches.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.bool_and("wide").alias("wide"), F.min("full").alias("a"), F.max("full").alias("b"))
     open_ = stored(groups.where("not wide or a != b").select(F.col("key").alias("of_key"), F.when(F.col("n") > CROWD, COUNTED).otherwise(SORTED).alias("way")), "open-groups")
-    marked = matches.join(open_, F.col("key") == F.col("of_key"), "left").select("key", "who", "pos", "lead", F.coalesce("way", F.lit(SURE)).alias("way")).distinct()
-    of_doc = stored(marked.groupBy("who").agg(F.collect_list(F.struct("key", "pos", "lead", "way")).alias("marks")), "marks").withColumnRenamed("who", "of")
+    marked = matches.join(bounded(open_, OPEN_BROADCAST), F.col("key") == F.col("of_key"), "left").select("who", F.struct("key", "pos", "lead", F.coalesce("way", F.lit(SURE)).alias("way")).alias("mark"))
+    of_doc = stored(marked.groupBy("who").agg(F.collect_set("mark").alias("marks")), "marks").withColumnRenamed("who", "of")
     held = rows.select("who", "text").join(of_doc, F.col("who") == F.col("of")).select("who", "text", "marks")
     extended = stored(held.mapInArrow(_extend, EXTENDED), "extended")
     sure = extended.where("stop is not null").select("who", "start", "stop", F.col("lead").alias("first"))
