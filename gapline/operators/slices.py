@@ -110,18 +110,19 @@ def sliced_gaps(events: DataFrame, overlap: str, slice_us: int) -> DataFrame:
     if overlap == "clamp":
         after = rows.withColumn("_lead", F.lead("start_us").over(within)).join(edges(rows).select(*key, "_next"), key)
         rows = after.select(*key, "seq", "start_us", F.least("finish_us", F.coalesce("_lead", "_next", "finish_us")).alias("finish_us"))
-    else:
+    elif overlap == "drop":
         reach = F.greatest(F.max("finish_us").over(within.rowsBetween(Window.unboundedPreceding, -1)), F.col("_far"))
         seen = rows.join(edges(rows).select(*key, "_far"), key).withColumn("_reach", reach)
-        clash = F.col("start_us") < F.col("_reach")
-        if overlap == "drop":
-            rows = seen.where(~F.coalesce(clash, F.lit(False))).select(*key, "seq", "start_us", "finish_us")
-        else:
-            clash = clash | F.col("start_us").isNull() | F.col("finish_us").isNull()
-            start = F.when(clash, F.raise_error(F.lit("events overlap or have no time")).cast("bigint")).otherwise(F.col("start_us"))
-            rows = seen.select(*key, "seq", start.alias("start_us"), "finish_us")
+        rows = seen.where(~F.coalesce(F.col("start_us") < F.col("_reach"), F.lit(False))).select(*key, "seq", "start_us", "finish_us")
     last = F.struct(F.lag("seq").over(within).alias("seq"), F.lag("finish_us").over(within).alias("finish_us"))
-    met = rows.withColumns({"_n": F.row_number().over(within), "_last": last}).join(edges(rows).select(*key, "_before", "_tail"), key)
+    own = {"_n": F.row_number().over(within), "_last": last}
+    if overlap == "error":
+        own["_reach"] = F.max("finish_us").over(within.rowsBetween(Window.unboundedPreceding, -1))
+    met = rows.withColumns(own).join(edges(rows).select(*key, "_before", "_tail", "_far"), key)
+    pos, start = F.col("_before") + F.col("_n") - 1, F.col("start_us")
+    if overlap == "error":
+        clash = (start < F.greatest("_reach", "_far")) | start.isNull() | F.col("finish_us").isNull()
+        pos = F.when(clash, F.raise_error(F.lit("events overlap or have no time")).cast("bigint")).otherwise(pos)
     prev = F.when(F.col("_n") == 1, F.col("_tail")).otherwise(F.col("_last"))
-    out = met.withColumn("_prev", prev).select("sensor", (F.col("_before") + F.col("_n") - 1).alias("pos"), F.col("_prev.seq").alias("prev_seq"), F.col("seq").alias("next_seq"), (F.col("start_us") - F.col("_prev.finish_us")).alias("gap"), F.col("start_us").alias("at_us"))
-    return out.where("pos > 0")
+    out = met.withColumns({"_prev": prev, "pos": pos}).where("pos > 0")
+    return out.select("sensor", "pos", F.col("_prev.seq").alias("prev_seq"), F.col("seq").alias("next_seq"), (start - F.col("_prev.finish_us")).alias("gap"), start.alias("at_us"))
