@@ -19,11 +19,13 @@ component unless all its members are null; an empty table gives an empty result.
 
 from __future__ import annotations
 
+import contextlib
 from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -221,22 +223,35 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     return marks.join(grouped(marks), F.col("fp") == F.col("at")).select("doc_id", "fp", "component_id", "root")
 
 
+def placed(docs: DataFrame) -> DataFrame:
+    """The columns by number (_0, _1, ...) and place: the file that holds a row and its number there, the same in every run.
+
+    A table that isn't read from Parquet files is written to the shared folder first.
+    """
+    names = [f"_{i}" for i in range(len(docs.columns))]
+    file, row = F.col("_metadata.file_path"), F.col("_metadata.row_index")
+    place = F.struct(F.xxhash64(file).alias("file"), F.crc32(file.cast("binary")).alias("check"), row.alias("row")).alias("place")
+    if "_metadata" not in docs.columns:
+        with contextlib.suppress(AnalysisException):
+            return docs.select("*", place).toDF(*names, "place")
+    return stored(docs.toDF(*names), "placed").select("*", place)
+
+
 def one_of_each(docs: DataFrame) -> DataFrame:
     """One document of each group, with all its columns: that of least doc_id, null last.
 
-    Rows are written once with their fingerprint and a number; what to keep is decided on those alone, and
-    texts move once, to the numbers that stay. Among rows with the same doc_id and fingerprint the one of
-    least number stays.
+    What to keep is decided on fingerprints and places alone, and texts move once, to the places that stay.
+    Among rows with the same doc_id and fingerprint the one of least place stays.
     """
     at = docs.columns
-    bare = docs.toDF(*(f"_{i}" for i in range(len(at))))
-    marked = stored(bare.withColumns({"fp": fingerprint_column(F.col(f"_{at.index('text')}")), "row": F.monotonically_increasing_id()}), "marked")
-    marks = marked.select(F.col(f"_{at.index('doc_id')}").alias("doc_id"), "fp", "row")
-    order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
+    rows = placed(docs)
+    id_, text = (F.col(f"_{at.index(n)}") for n in ("doc_id", "text"))
+    marks = stored(rows.select(id_.alias("doc_id"), fingerprint_column(text).alias("fp"), "place"), "marks")
+    order = F.struct(F.col("doc_id").isNull(), "doc_id", "place")
     chosen = marks.join(grouped(marks), F.col("fp") == F.col("at")).groupBy("root").agg(F.min(order).alias("keep"))
-    keep = stored(chosen.select(F.col("keep.row").alias("kept")), "kept")
-    # numbers are unique, so a hash of one side's is of even parts, and texts needn't be sorted
-    here = marked.join(keep.hint("shuffle_hash"), F.col("row") == F.col("kept"), "left_semi")
+    keep = stored(chosen.select(F.col("keep.place").alias("kept")), "kept")
+    # places are unique, so a hash of them deals even parts, and texts needn't be sorted
+    here = rows.join(keep.hint("shuffle_hash"), F.col("place") == F.col("kept"), "left_semi")
     return here.select(*(F.col(f"_{i}").alias(c) for i, c in enumerate(at)))
 
 
