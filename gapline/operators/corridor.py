@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from gapline.operators.slices import quantiles, small
+from gapline.session import written
 
 
 def moving_time_anomalies(groups: DataFrame, method: str = "mad", z: float = 5.0, share: float = 0.99, limit_us: int = 0, max_size: int | None = None) -> DataFrame:
@@ -41,6 +42,22 @@ def corridor_anomalies(flagged: DataFrame, pairs: DataFrame, slack_us: int, buck
     return met.where(F.col("bucket") == first).select("upstream", "downstream", "a_group_id", "b_group_id", "a_size", "b_size", "a_first_start", "b_first_start")
 
 
+def shared_anomalies(flagged: DataFrame, places: DataFrame, slack_us: int, bucket_us: int) -> DataFrame:
+    """What ``corridor_anomalies`` gives where all sensors of a corridor are paired, the one of lower rank upstream. places: sensor, corridor, rank.
+
+    Groups meet by (corridor, bucket), so each is moved once a bucket and not once for every sensor it is paired with. They are
+    written down first, as both sides are made of them.
+    """
+    g = written(flagged.where("flagged").join(small(places), "sensor").select("corridor", "rank", "sensor", "group_id", "size", "first_start", "last_finish"), "flagged")
+    lo, hi = (lambda t: F.floor((F.col(t) - slack_us) / F.lit(bucket_us))), (lambda t: F.floor((F.col(t) + slack_us) / F.lit(bucket_us)))
+    up = g.withColumns({"bucket": F.explode(F.sequence(lo("first_start"), hi("last_finish")))}).select("corridor", "bucket", *(F.col(c).alias(f"a_{c}") for c in g.columns[1:]))
+    plain = lambda t: F.floor(F.col(t) / F.lit(bucket_us))
+    down = g.withColumns({"bucket": F.explode(F.sequence(plain("first_start"), plain("last_finish")))}).select("corridor", "bucket", *(F.col(c).alias(f"b_{c}") for c in g.columns[1:]))
+    near = (F.col("a_first_start") - slack_us <= F.col("b_last_finish")) & (F.col("b_first_start") <= F.col("a_last_finish") + slack_us)
+    met = up.join(down, ["corridor", "bucket"]).where((F.col("a_rank") < F.col("b_rank")) & near & (F.col("bucket") == F.greatest(lo("a_first_start"), plain("b_first_start"))))
+    return met.select(F.col("a_sensor").alias("upstream"), F.col("b_sensor").alias("downstream"), "a_group_id", "b_group_id", "a_size", "b_size", "a_first_start", "b_first_start")
+
+
 def match_groups(up: DataFrame, down: DataFrame, max_lag_us: int) -> DataFrame:
     """For each downstream group the latest upstream group that finished no later, at most ``max_lag_us`` before: travel time. One sort, no join."""
     span = max(max_lag_us, 2592000000000)  # a slice is at least as long as the lag, so a match is in its own slice or the one before
