@@ -137,11 +137,18 @@ def sessions(prepared: DataFrame, gap: str = "30 minutes") -> DataFrame:
 
 
 def together(a: DataFrame, b: DataFrame, within: str = "10 minutes") -> DataFrame:
-    """Pairs of events of two streams that begin within a time of each other, by the sensors' ``pair`` where both have one; state of both sides is bounded by the time."""
+    """Pairs of events of two streams that begin within a time of each other, by the sensors' ``pair`` where both have one; state of both sides is bounded by the time.
+
+    Events are dealt out by parts of that time: one side to its own part, the other also to both next to it, so an
+    event meets the events of three parts and not all that the state holds, and a pair meets once.
+    """
+    span = pd.Timedelta(within) // pd.Timedelta(1, "us")
+    part = F.floor(F.unix_micros("at") / F.lit(span))
     key = lambda df: F.col("pair") if "pair" in df.columns else F.lit("all")
-    left = a.select(key(a).alias("pair"), F.col("seq").alias("a_seq"), F.col("at").alias("a_at"))
-    right = b.select(key(b).alias("b_pair"), F.col("seq").alias("b_seq"), F.col("at").alias("b_at"))
-    return left.join(right, F.expr(f"pair = b_pair and b_at >= a_at - interval {within} and b_at <= a_at + interval {within}")).drop("b_pair")
+    left = a.select(key(a).alias("pair"), F.explode(F.array(part - 1, part, part + 1)).alias("part"), F.col("seq").alias("a_seq"), F.col("at").alias("a_at"))
+    right = b.select(key(b).alias("b_pair"), part.alias("b_part"), F.col("seq").alias("b_seq"), F.col("at").alias("b_at"))
+    near = F.expr(f"pair = b_pair and part = b_part and b_at >= a_at - interval {within} and b_at <= a_at + interval {within}")
+    return left.join(right, near).drop("b_pair", "part", "b_part")
 
 
 def flag_late(events: DataFrame, delay_us: int) -> DataFrame:
@@ -195,8 +202,8 @@ def latest(spark: SparkSession, path: str, keys: list[str]) -> DataFrame:
 
 
 def replay(spark: SparkSession, df: DataFrame, name: str, checkpoint: str) -> DataFrame:
-    """Run a stream over what there is and give the result table."""
-    spark.sql(f"DROP VIEW IF EXISTS {name}")
-    q = df.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    """Run a stream over what there is and give the result table, which lies beside the checkpoint and never in the driver."""
+    rows = f"{checkpoint}/rows"
+    q = df.writeStream.format("parquet").queryName(name).outputMode("append").option("checkpointLocation", f"{checkpoint}/state").option("path", rows).trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(df.schema).parquet(rows)
