@@ -12,6 +12,7 @@ from __future__ import annotations
 import pickle
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -19,7 +20,7 @@ from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from gapline.functions.arrays import ladder_lengths
-from gapline.operators.kernels import SortedRing
+from gapline.operators.kernels import SortedRing, scan
 from gapline.sources.tables import EVENTS, micros
 
 LABELS = "sensor string, pos bigint, gap bigint, at_us bigint, label string, votes_s int, votes_n int"
@@ -85,10 +86,42 @@ def _in_order(prepared: DataFrame, fresh: tuple, fold: Callable, schema: str, id
     return prepared.groupBy("sensor").applyInPandasWithState(run, schema, T.StructType([T.StructField("blob", T.BinaryType())]), "append", GroupStateTimeout.EventTimeTimeout)
 
 
-def labels(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000) -> DataFrame:
-    """Ladder labels of each sensor's gaps, as the watermark permits."""
+def labels(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000, rows: int = 100_000) -> DataFrame:
+    """Ladder labels of each sensor's gaps, as the watermark permits; by matrices of windows, ``rows`` events at a time.
+
+    The state holds the latest w - 1 gaps, the place number, the last start and the events that wait.
+    """
     lengths = ladder_lengths(w, min_window)
-    return _in_order(prepared, (None, 0, None), lambda state, start: step(state, start, w, lengths, unit), LABELS)
+    names = [c.split()[0] for c in LABELS.split(", ")]
+
+    def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        none = np.zeros(0, np.int64)
+        last, pos, past, starts, seqs = pickle.loads(state.get[0]) if state.exists else (None, 0, none, none, none)
+        for pdf in frames:
+            starts, seqs = np.concatenate([starts, pdf["start_us"].to_numpy(np.int64)]), np.concatenate([seqs, pdf["seq"].to_numpy(np.int64)])
+        order = np.lexsort((seqs, starts))
+        starts, seqs = starts[order], seqs[order]
+        upto = int(np.searchsorted(starts, state.getCurrentWatermarkMs() * 1000, "right"))
+        for a in range(0, upto, rows):
+            at = starts[a : min(a + rows, upto)]
+            gaps = np.diff(at, prepend=at[0] if last is None else last) // unit
+            if last is None:
+                at, gaps = at[1:], gaps[1:]
+                last = int(starts[0])
+            if not len(at):
+                continue
+            series, first = np.concatenate([past, gaps]), len(past)
+            cut, m, _, _ = scan(series, first, lengths)
+            s = ((gaps[:, None] > cut) & (m > 0)).sum(axis=1)
+            values = (key[0], np.arange(pos + 1, pos + 1 + len(at)), gaps, at, np.where(2 * s > len(lengths), "S", "C"), s, len(lengths))
+            last, pos, past = int(at[-1]), pos + len(at), series[max(0, len(series) - w + 1) :]
+            yield pd.DataFrame(dict(zip(names, values, strict=True)))
+        starts, seqs = starts[upto:], seqs[upto:]
+        state.update((pickle.dumps((last, pos, past, starts, seqs)),))
+        if len(starts):
+            state.setTimeoutTimestamp(max(int(starts[0]) // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+
+    return prepared.groupBy("sensor").applyInPandasWithState(run, LABELS, T.StructType([T.StructField("blob", T.BinaryType())]), "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def groups(prepared: DataFrame, w: int, min_window: int = 2, unit: int = 1000, limit_us: int | None = None) -> DataFrame:

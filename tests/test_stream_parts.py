@@ -3,6 +3,7 @@
 import numpy as np
 from pyspark.sql import functions as F
 
+from gapline.operators import gaps, labels
 from gapline.plans.use_case import folder
 from gapline.streaming import live
 
@@ -28,3 +29,18 @@ def test_pairs_meet_once_by_parts_of_time(spark, tmp_path):
     assert got == want and len(got) > 40
     keys = met._jdf.queryExecution().analyzed().toString()
     assert "part" in keys  # not by the pair of sensors alone, whose events would all meet
+
+
+def test_labels_go_on_over_batches_and_lie_in_files(spark, tmp_path):
+    rnd = np.random.default_rng(9)
+    at = np.cumsum(rnd.integers(0, 90, 200)) * 60_000_000
+    rows = replayable(spark, str(tmp_path / "in"), at)
+    stream = live.prepare(live.stream_events(spark, str(tmp_path / "in")), delay="0 seconds")
+    e = spark.createDataFrame([(k, i, t, t) for i, t, k in rows], "sensor string, seq bigint, start_us bigint, finish_us bigint")
+    names = ["sensor", "pos", "gap", "at_us", "label", "votes_s", "votes_n"]
+    g = gaps.events_to_gaps(e, unit=1000)
+    want = sorted(tuple(r) for r in labels.ladder(g, 8).join(g.select("sensor", "pos", "at_us"), ["sensor", "pos"]).select(names).collect())
+    for k in (3, 100_000):
+        got = live.replay(spark, live.labels(stream, 8, rows=k), f"parts_labels_{k}", folder(spark))
+        assert sorted(tuple(r) for r in got.select(names).collect()) == want
+        assert got.inputFiles()
