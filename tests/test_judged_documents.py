@@ -6,7 +6,7 @@ import pytest
 from gapline.plans import registry
 from gapline.sources import tables
 
-NAMES = ("class_balance", "always_connector",)
+NAMES = ("class_balance", "always_connector", "accuracy_by_phase",)
 
 
 @pytest.fixture(scope="module")
