@@ -6,7 +6,7 @@ import pytest
 from gapline.plans import registry
 from gapline.sources import tables
 
-NAMES = ("class_balance", "always_connector", "accuracy_by_phase", "accuracy_after_change", "confusion", "accuracy_curve", "accuracy_stability",)
+NAMES = ("class_balance", "always_connector", "accuracy_by_phase", "accuracy_after_change", "confusion", "accuracy_curve", "accuracy_stability", "day_accuracy_rule",)
 
 
 @pytest.fixture(scope="module")
