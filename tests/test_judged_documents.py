@@ -6,7 +6,7 @@ import pytest
 from gapline.plans import registry
 from gapline.sources import tables
 
-NAMES = ("class_balance", "always_connector", "accuracy_by_phase", "accuracy_after_change", "confusion", "accuracy_curve", "accuracy_stability", "day_accuracy_rule",)
+NAMES = ("always_connector", "class_balance", "confusion", "accuracy_by_phase", "accuracy_after_change", "accuracy_curve", "accuracy_stability", "accuracy_all", "day_accuracy_rule", "accuracy_grid", "day_accuracy_grid")
 
 
 @pytest.fixture(scope="module")
